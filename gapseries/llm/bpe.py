@@ -1,10 +1,10 @@
 """Byte-pair encoding with a heap of merge ranks over a doubly linked symbol list.
 
 The vocabulary file fixes the normaliser (NFC, white space to one space, lower case), the split
-into pieces and the end-of-word suffix; the merges here are our own. Each new piece is encoded
+into pieces and the end-of-word suffix; the merges here are our own. Each new word is encoded
 once: its symbols form a linked list, every adjacent pair with a rank enters a heap, and popped
-entries whose symbols have changed since are skipped as stale. Encoded pieces are kept in a map
-of bounded size, which is emptied when full. Decoding joins vocabulary strings by a space, as
+entries whose symbols have changed since are skipped as stale. Encoded words are kept in two
+generations of bounded size; the younger takes over when full. Decoding joins vocabulary strings by a space, as
 the file names no decoder.
 
 Defined results: null and empty texts encode to no ids and decode to the empty string; strings
@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame
 from ..runtime import ship_code
 
 VOCABULARY = "word_bpe_49k.json"
-#: Pieces that a worker keeps encoded at most.
-CACHED_PIECES = 200_000
+#: Words and pieces in each of the two generations that a worker keeps encoded.
+CACHED_WORDS = 300_000
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -62,12 +62,14 @@ class Encoder:
         self.names.update({i: s for s, i in self.special.items()})
         pattern = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         pattern = pattern.replace(r"\s", r"\p{White_Space}")  # the library's engine leaves out U+001C to U+001F
-        self.pieces: Callable[[str], list[str]] = regex.compile(pattern).findall
+        self.split: Callable[[str], list[str]] = regex.compile(pattern).findall
         self.cut_special = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.beyond = regex.compile("[\u0130\u0250-\U0010ffff]").search
         self.library = Tokenizer.from_file(path)
         self.symbol = byte_symbols()
-        self.cache: dict[str, tuple[str, str, int]] = {}
+        self.separators = regex.compile("[\x1c-\x1f]").search
+        self.young: dict[str, tuple[str, str, int]] = {}
+        self.old: dict[str, tuple[str, str, int]] = {}
 
     def normal(self, text: str) -> str:
         """Normalised text; below U+0250 all but one letter lower to one composed letter, without the library."""
@@ -102,19 +104,39 @@ class Encoder:
                 heapq.heappush(heap, (r, h, symbols[h], symbols[i]))
         return [self.vocab[s] for s in symbols if s is not None and s in self.vocab]
 
-    def piece(self, text: str) -> tuple[str, str, int]:
-        """Decimal ids and vocabulary strings of a piece, each joined by spaces, and their number."""
-        ids = self.merge(text)
-        out = (" ".join(map(str, ids)), " ".join(self.names[i] for i in ids), len(ids))
-        if len(self.cache) >= CACHED_PIECES:
-            self.cache.clear()
-        self.cache[text] = out
+    def words(self, text: str) -> list[str]:
+        """Normalised text cut at white space, which pieces never cross; single pieces where it holds other separators."""
+        flat = self.normal(text)
+        return self.split(flat) if self.separators(flat) else flat.split()
+
+    def pieces(self, word: str) -> list[str]:
+        """Pieces of a word without white space; letters alone, or with one mark behind, need no pattern."""
+        if word.isalpha():
+            return [word]
+        if word[-1] in ".,;:!?" and word[:-1].isalpha():
+            return [word[:-1], word[-1]]
+        return self.split(word)
+
+    def word(self, text: str) -> tuple[str, str, int]:
+        """Decimal ids and vocabulary strings of a word, each joined by spaces, and their number."""
+        out = self.old.get(text)
+        if out is None:
+            parts = self.pieces(text)
+            if len(parts) == 1:
+                ids = self.merge(text)
+                out = (" ".join(map(str, ids)), " ".join([self.names[i] for i in ids]), len(ids))
+            else:  # a piece alone is a word of one piece
+                found = [p for p in [self.young.get(p) or self.word(p) for p in parts] if p[2]]
+                out = (" ".join([p[0] for p in found]), " ".join([p[1] for p in found]), sum([p[2] for p in found]))
+        self.young[text] = out
         return out
 
     def encoded(self, text: str | None) -> list[tuple[str, str, int]]:
-        """The encoded pieces of a whole text, in order."""
+        """The encoded words of a whole text, in order."""
         if not text:
             return []
+        if len(self.young) >= CACHED_WORDS:
+            self.young, self.old = {}, self.young
         if self.cut_special and "<|" in text:
             out = []
             for k, part in enumerate(self.cut_special.split(text)):
@@ -127,8 +149,8 @@ class Encoder:
         return self._plain(text)
 
     def _plain(self, text: str) -> list[tuple[str, str, int]]:
-        get, make = self.cache.get, self.piece
-        return [get(p) or make(p) for p in self.pieces(self.normal(text))]
+        get, make = self.young.get, self.word
+        return [get(w) or make(w) for w in self.words(text)]
 
     def ids(self, text: str | None) -> list[int]:
         """Ids of a whole text."""

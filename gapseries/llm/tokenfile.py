@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import fresh_path, ship_code, written
-from .bpe import CACHED_PIECES, VOCABULARY, encoder, vocabulary_path
+from .bpe import CACHED_WORDS, VOCABULARY, encoder, vocabulary_path
 
 MAGIC = b"PFORTOK1"
 BLOCK = 1024
@@ -161,46 +161,73 @@ class TokenFileReader:
 
 
 class LibraryPieces:
-    """Ids of texts by the tokenizers library, which sees each new piece once.
+    """Ids of texts by the tokenizers library, which sees each new word once.
 
-    New pieces of many texts are encoded by one library call, separated by spaces; the ids
-    divide at the tokens that carry the end-of-word suffix. Pieces that the normaliser would
-    change again go to the library's model one by one.
+    Pieces never cross white space, so words between white space are kept encoded, in two
+    generations of bounded size. Pieces of new words of many texts are encoded by one library
+    call, separated by spaces; the ids divide at the tokens that carry the end-of-word suffix.
     """
 
     def __init__(self, path: str):
+        from tokenizers import Tokenizer, pre_tokenizers
+
         self.rules = encoder(path)
-        self.library = self.rules.library
+        model = self.rules.library.model
+        self.model = model
+        # the library's model behind a plain split: pieces are already normalised and byte-mapped
+        self.bare = Tokenizer(model)
+        self.bare.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        self.symbols = dict(enumerate(self.rules.symbol)) | {32: " "}
         top = max(self.rules.names) + 1
         self.ends = np.zeros(top, bool)
         for i, s in self.rules.names.items():
             self.ends[i] = s.endswith(self.rules.suffix)
-        self.cache: dict[str, bytes] = {}
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
         self.special = {k: np.array([v], "<u4").tobytes() for k, v in self.rules.special.items()}
 
-    def _one(self, piece: str) -> bytes:
-        mapped = "".join(self.rules.symbol[b] for b in piece.encode())
-        return np.array([t.id for t in self.library.model.tokenize(mapped)], "<u4").tobytes()
-
-    def learn(self, pieces: list[str]) -> None:
-        """Encode pieces and keep them."""
-        plain = [p for p in pieces if not self.rules.beyond(p)]
-        if plain:
-            ids = np.array(self.library.encode(" ".join(plain), add_special_tokens=False).ids, "<u4")
-            cuts = np.flatnonzero(self.ends[ids]) + 1
-            if len(cuts) == len(plain):
-                raw, a = ids.tobytes(), 0
-                for p, b in zip(plain, (4 * cuts).tolist()):
-                    self.cache[p] = raw[a:b]
-                    a = b
-            else:
-                for p in plain:
-                    self.cache[p] = self._one(p)
-        for p in pieces:
-            if p not in self.cache:
-                self.cache[p] = self._one(p)
-
-    def encode(self, texts: list[str | None], most: int = 400_000) -> list[bytes]:
+    def pieces_ids(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces."""
+        mapped = " ".join(pieces).encode().decode("latin-1").translate(self.symbols)
+        ids = np.array(self.bare.encode_batch_fast([mapped], add_special_tokens=False)[0].ids, "<u4")
+        cuts = np.flatnonzero(self.ends[ids]) + 1
+        if len(cuts) == len(pieces):
+            raw, bounds = ids.tobytes(), [0, *(4 * cuts).tolist()]
+            return [raw[a:b] for a, b in zip(bounds, bounds[1:])]
+        return [np.array([t.id for t in self.model.tokenize("".join(self.rules.symbol[b] for b in p.encode()))], "<u4").tobytes() for p in pieces]
+
+    def learn(self, words: set[str]) -> None:
+        """Encode words and keep them; their pieces are kept as words of one piece."""
+        young, get = self.young, self.old.get
+        fresh: list[tuple[str, list[str]]] = []
+        new: list[str] = []
+        for w in words:
+            if (ids := get(w)) is not None:
+                young[w] = ids
+                continue
+            pieces = self.rules.pieces(w)
+            if len(pieces) != 1:
+                fresh.append((w, pieces))
+            for p in pieces:
+                if p not in young:
+                    if (ids := get(p)) is None:
+                        new.append(p)
+                        ids = b""
+                    young[p] = ids
+        if new:
+            young.update(zip(new, self.pieces_ids(new)))
+        for w, pieces in fresh:
+            young[w] = b"".join([young[p] for p in pieces])
+
+    def _words(self, text: str | None) -> list[str]:
+        r = self.rules
+        if not text:
+            return []
+        if r.cut_special and "<|" in text:
+            return [x for k, part in enumerate(r.cut_special.split(text)) for x in ([part] if k % 2 else r.words(part))]
+        return r.words(text)
+
+    def encode(self, texts: list[str | None], most: int = 1_000_000) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers; ``most`` characters go together."""
         out: list[bytes] = []
         at = 0
@@ -209,25 +236,24 @@ class LibraryPieces:
             while to < len(texts) and (to == at or size < most):
                 size += len(texts[to] or "")
                 to += 1
-            lists = [self._pieces(t) for t in texts[at:to]]
-            if len(self.cache) > CACHED_PIECES:
-                self.cache.clear()
-            cache = self.cache
-            new = {p for pieces in lists for p in pieces if p not in cache}
+            if len(self.young) > CACHED_WORDS:
+                self.young, self.old = dict(self.special), self.young
+            elif not self.young:
+                self.young.update(self.special)
+            get = self.young.get
+            lists = [self._words(t) for t in texts[at:to]]
+            found = [[get(w) for w in words] for words in lists]
+            holes = [[i for i, ids in enumerate(x) if ids is None] for x in found]
+            new = {words[i] for words, where in zip(lists, holes) for i in where}
             if new:
-                self.learn([p for p in new if p not in self.special])
-            out += [b"".join([cache.get(p) or self.special.get(p, b"") for p in pieces]) for pieces in lists]
+                self.learn(new)
+                for words, ids, where in zip(lists, found, holes):
+                    for i in where:
+                        ids[i] = self.young[words[i]]
+            out += [b"".join(x) for x in found]
             at = to
         return out
 
-    def _pieces(self, text: str | None) -> list[str]:
-        r = self.rules
-        if not text:
-            return []
-        if r.cut_special and "<|" in text:
-            return [x for k, part in enumerate(r.cut_special.split(text)) for x in ([part] if k % 2 else r.pieces(r.normal(part)) if part else [])]
-        return r.pieces(r.normal(text))
-
 
 _LIBRARY: dict[str, LibraryPieces] = {}
 
