@@ -169,13 +169,12 @@ class LibraryPieces:
     """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer, pre_tokenizers
+        from tokenizers import Tokenizer, models, pre_tokenizers
 
         self.rules = encoder(path)
-        model = self.rules.library.model
-        self.model = model
-        # the library's model behind a plain split: pieces are already normalised and byte-mapped
-        self.bare = Tokenizer(model)
+        # the library's model without its own cache, behind a plain split: pieces are already normalised and byte-mapped
+        self.model = models.BPE(vocab=self.rules.vocab, merges=list(self.rules.ranks), end_of_word_suffix=self.rules.suffix, cache_capacity=0)
+        self.bare = Tokenizer(self.model)
         self.bare.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
         self.symbols = dict(enumerate(self.rules.symbol)) | {32: " "}
         top = max(self.rules.names) + 1
@@ -240,17 +239,10 @@ class LibraryPieces:
                 self.young, self.old = dict(self.special), self.young
             elif not self.young:
                 self.young.update(self.special)
-            get = self.young.get
             lists = [self._words(t) for t in texts[at:to]]
-            found = [[get(w) for w in words] for words in lists]
-            holes = [[i for i, ids in enumerate(x) if ids is None] for x in found]
-            new = {words[i] for words, where in zip(lists, holes) for i in where}
-            if new:
-                self.learn(new)
-                for words, ids, where in zip(lists, found, holes):
-                    for i in where:
-                        ids[i] = self.young[words[i]]
-            out += [b"".join(x) for x in found]
+            self.learn(set().union(*lists).difference(self.young))
+            get = self.young.__getitem__
+            out += [b"".join(map(get, words)) for words in lists]
             at = to
         return out
 
