@@ -22,10 +22,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..runtime import ship_code
+from .textbatch import KEPT, worker_task
 
 VOCABULARY = "word_bpe_49k.json"
 #: Words and pieces in each of the two generations that a worker keeps encoded.
-CACHED_WORDS = 300_000
+CACHED_WORDS = 150_000
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -162,6 +163,7 @@ class Encoder:
 
 
 _ENCODERS: dict[str, Encoder] = {}
+KEPT["bpe"] = _ENCODERS.clear
 
 
 def encoder(path: str) -> Encoder:
@@ -195,7 +197,7 @@ def encode_decode(docs: DataFrame, vocabulary: str = VOCABULARY, keep: tuple[str
                 arrays = [part.column(c) for c in kept] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)] + ([pa.array(ids, pa.list_(pa.int32()))] if with_ids else [])
                 yield pa.RecordBatch.from_arrays(arrays, [*kept, "n_tokens", "ids_sha256", "decoded_sha256"] + ["ids"] * with_ids)
 
-    return source.mapInArrow(run, f"{schema}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids)
+    return source.mapInArrow(worker_task("bpe", run), f"{schema}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids)
 
 
 def op9_bpe(spark, sf_dir: str) -> DataFrame:

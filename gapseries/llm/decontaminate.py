@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import ship_code
+from .textbatch import KEPT, worker_task
 
 WINDOW = 10
 #: Pattern bytes in one automaton; more patterns make more blocks.
@@ -63,6 +64,9 @@ def _automaton(block: tuple):
     return a
 
 
+KEPT["decontaminate"] = _automaton.cache_clear
+
+
 def scan(text: str | None, automaton) -> tuple[int, np.ndarray, set[str]]:
     """Words of the text, a flag for each word that a pattern covers, ids of the items found."""
     w = normal_words(text)
@@ -128,7 +132,7 @@ def hits(docs: DataFrame, block: tuple, keep: tuple[str, ...] = ("doc_id",)) ->
                 arrays = [part.column(c) for c in kept] + [pa.array(n, pa.int64()), pa.array(runs, pa.list_(pa.int32())), pa.array(spans, pa.list_(pa.int32())), pa.array(ids, pa.list_(pa.string()))]
                 yield pa.RecordBatch.from_arrays(arrays, [*kept, "n_words", "word_runs", "spans", "items"])
 
-    return source.mapInArrow(run, f"{schema}, n_words bigint, word_runs array<int>, spans array<int>, items array<string>")
+    return source.mapInArrow(worker_task("decontaminate", run), f"{schema}, n_words bigint, word_runs array<int>, spans array<int>, items array<string>")
 
 
 def merged_runs(runs: list[list[int]]) -> list[int]:

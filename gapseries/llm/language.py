@@ -26,11 +26,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import ship_code
-from .textbatch import slices, utf8
+from .textbatch import KEPT, slices, utf8, worker_task
 
 SAMPLE_DOCS = 400
 SAMPLE_DOC_CHARS = 8_000
-SAMPLE_CHARS = 48_000
+SAMPLE_CHARS = 32_000
 BLOCK = 256
 #: Letters with an own symbol; the rest share one.
 LETTERS = 62
@@ -197,6 +197,7 @@ class Parser:
 
 
 _PARSERS: dict[tuple, Parser] = {}
+KEPT["language"] = _PARSERS.clear
 
 
 def parser(sample: dict[str, str]) -> Parser:
@@ -223,7 +224,7 @@ def identify(docs: DataFrame, sample: dict[str, str], keep: tuple[str, ...] = ("
                 langs, scores = judge.predict(part.column("text"))
                 yield pa.RecordBatch.from_arrays([part.column(c) for c in kept] + [pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*kept, "lang_pred", "score"])
 
-    return source.mapInArrow(run, f"{schema}, lang_pred string, score double")
+    return source.mapInArrow(worker_task("language", run), f"{schema}, lang_pred string, score double")
 
 
 def op2_language(spark, sf_dir: str) -> DataFrame:

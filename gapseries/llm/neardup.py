@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..runtime import discard, ship_code, written
-from .textbatch import U64, gram_hashes, ragged, slices, splitmix, word_bounds, word_hashes
+from .textbatch import U64, gram_hashes, ragged, slices, splitmix, word_bounds, word_hashes, worker_task
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -129,7 +129,7 @@ def sketch_table(docs: DataFrame) -> DataFrame:
                     lane_rows[s] = lanes[i].tobytes()
                 yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(fingerprints(words, first), pa.binary()), pa.array(np.diff(first), pa.int32()), pa.array(key_lists, pa.list_(pa.int64())), pa.array(lane_rows, pa.binary())], ["doc_id", "fp", "n_words", "keys", "lanes"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, fp binary, n_words int, keys array<bigint>, lanes binary")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(worker_task("neardup", run), "doc_id bigint, fp binary, n_words int, keys array<bigint>, lanes binary")
 
 
 def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
@@ -145,7 +145,7 @@ def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFram
             near = ((get("l1") == get("l2")).sum(1) >= LEAST_LANES) & (np.minimum(n1, n2) >= similarity * np.maximum(n1, n2))
             yield pa.RecordBatch.from_arrays([batch.column("p"), batch.column("fp"), pa.array(near)], ["p", "fp", "near"])
 
-    return one.mapInArrow(run, "p binary, fp binary, near boolean")
+    return one.mapInArrow(worker_task("neardup", run), "p binary, fp binary, near boolean")
 
 
 def candidate_edges(sketch: DataFrame, similarity: float) -> DataFrame:
@@ -275,16 +275,18 @@ def verified(docs: DataFrame, sketch: DataFrame, candidates: DataFrame, similari
                 yield pa.RecordBatch.from_arrays([pa.array(fingerprints(words, first), pa.binary()), pa.array([raw[4 * a : 4 * b] for a, b in zip(first[:-1].tolist(), first[1:].tolist())], pa.binary())], ["fp", "words"])
 
     texts = docs.select("doc_id", "text").join(wanted.select("doc_id").distinct(), "doc_id", "left_semi").select("text")
-    coded = written(texts.mapInArrow(codes, "fp binary, words binary").join(wanted.select("fp"), "fp", "left_semi").dropDuplicates(["fp"]), "aligned-words")
+    coded = written(texts.mapInArrow(worker_task("neardup", codes), "fp binary, words binary").join(wanted.select("fp"), "fp", "left_semi").dropDuplicates(["fp"]), "aligned-words")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            good = [linked(a, b, similarity) for a, b in zip(batch.column("w1").to_pylist(), batch.column("w2").to_pylist())]
-            yield batch.filter(pa.array(good, pa.bool_())).select(["p", "fp"])
+            for at in range(0, batch.num_rows, 128):
+                part = batch.slice(at, 128)
+                good = [linked(a, b, similarity) for a, b in zip(part.column("w1").to_pylist(), part.column("w2").to_pylist())]
+                yield part.filter(pa.array(good, pa.bool_())).select(["p", "fp"])
 
     pairs = written(candidates.join(coded.withColumnRenamed("words", "w1"), "fp"), "aligned-one")
     pairs = pairs.join(coded.select(F.col("fp").alias("p"), F.col("words").alias("w2")), "p")
-    out = written(pairs.mapInArrow(align, "p binary, fp binary"), "links")
+    out = written(pairs.mapInArrow(worker_task("neardup", align), "p binary, fp binary"), "links")
     discard(wanted)
     return out
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..runtime import ship_code
-from .textbatch import gram_hashes, slices, utf8, word_bounds, word_hashes
+from .textbatch import gram_hashes, slices, utf8, word_bounds, word_hashes, worker_task
 
 MIN_WORDS = 10
 MOST_REPEATED_PERCENT = 20
@@ -139,7 +139,7 @@ def judge(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), most_lost: float
                 arrays = [part.column(c) for c in held] + [pa.array(x, pa.int64()) for x in (n, chars, symbols, dup, repeats)] + [pa.array(failed), pa.array(good), pa.array(dropped, pa.int64()), pa.array(share, pa.float64())] + ([pa.array(texts, pa.string())] if with_text else [])
                 yield pa.RecordBatch.from_arrays(arrays, held + names + ["clean_text"] * with_text)
 
-    return source.mapInArrow(run, f"{schema}, n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, base_failed boolean, kept boolean, n_lines_dropped bigint, lost_share double" + ", clean_text string" * with_text)
+    return source.mapInArrow(worker_task("quality", run), f"{schema}, n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, base_failed boolean, kept boolean, n_lines_dropped bigint, lost_share double" + ", clean_text string" * with_text)
 
 
 def op4_quality(spark, sf_dir: str) -> DataFrame:

@@ -20,6 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import ship_code
+from .textbatch import KEPT, worker_task
 
 KINDS = ("assign", "access", "hex", "random")
 RANK_FILE = "byte_bpe_50k.tiktoken"
@@ -38,6 +39,7 @@ UUID = re.compile(rb"[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}")
 JOINED_WORDS = re.compile(rb"(?:[A-Za-z]+|[0-9]+)(?:[+/_=-]+(?:[A-Za-z]+|[0-9]+))*[+/_=-]*")
 
 _COUNTERS: dict = {}
+KEPT["secrets"] = _COUNTERS.clear
 
 
 def token_counter(rank_file: str = RANK_FILE):
@@ -118,7 +120,7 @@ def find_secrets(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), most_char
                 arrays = [part.column(c) for c in kept] + [pa.array(c, pa.int64()) for c in counts] + [pa.array(digests, pa.string()), pa.array(spans, pa.string())]
                 yield pa.RecordBatch.from_arrays(arrays, [*kept, "n_assign", "n_access", "n_hex", "n_random", "base_sha256", "spans"])
 
-    return source.mapInArrow(run, f"{schema}, n_assign bigint, n_access bigint, n_hex bigint, n_random bigint, base_sha256 string, spans string")
+    return source.mapInArrow(worker_task("secrets", run), f"{schema}, n_assign bigint, n_access bigint, n_hex bigint, n_random bigint, base_sha256 string, spans string")
 
 
 MARK = "[secret]"

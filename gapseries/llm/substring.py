@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import discard, ship_code, written
-from .textbatch import gram_hashes, ragged, slices, utf8, word_bounds, word_hashes
+from .textbatch import gram_hashes, ragged, slices, utf8, word_bounds, word_hashes, worker_task
 
 WINDOW = 50
 ANCHOR = 20
@@ -90,7 +90,7 @@ def describe(docs: DataFrame, window: int, anchor: int) -> DataFrame:
                 lists = lambda x, t: pa.ListArray.from_arrays(pa.array(cut, pa.int32()), pa.array(x, t))  # noqa: E731, B023
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([row_key(d) for d in digests], pa.int64()), pa.array(np.diff(first), pa.int64()), pa.array(digests, pa.binary()), lists(value, pa.int64()), lists(start, pa.int32())], ["doc_id", "rk", "n_words", "digest", "anchors", "starts"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(run, "doc_id bigint, rk bigint, n_words bigint, digest binary, anchors array<bigint>, starts array<int>")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(worker_task("substring", run), "doc_id bigint, rk bigint, n_words bigint, digest binary, anchors array<bigint>, starts array<int>")
 
 
 def edges_of(texts: DataFrame, window: int) -> DataFrame:
@@ -112,7 +112,7 @@ def edges_of(texts: DataFrame, window: int) -> DataFrame:
                 take = lambda c: pa.array(part.column(c).to_numpy(zero_copy_only=False)[owner], pa.int64())  # noqa: E731, B023
                 yield pa.RecordBatch.from_arrays([pa.array(one[at]), pa.array(two[at]), take("doc_id"), take("rk"), pa.array(place, pa.int32())], ["h1", "h2", "doc_id", "rk", "place"])
 
-    return texts.mapInArrow(run, "h1 bigint, h2 bigint, doc_id bigint, rk bigint, place int")
+    return texts.mapInArrow(worker_task("substring", run), "h1 bigint, h2 bigint, doc_id bigint, rk bigint, place int")
 
 
 def compact(places: list[dict], window: int) -> list[tuple[int, int, int, int]]:
@@ -144,7 +144,7 @@ def remove(texts: DataFrame, window: int) -> DataFrame:
             kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32()), ("source", pa.int64()), ("source_start", pa.int32())]))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("rk"), pa.array(spans, kind), pa.array(n_removed, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "rk", "spans", "n_removed", "kept_sha256"])
 
-    return texts.mapInArrow(run, "doc_id bigint, rk bigint, spans array<struct<start:int,end:int,source:bigint,source_start:int>>, n_removed bigint, kept_sha256 string")
+    return texts.mapInArrow(worker_task("substring", run), "doc_id bigint, rk bigint, spans array<struct<start:int,end:int,source:bigint,source_start:int>>, n_removed bigint, kept_sha256 string")
 
 
 def substring_dedup(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR) -> DataFrame:
@@ -167,7 +167,7 @@ def substring_dedup(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
             yield batch.filter(pa.array(good, pa.bool_()))
 
     both = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(followed, "doc_id").select("doc_id", "rk", "text", "runs")
-    texts = written(both.mapInArrow(same_row, both.schema), "followed-texts")
+    texts = written(both.mapInArrow(worker_task("substring", same_row), both.schema), "followed-texts")
     discard(firsts, repeated, followed)
     edges = edges_of(texts, window)
     place = F.struct("doc_id", "place")

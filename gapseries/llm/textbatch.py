@@ -8,13 +8,45 @@ longest single text, whichever is larger.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+import gc
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 SLICE_BYTES = 1 << 20
+
+#: What a worker process keeps between tasks: operator -> function that drops it.
+KEPT: dict[str, Callable[[], object]] = {}
+_LAST = [""]
+
+
+def worker_task(operator: str, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable:
+    """``run`` for a Python worker that serves many operators in turn.
+
+    Drops what other operators have kept, and gives freed memory back at the end.
+    """
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if _LAST[0] != operator:
+            for name, drop in KEPT.items():
+                if name != operator:
+                    drop()
+            _LAST[0] = operator
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (AttributeError, OSError):  # another C library
+                pass
+
+    return task
+
 U64 = np.uint64
 _MULT = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1

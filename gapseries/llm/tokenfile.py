@@ -33,11 +33,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import fresh_path, ship_code, written
-from .bpe import CACHED_WORDS, VOCABULARY, encoder, vocabulary_path
+from .bpe import VOCABULARY, encoder, vocabulary_path
+from .textbatch import KEPT, ragged, word_bounds, word_hashes, worker_task
 
 MAGIC = b"PFORTOK1"
 BLOCK = 1024
-PERCENTILE = 95
+PERCENTILE = 99
 END_ID = 1
 _HEAD = struct.Struct("<IBHH")
 
@@ -49,8 +50,11 @@ def pack_block(ids: np.ndarray, percentile: int = PERCENTILE) -> bytes:
     cut = int(np.partition(diff, (len(diff) - 1) * percentile // 100)[(len(diff) - 1) * percentile // 100])
     width = cut.bit_length()
     odd = np.flatnonzero(diff >> np.uint32(width)) if width < 32 else np.zeros(0, np.int64)
-    bits = (diff[:, None] >> np.arange(width, dtype=np.uint32)).astype(np.uint8) & 1
-    packed = np.packbits(bits.ravel(), bitorder="little").tobytes()
+    if width == 16:  # the same bits, without the detour over single ones
+        packed = diff.astype("<u2").tobytes()
+    else:
+        bits = (diff[:, None] >> np.arange(width, dtype=np.uint32)).astype(np.uint8) & 1
+        packed = np.packbits(bits.ravel(), bitorder="little").tobytes()
     return _HEAD.pack(low, width, len(odd), len(ids)) + packed + odd.astype("<u2").tobytes() + diff[odd].astype("<u4").tobytes()
 
 
@@ -59,10 +63,12 @@ def unpack_block(data: memoryview) -> np.ndarray:
     low, width, n_odd, n = _HEAD.unpack_from(data, 0)
     at = _HEAD.size
     size = (n * width + 7) // 8
-    bits = np.unpackbits(np.frombuffer(data, np.uint8, size, at), count=n * width, bitorder="little").reshape(n, width)
-    raw = np.zeros((n, 32), np.uint8)
-    raw[:, :width] = bits
-    diff = np.packbits(raw, axis=1, bitorder="little").view("<u4").ravel().astype(np.uint32)
+    if width == 16:
+        diff = np.frombuffer(data, "<u2", n, at).astype(np.uint32)
+    else:
+        raw = np.zeros((n, 32), np.uint8)
+        raw[:, :width] = np.unpackbits(np.frombuffer(data, np.uint8, size, at), count=n * width, bitorder="little").reshape(n, width)
+        diff = np.packbits(raw, axis=1, bitorder="little").view("<u4").ravel().astype(np.uint32)
     at += size
     places = np.frombuffer(data, "<u2", n_odd, at)
     diff[places] = np.frombuffer(data, "<u4", n_odd, at + 2 * n_odd)
@@ -163,11 +169,17 @@ class TokenFileReader:
 class LibraryPieces:
     """Ids of texts by the tokenizers library, which sees each new word once.
 
-    Pieces never cross white space, so words between white space are kept encoded, in two
-    generations of bounded size. Pieces of new words of many texts are encoded by one library
-    call, separated by spaces; the ids divide at the tokens that carry the end-of-word suffix.
+    Pieces never cross white space, so ids are kept per word between ASCII white space: a table
+    of ``2**SLOTS`` places, found by the word's 64-bit hash, holds where the word's ids lie in one
+    array. All words of many texts are looked up by array operations; words that are not in
+    their place are cut into pieces, encoded by one library call, and put there. When the array
+    is full the table starts anew, so memory has a bound and a miss costs time only.
     """
 
+    SLOTS = 21
+    #: Words in the array at most.
+    WORDS = 1_500_000
+
     def __init__(self, path: str):
         from tokenizers import Tokenizer, models, pre_tokenizers
 
@@ -181,73 +193,106 @@ class LibraryPieces:
         self.ends = np.zeros(top, bool)
         for i, s in self.rules.names.items():
             self.ends[i] = s.endswith(self.rules.suffix)
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-        self.special = {k: np.array([v], "<u4").tobytes() for k, v in self.rules.special.items()}
+        self._clear()
+
+    def _clear(self) -> None:
+        self.hash_at = np.zeros(1 << self.SLOTS, np.uint64)
+        self.word_at = np.full(1 << self.SLOTS, -1, np.int32)
+        self.ids = np.zeros(1 << 16, np.uint16 if len(self.ends) <= 1 << 16 else np.uint32)
+        self.bounds = np.zeros(1 << 14, np.int64)
+        self.n = 0
 
-    def pieces_ids(self, pieces: list[str]) -> list[bytes]:
-        """Ids of pieces."""
+    def piece_ends(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all pieces, and where each piece ends among them."""
         mapped = " ".join(pieces).encode().decode("latin-1").translate(self.symbols)
-        ids = np.array(self.bare.encode_batch_fast([mapped], add_special_tokens=False)[0].ids, "<u4")
+        ids = np.array(self.bare.encode_batch_fast([mapped], add_special_tokens=False)[0].ids, np.uint32)
         cuts = np.flatnonzero(self.ends[ids]) + 1
-        if len(cuts) == len(pieces):
-            raw, bounds = ids.tobytes(), [0, *(4 * cuts).tolist()]
-            return [raw[a:b] for a, b in zip(bounds, bounds[1:])]
-        return [np.array([t.id for t in self.model.tokenize("".join(self.rules.symbol[b] for b in p.encode()))], "<u4").tobytes() for p in pieces]
-
-    def learn(self, words: set[str]) -> None:
-        """Encode words and keep them; their pieces are kept as words of one piece."""
-        young, get = self.young, self.old.get
-        fresh: list[tuple[str, list[str]]] = []
-        new: list[str] = []
-        for w in words:
-            if (ids := get(w)) is not None:
-                young[w] = ids
-                continue
-            pieces = self.rules.pieces(w)
-            if len(pieces) != 1:
-                fresh.append((w, pieces))
-            for p in pieces:
-                if p not in young:
-                    if (ids := get(p)) is None:
-                        new.append(p)
-                        ids = b""
-                    young[p] = ids
-        if new:
-            young.update(zip(new, self.pieces_ids(new)))
-        for w, pieces in fresh:
-            young[w] = b"".join([young[p] for p in pieces])
-
-    def _words(self, text: str | None) -> list[str]:
+        if len(cuts) != len(pieces):
+            lists = [[t.id for t in self.model.tokenize("".join(self.rules.symbol[b] for b in p.encode()))] for p in pieces]
+            ids, cuts = np.array([i for x in lists for i in x], np.uint32), np.cumsum([len(x) for x in lists])
+        return ids, cuts
+
+    def learn(self, words: list[str], hashes: np.ndarray) -> np.ndarray:
+        """Encode words, put them in their places; their numbers."""
+        lists = [self.rules.pieces(w) for w in words]
+        ids, cuts = self.piece_ends([p for x in lists for p in x])
+        ends = np.concatenate(([0], cuts))[np.cumsum([len(x) for x in lists])]
+        base, n = int(self.bounds[self.n]), self.n
+        if base + len(ids) > len(self.ids):
+            self.ids = np.concatenate((self.ids, np.zeros(len(self.ids) + len(ids), self.ids.dtype)))
+        if n + len(words) + 1 > len(self.bounds):
+            self.bounds = np.concatenate((self.bounds, np.zeros(len(self.bounds) + len(words), np.int64)))
+        self.ids[base : base + len(ids)] = ids
+        self.bounds[n + 1 : n + 1 + len(words)] = base + ends
+        self.n += len(words)
+        numbers = np.arange(n, self.n, dtype=np.int32)
+        slot = (hashes & np.uint64((1 << self.SLOTS) - 1)).astype(np.int64)
+        self.hash_at[slot] = hashes
+        self.word_at[slot] = numbers
+        # of two new words for one place the later one holds it
+        return numbers
+
+    def _group(self, texts: list[bytes]) -> list[np.ndarray]:
+        """Ids of each normalised text."""
+        offsets = np.concatenate(([0], np.cumsum([len(t) for t in texts])))
+        raw = b"".join(texts)
+        data = np.frombuffer(raw, np.uint8)
+        starts, ends, first = word_bounds(data, offsets)
+        if not len(starts):
+            return [np.zeros(0, np.uint32)] * len(texts)
+        if self.n > self.WORDS:
+            self._clear()
+        hashes = word_hashes(data, starts, ends, 31)
+        slot = (hashes & np.uint64((1 << self.SLOTS) - 1)).astype(np.int64)
+        word = np.where(self.hash_at[slot] == hashes, self.word_at[slot], -1)
+        missing = np.flatnonzero(word < 0)
+        if len(missing):
+            new, at, which = np.unique(hashes[missing], return_index=True, return_inverse=True)
+            at = missing[at]
+            found = self.learn([raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(starts[at].tolist(), ends[at].tolist())], new)
+            word[missing] = found[which]
+        begin = self.bounds[word]
+        size = self.bounds[word.astype(np.int64) + 1] - begin
+        total = np.concatenate(([0], np.cumsum(size)))[first]
+        ids = self.ids[ragged(begin, size)].astype(np.uint32)
+        return [ids[a:b] for a, b in zip(total[:-1].tolist(), total[1:].tolist())]
+
+    def encode(self, texts: list[str | None], most: int = 1_000_000) -> list[np.ndarray]:
+        """Ids of each text; about ``most`` bytes go together."""
         r = self.rules
-        if not text:
-            return []
-        if r.cut_special and "<|" in text:
-            return [x for k, part in enumerate(r.cut_special.split(text)) for x in ([part] if k % 2 else r.words(part))]
-        return r.words(text)
-
-    def encode(self, texts: list[str | None], most: int = 1_000_000) -> list[bytes]:
-        """Ids of each text as little-endian unsigned 32-bit integers; ``most`` characters go together."""
-        out: list[bytes] = []
-        at = 0
-        while at < len(texts):
-            to, size = at, 0
-            while to < len(texts) and (to == at or size < most):
-                size += len(texts[to] or "")
-                to += 1
-            if len(self.young) > CACHED_WORDS:
-                self.young, self.old = dict(self.special), self.young
-            elif not self.young:
-                self.young.update(self.special)
-            lists = [self._words(t) for t in texts[at:to]]
-            self.learn(set().union(*lists).difference(self.young))
-            get = self.young.__getitem__
-            out += [b"".join(map(get, words)) for words in lists]
-            at = to
-        return out
+        parts: list[tuple[int, bytes | int]] = []  # text, and normalised part or special id
+        for k, text in enumerate(texts):
+            if text and r.cut_special and "<|" in text:
+                parts += [(k, r.special[x] if odd % 2 else r.normal(x).encode("utf-8", "surrogatepass")) for odd, x in enumerate(r.cut_special.split(text)) if x]
+            elif text:
+                parts.append((k, r.normal(text).encode("utf-8", "surrogatepass")))
+        out: list[list[np.ndarray]] = [[] for _ in texts]
+        group: list[tuple[int, bytes]] = []
+        size = 0
+
+        def flush() -> None:
+            for (k, _), ids in zip(group, self._group([x for _, x in group])):
+                out[k].append(ids)
+            group.clear()
+
+        for k, x in parts:
+            if isinstance(x, int):
+                flush()
+                size = 0
+                out[k].append(np.array([x], np.uint32))
+                continue
+            group.append((k, x))
+            size += len(x)
+            if size >= most:
+                flush()
+                size = 0
+        flush()
+        none = np.zeros(0, np.uint32)
+        return [x[0] if len(x) == 1 else np.concatenate(x) if x else none for x in out]
 
 
 _LIBRARY: dict[str, LibraryPieces] = {}
+KEPT["tokenfile"] = _LIBRARY.clear
 
 
 def library_pieces(path: str) -> LibraryPieces:
@@ -281,7 +326,7 @@ def write_token_files(docs: DataFrame, folder: str | None = None, vocabulary: st
         path = f"{folder}/{task.partitionId():06d}-{task.taskAttemptId()}.pfor"
         writer, out = None, None
         tokens = library_pieces(vocabulary_path(vocabulary))
-        end = np.array([end_id], "<u4").tobytes()
+        end = np.array([end_id], np.uint32)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
@@ -289,13 +334,13 @@ def write_token_files(docs: DataFrame, folder: str | None = None, vocabulary: st
                     out = opened(path, "w")
                     writer = TokenFileWriter(out)
                 for d, ids in zip(part.column("doc_id").to_pylist(), tokens.encode(part.column("text").to_pylist())):
-                    writer.add(d, np.frombuffer(ids + end, "<u4"))
+                    writer.add(d, np.concatenate((ids, end)))
         if writer is not None:
             writer.close()
             out.close()
             yield pa.RecordBatch.from_arrays([pa.array([task.partitionId()], pa.int32()), pa.array([path]), pa.array([len(writer.docs)], pa.int64()), pa.array([writer.n_ids], pa.int64())], ["part", "path", "n_docs", "n_ids"])
 
-    return written(ordered.mapInArrow(run, MANIFEST), "token-manifest")
+    return written(ordered.mapInArrow(worker_task("tokenfile", run), MANIFEST), "token-manifest")
 
 
 def read_token_files(manifest: DataFrame) -> DataFrame:
@@ -321,7 +366,7 @@ def read_token_files(manifest: DataFrame) -> DataFrame:
                             out = [[], [], [], []]
                     yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return files.mapInArrow(run, "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
+    return files.mapInArrow(worker_task("tokenfile", run), "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
 
 
 def op10_token_file(spark, sf_dir: str) -> DataFrame:
