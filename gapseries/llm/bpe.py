@@ -3,8 +3,7 @@
 The vocabulary file fixes the normaliser (NFC, white space to one space, lower case), the split
 into pieces and the end-of-word suffix; the merges here are our own. Each new word is encoded
 once: its symbols form a linked list, every adjacent pair with a rank enters a heap, and popped
-entries whose symbols have changed since are skipped as stale. Encoded words are kept in two
-generations of bounded size; the younger takes over when full. Decoding joins vocabulary strings by a space, as
+entries whose symbols have changed since are skipped as stale. Decoding joins vocabulary strings by a space, as
 the file names no decoder.
 
 Defined results: null and empty texts encode to no ids and decode to the empty string; strings
@@ -18,15 +17,14 @@ import heapq
 import json
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..runtime import ship_code
-from .textbatch import KEPT, worker_task
+from .textbatch import KEPT, ragged, word_bounds, word_hashes, worker_task
 
 VOCABULARY = "word_bpe_49k.json"
-#: Words and pieces in each of the two generations that a worker keeps encoded.
-CACHED_WORDS = 150_000
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:
@@ -68,9 +66,8 @@ class Encoder:
         self.beyond = regex.compile("[\u0130\u0250-\U0010ffff]").search
         self.library = Tokenizer.from_file(path)
         self.symbol = byte_symbols()
-        self.separators = regex.compile("[\x1c-\x1f]").search
-        self.young: dict[str, tuple[str, str, int]] = {}
-        self.old: dict[str, tuple[str, str, int]] = {}
+        self.name_list = [self.names.get(i, "") for i in range(max(self.names) + 1)]
+        self.decimals = list(map(str, range(len(self.name_list))))
 
     def normal(self, text: str) -> str:
         """Normalised text; below U+0250 all but one letter lower to one composed letter, without the library."""
@@ -105,11 +102,6 @@ class Encoder:
                 heapq.heappush(heap, (r, h, symbols[h], symbols[i]))
         return [self.vocab[s] for s in symbols if s is not None and s in self.vocab]
 
-    def words(self, text: str) -> list[str]:
-        """Normalised text cut at white space, which pieces never cross; single pieces where it holds other separators."""
-        flat = self.normal(text)
-        return self.split(flat) if self.separators(flat) else flat.split()
-
     def pieces(self, word: str) -> list[str]:
         """Pieces of a word without white space; letters alone, or with one mark behind, need no pattern."""
         if word.isalpha():
@@ -118,52 +110,128 @@ class Encoder:
             return [word[:-1], word[-1]]
         return self.split(word)
 
-    def word(self, text: str) -> tuple[str, str, int]:
-        """Decimal ids and vocabulary strings of a word, each joined by spaces, and their number."""
-        out = self.old.get(text)
-        if out is None:
-            parts = self.pieces(text)
-            if len(parts) == 1:
-                ids = self.merge(text)
-                out = (" ".join(map(str, ids)), " ".join([self.names[i] for i in ids]), len(ids))
-            else:  # a piece alone is a word of one piece
-                found = [p for p in [self.young.get(p) or self.word(p) for p in parts] if p[2]]
-                out = (" ".join([p[0] for p in found]), " ".join([p[1] for p in found]), sum([p[2] for p in found]))
-        self.young[text] = out
-        return out
-
-    def encoded(self, text: str | None) -> list[tuple[str, str, int]]:
-        """The encoded words of a whole text, in order."""
-        if not text:
-            return []
-        if len(self.young) >= CACHED_WORDS:
-            self.young, self.old = {}, self.young
-        if self.cut_special and "<|" in text:
-            out = []
-            for k, part in enumerate(self.cut_special.split(text)):
-                if k % 2:
-                    i = self.special[part]
-                    out.append((str(i), self.names[i], 1))
-                elif part:
-                    out += self._plain(part)
-            return out
-        return self._plain(text)
-
-    def _plain(self, text: str) -> list[tuple[str, str, int]]:
-        get, make = self.young.get, self.word
-        return [get(w) or make(w) for w in self.words(text)]
+    def word(self, text: str) -> list[int]:
+        """Ids of a word without white space."""
+        return [i for p in self.pieces(text) for i in self.merge(p)]
 
     def ids(self, text: str | None) -> list[int]:
         """Ids of a whole text."""
-        return [int(x) for p in self.encoded(text) for x in p[0].split()]
+        return own_words(self).encode([text])[0].tolist()
 
     def decode(self, ids: list[int]) -> str:
         """Text of ids: their vocabulary strings joined by a space."""
-        return " ".join(self.names[i] for i in ids)
+        return " ".join(map(self.name_list.__getitem__, ids))
+
+
+class WordIds:
+    """Ids of texts, with every new word encoded once.
+
+    Pieces never cross white space, so ids are kept per word between ASCII white space: a table
+    of ``2**SLOTS`` places, found by the word's 64-bit hash, holds where the word's ids lie in one
+    array. All words of many texts are looked up by array operations; words that are not in
+    their place are encoded and put there. When the array is full the table starts anew, so
+    memory has a bound and a miss costs time only.
+    """
+
+    SLOTS = 21
+    #: Words in the array at most.
+    WORDS = 1_500_000
+
+    def __init__(self, rules: Encoder):
+        self.rules = rules
+        self._clear()
+
+    def word_ids(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all words, and where each word ends among them."""
+        lists = [self.rules.word(w) for w in words]
+        return np.array([i for x in lists for i in x], np.uint32), np.cumsum([len(x) for x in lists])
+
+    def _clear(self) -> None:
+        self.hash_at = np.zeros(1 << self.SLOTS, np.uint64)
+        self.word_at = np.full(1 << self.SLOTS, -1, np.int32)
+        self.ids = np.zeros(1 << 16, np.uint16 if len(self.rules.name_list) <= 1 << 16 else np.uint32)
+        self.bounds = np.zeros(1 << 14, np.int64)
+        self.n = 0
+
+    def learn(self, words: list[str], hashes: np.ndarray) -> np.ndarray:
+        """Encode words, put them in their places; their numbers."""
+        ids, ends = self.word_ids(words)
+        base, n = int(self.bounds[self.n]), self.n
+        if base + len(ids) > len(self.ids):
+            self.ids = np.concatenate((self.ids, np.zeros(len(self.ids) + len(ids), self.ids.dtype)))
+        if n + len(words) + 1 > len(self.bounds):
+            self.bounds = np.concatenate((self.bounds, np.zeros(len(self.bounds) + len(words), np.int64)))
+        self.ids[base : base + len(ids)] = ids
+        self.bounds[n + 1 : n + 1 + len(words)] = base + ends
+        self.n += len(words)
+        numbers = np.arange(n, self.n, dtype=np.int32)
+        slot = (hashes & np.uint64((1 << self.SLOTS) - 1)).astype(np.int64)
+        self.hash_at[slot] = hashes
+        self.word_at[slot] = numbers
+        # of two new words for one place the later one holds it
+        return numbers
+
+    def _group(self, texts: list[bytes]) -> list[np.ndarray]:
+        """Ids of each normalised text."""
+        offsets = np.concatenate(([0], np.cumsum([len(t) for t in texts])))
+        raw = b"".join(texts)
+        data = np.frombuffer(raw, np.uint8)
+        starts, ends, first = word_bounds(data, offsets)
+        if not len(starts):
+            return [np.zeros(0, np.uint32)] * len(texts)
+        if self.n > self.WORDS:
+            self._clear()
+        hashes = word_hashes(data, starts, ends, 31)
+        slot = (hashes & np.uint64((1 << self.SLOTS) - 1)).astype(np.int64)
+        word = np.where(self.hash_at[slot] == hashes, self.word_at[slot], -1)
+        missing = np.flatnonzero(word < 0)
+        if len(missing):
+            new, at, which = np.unique(hashes[missing], return_index=True, return_inverse=True)
+            at = missing[at]
+            found = self.learn([raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(starts[at].tolist(), ends[at].tolist())], new)
+            word[missing] = found[which]
+        begin = self.bounds[word]
+        size = self.bounds[word.astype(np.int64) + 1] - begin
+        total = np.concatenate(([0], np.cumsum(size)))[first]
+        ids = self.ids[ragged(begin, size)].astype(np.uint32)
+        return [ids[a:b] for a, b in zip(total[:-1].tolist(), total[1:].tolist())]
+
+    def encode(self, texts: list[str | None], most: int = 1_000_000) -> list[np.ndarray]:
+        """Ids of each text; about ``most`` bytes go together."""
+        r = self.rules
+        parts: list[tuple[int, bytes | int]] = []  # text, and normalised part or special id
+        for k, text in enumerate(texts):
+            if text and r.cut_special and "<|" in text:
+                parts += [(k, r.special[x] if odd % 2 else r.normal(x).encode("utf-8", "surrogatepass")) for odd, x in enumerate(r.cut_special.split(text)) if x]
+            elif text:
+                parts.append((k, r.normal(text).encode("utf-8", "surrogatepass")))
+        out: list[list[np.ndarray]] = [[] for _ in texts]
+        group: list[tuple[int, bytes]] = []
+        size = 0
+
+        def flush() -> None:
+            for (k, _), ids in zip(group, self._group([x for _, x in group])):
+                out[k].append(ids)
+            group.clear()
+
+        for k, x in parts:
+            if isinstance(x, int):
+                flush()
+                size = 0
+                out[k].append(np.array([x], np.uint32))
+                continue
+            group.append((k, x))
+            size += len(x)
+            if size >= most:
+                flush()
+                size = 0
+        flush()
+        none = np.zeros(0, np.uint32)
+        return [x[0] if len(x) == 1 else np.concatenate(x) if x else none for x in out]
 
 
 _ENCODERS: dict[str, Encoder] = {}
-KEPT["bpe"] = _ENCODERS.clear
+KEPT["bpe"] = lambda: (_ENCODERS.clear(), _OWN.clear())
 
 
 def encoder(path: str) -> Encoder:
@@ -173,6 +241,17 @@ def encoder(path: str) -> Encoder:
     return _ENCODERS[path]
 
 
+_OWN: dict[int, WordIds] = {}
+
+
+def own_words(rules: Encoder) -> WordIds:
+    """The word table of this process for an encoder."""
+    if id(rules) not in _OWN:
+        _OWN.clear()
+        _OWN[id(rules)] = WordIds(rules)
+    return _OWN[id(rules)]
+
+
 def encode_decode(docs: DataFrame, vocabulary: str = VOCABULARY, keep: tuple[str, ...] = ("doc_id",), with_ids: bool = False) -> DataFrame:
     """Kept columns, ``n_tokens``, ``ids_text``-digest and decoded digest of every text; optionally the ids."""
     ship_code(docs.sparkSession)
@@ -182,18 +261,18 @@ def encode_decode(docs: DataFrame, vocabulary: str = VOCABULARY, keep: tuple[str
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(vocabulary_path(vocabulary))
+        words = own_words(enc)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
                 n, ids_sha, text_sha, ids = [], [], [], []
-                for text in part.column("text").to_pylist():
-                    pieces = [p for p in enc.encoded(text) if p[2]]
-                    joined = " ".join([p[0] for p in pieces])
-                    n.append(sum([p[2] for p in pieces]))
-                    ids_sha.append(hashlib.sha256(joined.encode()).hexdigest())
-                    text_sha.append(hashlib.sha256(" ".join([p[1] for p in pieces]).encode()).hexdigest())
+                for found in words.encode(part.column("text").to_pylist()):
+                    numbers = found.tolist()
+                    n.append(len(numbers))
+                    ids_sha.append(hashlib.sha256(" ".join(map(enc.decimals.__getitem__, numbers)).encode()).hexdigest())
+                    text_sha.append(hashlib.sha256(enc.decode(numbers).encode()).hexdigest())
                     if with_ids:
-                        ids.append([int(x) for x in joined.split()])
+                        ids.append(found.astype(np.int32))
                 arrays = [part.column(c) for c in kept] + [pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)] + ([pa.array(ids, pa.list_(pa.int32()))] if with_ids else [])
                 yield pa.RecordBatch.from_arrays(arrays, [*kept, "n_tokens", "ids_sha256", "decoded_sha256"] + ["ids"] * with_ids)
 

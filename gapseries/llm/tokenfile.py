@@ -33,8 +33,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import fresh_path, ship_code, written
-from .bpe import VOCABULARY, encoder, vocabulary_path
-from .textbatch import KEPT, ragged, word_bounds, word_hashes, worker_task
+from .bpe import VOCABULARY, WordIds, encoder, vocabulary_path
+from .textbatch import KEPT, worker_task
 
 MAGIC = b"PFORTOK1"
 BLOCK = 1024
@@ -166,129 +166,33 @@ class TokenFileReader:
             k = to
 
 
-class LibraryPieces:
-    """Ids of texts by the tokenizers library, which sees each new word once.
-
-    Pieces never cross white space, so ids are kept per word between ASCII white space: a table
-    of ``2**SLOTS`` places, found by the word's 64-bit hash, holds where the word's ids lie in one
-    array. All words of many texts are looked up by array operations; words that are not in
-    their place are cut into pieces, encoded by one library call, and put there. When the array
-    is full the table starts anew, so memory has a bound and a miss costs time only.
-    """
-
-    SLOTS = 21
-    #: Words in the array at most.
-    WORDS = 1_500_000
+class LibraryPieces(WordIds):
+    """Ids of texts by the tokenizers library, which sees each new word once: one call for all new words of a group."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer, models, pre_tokenizers
 
-        self.rules = encoder(path)
+        super().__init__(encoder(path))
         # the library's model without its own cache, behind a plain split: pieces are already normalised and byte-mapped
         self.model = models.BPE(vocab=self.rules.vocab, merges=list(self.rules.ranks), end_of_word_suffix=self.rules.suffix, cache_capacity=0)
         self.bare = Tokenizer(self.model)
         self.bare.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
         self.symbols = dict(enumerate(self.rules.symbol)) | {32: " "}
-        top = max(self.rules.names) + 1
-        self.ends = np.zeros(top, bool)
+        self.ends = np.zeros(max(self.rules.names) + 1, bool)
         for i, s in self.rules.names.items():
             self.ends[i] = s.endswith(self.rules.suffix)
-        self._clear()
-
-    def _clear(self) -> None:
-        self.hash_at = np.zeros(1 << self.SLOTS, np.uint64)
-        self.word_at = np.full(1 << self.SLOTS, -1, np.int32)
-        self.ids = np.zeros(1 << 16, np.uint16 if len(self.ends) <= 1 << 16 else np.uint32)
-        self.bounds = np.zeros(1 << 14, np.int64)
-        self.n = 0
 
-    def piece_ends(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all pieces, and where each piece ends among them."""
+    def word_ids(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all words, and where each word ends among them."""
+        lists = [self.rules.pieces(w) for w in words]
+        pieces = [p for x in lists for p in x]
         mapped = " ".join(pieces).encode().decode("latin-1").translate(self.symbols)
         ids = np.array(self.bare.encode_batch_fast([mapped], add_special_tokens=False)[0].ids, np.uint32)
         cuts = np.flatnonzero(self.ends[ids]) + 1
         if len(cuts) != len(pieces):
-            lists = [[t.id for t in self.model.tokenize("".join(self.rules.symbol[b] for b in p.encode()))] for p in pieces]
-            ids, cuts = np.array([i for x in lists for i in x], np.uint32), np.cumsum([len(x) for x in lists])
-        return ids, cuts
-
-    def learn(self, words: list[str], hashes: np.ndarray) -> np.ndarray:
-        """Encode words, put them in their places; their numbers."""
-        lists = [self.rules.pieces(w) for w in words]
-        ids, cuts = self.piece_ends([p for x in lists for p in x])
-        ends = np.concatenate(([0], cuts))[np.cumsum([len(x) for x in lists])]
-        base, n = int(self.bounds[self.n]), self.n
-        if base + len(ids) > len(self.ids):
-            self.ids = np.concatenate((self.ids, np.zeros(len(self.ids) + len(ids), self.ids.dtype)))
-        if n + len(words) + 1 > len(self.bounds):
-            self.bounds = np.concatenate((self.bounds, np.zeros(len(self.bounds) + len(words), np.int64)))
-        self.ids[base : base + len(ids)] = ids
-        self.bounds[n + 1 : n + 1 + len(words)] = base + ends
-        self.n += len(words)
-        numbers = np.arange(n, self.n, dtype=np.int32)
-        slot = (hashes & np.uint64((1 << self.SLOTS) - 1)).astype(np.int64)
-        self.hash_at[slot] = hashes
-        self.word_at[slot] = numbers
-        # of two new words for one place the later one holds it
-        return numbers
-
-    def _group(self, texts: list[bytes]) -> list[np.ndarray]:
-        """Ids of each normalised text."""
-        offsets = np.concatenate(([0], np.cumsum([len(t) for t in texts])))
-        raw = b"".join(texts)
-        data = np.frombuffer(raw, np.uint8)
-        starts, ends, first = word_bounds(data, offsets)
-        if not len(starts):
-            return [np.zeros(0, np.uint32)] * len(texts)
-        if self.n > self.WORDS:
-            self._clear()
-        hashes = word_hashes(data, starts, ends, 31)
-        slot = (hashes & np.uint64((1 << self.SLOTS) - 1)).astype(np.int64)
-        word = np.where(self.hash_at[slot] == hashes, self.word_at[slot], -1)
-        missing = np.flatnonzero(word < 0)
-        if len(missing):
-            new, at, which = np.unique(hashes[missing], return_index=True, return_inverse=True)
-            at = missing[at]
-            found = self.learn([raw[a:b].decode("utf-8", "surrogatepass") for a, b in zip(starts[at].tolist(), ends[at].tolist())], new)
-            word[missing] = found[which]
-        begin = self.bounds[word]
-        size = self.bounds[word.astype(np.int64) + 1] - begin
-        total = np.concatenate(([0], np.cumsum(size)))[first]
-        ids = self.ids[ragged(begin, size)].astype(np.uint32)
-        return [ids[a:b] for a, b in zip(total[:-1].tolist(), total[1:].tolist())]
-
-    def encode(self, texts: list[str | None], most: int = 1_000_000) -> list[np.ndarray]:
-        """Ids of each text; about ``most`` bytes go together."""
-        r = self.rules
-        parts: list[tuple[int, bytes | int]] = []  # text, and normalised part or special id
-        for k, text in enumerate(texts):
-            if text and r.cut_special and "<|" in text:
-                parts += [(k, r.special[x] if odd % 2 else r.normal(x).encode("utf-8", "surrogatepass")) for odd, x in enumerate(r.cut_special.split(text)) if x]
-            elif text:
-                parts.append((k, r.normal(text).encode("utf-8", "surrogatepass")))
-        out: list[list[np.ndarray]] = [[] for _ in texts]
-        group: list[tuple[int, bytes]] = []
-        size = 0
-
-        def flush() -> None:
-            for (k, _), ids in zip(group, self._group([x for _, x in group])):
-                out[k].append(ids)
-            group.clear()
-
-        for k, x in parts:
-            if isinstance(x, int):
-                flush()
-                size = 0
-                out[k].append(np.array([x], np.uint32))
-                continue
-            group.append((k, x))
-            size += len(x)
-            if size >= most:
-                flush()
-                size = 0
-        flush()
-        none = np.zeros(0, np.uint32)
-        return [x[0] if len(x) == 1 else np.concatenate(x) if x else none for x in out]
+            single = [[t.id for t in self.model.tokenize("".join(self.rules.symbol[b] for b in p.encode()))] for p in pieces]
+            ids, cuts = np.array([i for x in single for i in x], np.uint32), np.cumsum([len(x) for x in single])
+        return ids, np.concatenate(([0], cuts))[np.cumsum([len(x) for x in lists])]
 
 
 _LIBRARY: dict[str, LibraryPieces] = {}
