@@ -95,8 +95,8 @@ def joined(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in spans)
 
 
-def find_secrets(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), most_chars_per_token: float = MOST_CHARS_PER_TOKEN) -> DataFrame:
-    """Kept columns, counts of each kind, digest of the fixed patterns' spans, all spans."""
+def find_secrets(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), most_chars_per_token: float = MOST_CHARS_PER_TOKEN, with_redacted: bool = False) -> DataFrame:
+    """Kept columns, counts of each kind, digest of the fixed patterns' spans, all spans; on request the redacted text."""
     ship_code(docs.sparkSession)
     source = docs.select(*dict.fromkeys([*keep, "text"]))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.select(*keep).schema)
@@ -108,7 +108,7 @@ def find_secrets(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), most_char
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
                 counts: list[list[int]] = [[], [], [], []]
-                digests, spans = [], []
+                digests, spans, clean = [], [], []
                 for text in part.column("text").to_pylist():
                     raw = (text or "").encode("utf-8", "surrogatepass")
                     base = base_spans(raw)
@@ -117,10 +117,12 @@ def find_secrets(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), most_char
                         counts[k].append(sum(s[1] == k for s in base) if k < 3 else len(more))
                     digests.append(hashlib.sha256(joined(in_code_points(raw, base)).encode()).hexdigest())
                     spans.append(joined(in_code_points(raw, base + more)))
-                arrays = [part.column(c) for c in kept] + [pa.array(c, pa.int64()) for c in counts] + [pa.array(digests, pa.string()), pa.array(spans, pa.string())]
-                yield pa.RecordBatch.from_arrays(arrays, [*kept, "n_assign", "n_access", "n_hex", "n_random", "base_sha256", "spans"])
+                    if with_redacted:
+                        clean.append(redacted(text, spans[-1]) if spans[-1] else text)
+                arrays = [part.column(c) for c in kept] + [pa.array(c, pa.int64()) for c in counts] + [pa.array(digests, pa.string()), pa.array(spans, pa.string())] + ([pa.array(clean, pa.string())] if with_redacted else [])
+                yield pa.RecordBatch.from_arrays(arrays, [*kept, "n_assign", "n_access", "n_hex", "n_random", "base_sha256", "spans"] + ["redacted"] * with_redacted)
 
-    return source.mapInArrow(worker_task("secrets", run), f"{schema}, n_assign bigint, n_access bigint, n_hex bigint, n_random bigint, base_sha256 string, spans string")
+    return source.mapInArrow(worker_task("secrets", run), f"{schema}, n_assign bigint, n_access bigint, n_hex bigint, n_random bigint, base_sha256 string, spans string" + ", redacted string" * with_redacted)
 
 
 MARK = "[secret]"
@@ -145,9 +147,7 @@ def redacted(text: str, spans: str) -> str:
 
 def redact(docs: DataFrame, keep: tuple[str, ...]) -> DataFrame:
     """Kept columns and the text with secrets replaced; null stays null."""
-    found = find_secrets(docs, (*keep, "text"))
-    replace = F.udf(lambda t, s: redacted(t, s) if t and s else t, "string")
-    return found.select(*keep, F.when(F.col("spans") != "", replace("text", "spans")).otherwise(F.col("text")).alias("text"))
+    return find_secrets(docs, keep, with_redacted=True).select(*keep, F.col("redacted").alias("text"))
 
 
 def op8_secret_scan(spark, sf_dir: str) -> DataFrame:
