@@ -13,15 +13,16 @@ from gapseries.llm import bpe, decontaminate, language, neardup, secrets
 from gapseries.runtime import written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
-#: Winner's least lead for a language to be accepted.
+#: Winner's least lead for a language to be accepted, in texts long enough to show one.
 LEAST_SCORE = 0.02
+LONG_ENOUGH = 200
 ORACLE_SQL = None
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep documents whose language is identified; ``lang`` becomes the identified one."""
+    """Drop documents without a letter, and long ones in which no language leads; ``lang`` becomes the identified one."""
     found = language.identify(docs, language.training_sample(docs), ("doc_id", "text", "source", "n_chars"))
-    kept = found.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("score") >= LEAST_SCORE))
+    kept = found.where((F.col("lang_pred") != language.UNKNOWN) & ((F.col("score") >= LEAST_SCORE) | (F.length("text") < LONG_ENOUGH)))
     return kept.withColumn("lang", F.col("lang_pred")).select(*COLUMNS)
 
 
