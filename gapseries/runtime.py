@@ -23,7 +23,7 @@ def work_dir(spark: SparkSession) -> str:
     conf = spark.sparkContext.getConf()
     root = spark.conf.get("spark.checkpoint.dir", None) or conf.get("spark.checkpoint.dir", None)
     if root:
-        return root.rstrip("/")
+        return qualified(spark, root.rstrip("/"))
     if not spark.sparkContext.master.startswith("local"):
         return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_work"
     app = spark.sparkContext.applicationId
@@ -32,6 +32,15 @@ def work_dir(spark: SparkSession) -> str:
     return _FALLBACK[app]
 
 
+def qualified(spark: SparkSession, path: str) -> str:
+    """A path with its scheme, so that readers other than Spark find the same place."""
+    if "://" in path:
+        return path
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    full = p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(p).toString()
+    return "file://" + full[5:] if full.startswith("file:/") and not full.startswith("file://") else full
+
+
 def fresh_path(spark: SparkSession, name: str) -> str:
     """A new path for one table below the shared folder."""
     return f"{work_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"
