@@ -8,6 +8,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from ..settings import z_critical
+from .columns import let
 
 
 def later(a: Column, i: Column) -> Column:
@@ -106,13 +107,59 @@ def max_abs_z(n: int, g: int, gap_variance: str = "as_ties") -> float:
     return max(0.0, (n * (n - 1) / 2 - 1) / math.sqrt(var)) if var > 0 else 0.0
 
 
+def _sum(a: Column) -> Column:
+    return F.aggregate(a, F.lit(0.0), lambda s, v: s + v)
+
+
 def prewhitened(d: Column) -> Column:
     """Trail without its lag-1 autocorrelation: x[i] - r x[i-1]."""
-    x = F.transform(d, lambda v: v.cast("double"))
-    mean = F.aggregate(x, F.lit(0.0), lambda s, v: s + v) / F.size(x)
-    dev = F.transform(x, lambda v: v - mean)
-    head, tail = F.slice(dev, 1, F.size(dev) - 1), F.slice(dev, 2, F.size(dev))
-    num = F.aggregate(F.zip_with(head, tail, lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
-    den = F.aggregate(dev, F.lit(0.0), lambda s, v: s + v * v)
-    r = F.when(den > 0, num / den).otherwise(0.0)
-    return F.zip_with(F.slice(x, 2, F.size(x)), F.slice(x, 1, F.size(x) - 1), lambda b, a: b - r * a)
+
+    def correlation(dev: Column) -> Column:
+        head, tail = F.slice(dev, 1, F.size(dev) - 1), F.slice(dev, 2, F.size(dev))
+        den = _sum(F.transform(dev, lambda v: v * v))
+        return F.when(den > 0, _sum(F.zip_with(head, tail, lambda a, b: a * b)) / den).otherwise(0.0)
+
+    def white(x: Column) -> Column:
+        r = let(_sum(x) / F.size(x), lambda mean: let(F.transform(x, lambda v: v - mean), correlation))
+        return let(r, lambda r: F.zip_with(F.slice(x, 2, F.size(x)), F.slice(x, 1, F.size(x) - 1), lambda b, a: b - r * a))
+
+    return let(F.transform(d, lambda v: v.cast("double")), white)
+
+
+def detrended(d: Column) -> Column:
+    """(rest, slope): the trail without its median slope per entry, and that slope."""
+    places = F.transform(d, lambda x, i: i.cast("double"))
+    slope = F.coalesce(theil_sen(d, places), F.lit(0.0))
+    return let(slope, lambda s: F.struct(F.transform(d, lambda x, i: x.cast("double") - s * i).alias("rest"), s.alias("slope")))
+
+
+def ranks(d: Column) -> Column:
+    """Ranks from 1, the mean rank for equal values."""
+    return F.transform(d, lambda x: F.size(F.filter(d, lambda y: y < x)) + (F.size(F.filter(d, lambda y: y == x)) + 1) / 2)
+
+
+def variance_factor(d: Column, alpha: float = 0.05) -> Column:
+    """What the variance of S grows by where the ranks of the detrended trail are serially correlated.
+
+    Lags count whose correlation is significant. Below three entries, and where the sum would not
+    leave a positive variance, the factor is 1.
+    """
+
+    def lags(dev: Column, total: Column) -> Column:
+        n = F.size(dev)
+
+        def lag(k: Column) -> Column:
+            rho = _sum(F.zip_with(F.slice(dev, 1, n - k), F.slice(dev, k + 1, n - k), lambda a, b: a * b)) / total
+            return F.when(F.abs(rho) > z_critical(alpha) / F.sqrt(n), (n - k) * (n - k - 1) * (n - k - 2) * rho).otherwise(0.0)
+
+        factor = 1 + 2 * _sum(F.transform(F.sequence(F.lit(1), n - 1), lambda k: let(k, lag))) / (n * (n - 1.0) * (n - 2))
+        return F.when((n >= 3) & (total > 0), let(factor, lambda f: F.when(f > 0, f).otherwise(1.0))).otherwise(1.0)
+
+    centred = lambda r: F.transform(r, lambda v: v - (F.size(r) + 1) / 2)
+    squares = lambda dev: _sum(F.transform(dev, lambda v: v * v))
+    return let(detrended(d)["rest"], lambda rest: let(ranks(rest), lambda r: let(centred(r), lambda dev: let(squares(dev), lambda total: lags(dev, total)))))
+
+
+def trend_free_prewhitened(d: Column) -> Column:
+    """Detrend, remove the lag-1 correlation of the rest, put the trend back; one entry shorter."""
+    return let(detrended(d), lambda t: F.transform(prewhitened(t["rest"]), lambda x, i: x + t["slope"] * (i + 1)))

@@ -7,14 +7,10 @@ from statistics import NormalDist
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.columns import let
 from ..settings import DEFAULT
 
 
-def let(value: Column, body) -> Column:
-    """``body(value)`` with the value computed once for each row."""
-    return F.get(F.transform(F.array(value), body), F.lit(0))
-
-
 def sub_vectors(vals: Column, m: int, sv: int) -> Column:
     """``sv`` pieces of equal length."""
     size = m // sv
@@ -94,6 +90,31 @@ def encode(hist: DataFrame, codebook: list[list[float]]) -> DataFrame:
     return coded.groupBy("sid", "idx", "start").agg(cells.alias("c")).select("sid", "idx", "start", F.transform("c", lambda x: x["code"]).alias("codes"), F.transform("c", lambda x: x["level"]).alias("levels"))
 
 
+def coded(flat: DataFrame, m: int, sv: int, window: int, codebook: list[list[float]], fill: str = "linear") -> DataFrame:
+    """(sid, car, idx, start, len, cells): code and level of every piece, without a shuffle; ties go to the lower code."""
+    from .extract import filled
+
+    size = m // sv
+    book = F.array(*(F.array(*map(F.lit, c)) for c in codebook))
+
+    def nearest(h: Column) -> Column:
+        return F.array_min(F.transform(book, lambda c, i: F.struct(squared(h, c).alias("d"), i.alias("code"))))["code"]
+
+    def cell(p: Column) -> Column:
+        level = F.aggregate(p, F.lit(0.0), lambda s, x: s + x.cast("double")) / F.size(p)
+        return F.struct(let(histogram(p, size, window), nearest).alias("code"), level.alias("level"))
+
+    cells = let(filled(F.col("vals"), fill), lambda v: F.transform(sub_vectors(v, m, sv), cell))
+    return flat.select("sid", "car", "idx", "start", "len", cells.alias("cells"))
+
+
+def coding_error(hist: DataFrame, codebook: list[list[float]]) -> DataFrame:
+    """(error): mean distance of the histograms to their nearest codewords."""
+    book = F.array(*(F.array(*map(F.lit, c)) for c in codebook))
+    least = F.array_min(F.transform(book, lambda c: squared(F.col("hist"), c)))
+    return hist.agg(F.avg(F.sqrt(least)).alias("error"))
+
+
 def lookup_tables(probe_hist: DataFrame, codebook: list[list[float]]) -> DataFrame:
     """(probe_id, q_idx, lut, q_levels): distance of each piece of a probe episode to every codeword."""
     book = F.array(*(F.array(*map(F.lit, c)) for c in codebook))

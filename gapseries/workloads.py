@@ -522,13 +522,13 @@ def rel_json_measure(spark, sf):
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query name -> function of (spark, sf_dir)."""
-    from . import experiments  # noqa: F401  registers its queries
+    from . import experiments, maintenance  # noqa: F401  they register their queries
 
     return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
     """Query name -> DuckDB SQL."""
-    from . import experiments  # noqa: F401  registers its queries
+    from . import experiments, maintenance  # noqa: F401  they register their queries
 
     return dict(SQL)
