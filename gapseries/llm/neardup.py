@@ -148,29 +148,50 @@ def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFram
     return one.mapInArrow(worker_task("neardup", run), "p binary, fp binary, near boolean")
 
 
-def candidate_edges(sketch: DataFrame, similarity: float) -> DataFrame:
-    """Distinct (p, fp) pairs to align, from all refinement levels."""
+def linked_pairs(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
+    """Links (p, fp) that connect every class, from all refinement levels.
+
+    A group goes on while a node of it is not linked to its pivot; then all nodes but the pivot go
+    on, and the next pivot is one of those not linked, so that links between a node that found its
+    pivot and one that did not are tried as well. A pair is aligned once.
+    """
     nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("lanes").alias("lanes")), "nodes")
-    rows = nodes.select("fp", F.posexplode("keys").alias("band", "key"))
-    found, level, made = None, 0, []
+    rows = nodes.select("fp", F.posexplode("keys").alias("band", "key"), F.lit(False).alias("far"))
+    tried: DataFrame | None = None
+    level, made = 0, []
     while True:
-        pivots = written(rows.groupBy("key").agg(F.min("fp").alias("p"), F.max("fp").alias("q")).where("p < q").drop("q"), f"pivots-{level}")
+        pivot = F.min(F.struct((~F.col("far")).alias("settled"), "fp"))
+        pivots = written(rows.groupBy("key").agg(pivot.alias("p"), F.min("fp").alias("a"), F.max("fp").alias("b")).where("a < b").select("key", F.col("p.fp").alias("p")), f"pivots-{level}")
         made.append(pivots)
-        grouped = rows.join(pivots, "key")
-        edges = written(grouped.where("fp > p").select("p", "fp").distinct(), f"edges-{level}")
+        grouped = rows.join(pivots, "key").where("fp <> p")
+        if tried is not None:
+            grouped = grouped.join(tried, ["p", "fp"], "left")
+        else:
+            grouped = grouped.withColumn("linked", F.lit(None).cast("boolean"))
+        grouped = written(grouped, f"grouped-{level}")
+        edges = written(grouped.where("linked is null").select(F.least("p", "fp").alias("p"), F.greatest("p", "fp").alias("fp")).distinct(), f"edges-{level}")
         judged = written(agreeing(edges, nodes, similarity), f"judged-{level}")
-        made += [edges, judged]
+        made += [grouped, edges, judged]
         near = judged.where("near").select("p", "fp")
-        found = near if found is None else found.union(near)
+        good = verified(docs, sketch, near, similarity) if near.limit(1).count() else near
+        fresh = near.join(good.withColumn("linked", F.lit(True)), ["p", "fp"], "left").withColumn("linked", F.coalesce("linked", F.lit(False)))
+        fresh = written(fresh.union(fresh.select(F.col("fp").alias("p"), F.col("p").alias("fp"), "linked")), f"tried-{level}")
+        tried = fresh if tried is None else tried.union(fresh)
+        state = grouped.withColumnRenamed("linked", "before").join(fresh, ["p", "fp"], "left").withColumn("far", ~F.coalesce("before", "linked", F.lit(False)))
+        state = written(state.select("key", "fp", "band", "far"), f"state-{level}")
+        made.append(state)
+        open_groups = written(state.where("far").select("key").distinct(), f"open-{level}")
+        made.append(open_groups)
         level += 1
-        if level >= BANDS or not judged.where("not near").limit(1).count():
+        if not open_groups.limit(1).count():
             break
-        far = judged.where("not near").select("p", "fp")
-        left = grouped.join(far, ["p", "fp"]).select("fp", "band", "key")
-        rows = left.join(nodes.select("fp", "keys"), "fp").select("fp", "band", F.xxhash64("key", F.element_at("keys", F.pmod(F.col("band") + level, F.lit(BANDS)).cast("int") + 1)).alias("key"))
-        rows = written(rows, f"rows-{level}")
+        left = state.join(open_groups, "key", "left_semi")
+        if level < BANDS:
+            finer = F.element_at("keys", F.pmod(F.col("band") + level, F.lit(BANDS)).cast("int") + 1)
+            left = left.join(nodes.select("fp", "keys"), "fp").select("fp", "band", F.xxhash64("key", finer).alias("key"), "far")
+        rows = written(left, f"rows-{level}")
         made.append(rows)
-    out = written(found.distinct(), "candidates")
+    out = written(tried.where("linked and p < fp").select("p", "fp").distinct(), "links")
     discard(*made, nodes)
     return out
 
@@ -317,7 +338,7 @@ def components(links: DataFrame, a: str = "p", b: str = "fp") -> DataFrame:
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, class_id, n_words for every row of ``docs``; class_id is the least doc_id of the class."""
     sketch = written(sketch_table(docs), "sketch")
-    links = verified(docs, sketch, candidate_edges(sketch, similarity), similarity)
+    links = linked_pairs(docs, sketch, similarity)
     roots = components(links)
     groups = sketch.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("least"))
     named = written(groups.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp")), "named")
