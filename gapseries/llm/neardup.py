@@ -34,8 +34,8 @@ from .textbatch import U64, gram_hashes, ragged, slices, splitmix, word_bounds,
 SHINGLE = 5
 SIMILARITY = 0.8
 BANDS = 40
-#: Sketch lanes of ``2 * BANDS`` that must agree before two texts are aligned: an estimate of 0.175.
-LEAST_LANES = 14
+#: Buckets of a text's bag of words, by its number of words: the least width whose limit is not exceeded.
+BAG_WIDTHS = ((512, 256), (2048, 1024), (1 << 62, 4096))
 
 SEPARATOR = np.array([not (48 <= c <= 57 or 65 <= c <= 90 or 97 <= c <= 122 or c >= 128) for c in range(256)])
 _PLACE_BITS = U64(24)
@@ -86,16 +86,15 @@ def labelled_shingles(words: np.ndarray, first: np.ndarray, k: int) -> tuple[np.
     return splitmix(out + label * U64(0xA24BAED4963EE407)), bounds
 
 
-def sketches(words: np.ndarray, first: np.ndarray, k: int = SHINGLE, bands: int = BANDS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Texts that have words, their band keys (texts x bands) and sketch lanes (texts x 2 bands)."""
+def sketches(words: np.ndarray, first: np.ndarray, k: int = SHINGLE, bands: int = BANDS) -> tuple[np.ndarray, np.ndarray]:
+    """Texts that have words, and their band keys (texts x bands)."""
     with np.errstate(over="ignore"):
         g, bounds = labelled_shingles(words, first, k)
         some = np.flatnonzero(np.diff(bounds))
         at = bounds[:-1][some]
         keys = np.zeros((len(some), bands), U64)
-        lanes = np.zeros((len(some), 2 * bands), np.uint16)
         if not len(some):
-            return some, keys, lanes
+            return some, keys
         sizes = np.diff(bounds)[some]
         place = (np.arange(len(g)) - np.repeat(at, sizes)).astype(U64)
         factors = splitmix(np.arange(1, bands + 1, dtype=U64) * U64(0x9E3779B97F4A7C15)) | U64(1)
@@ -108,41 +107,68 @@ def sketches(words: np.ndarray, first: np.ndarray, k: int = SHINGLE, bands: int
             h1, h2 = one >> _PLACE_BITS, two >> _PLACE_BITS
             a, c = np.where(swap, h2, h1), np.where(swap, h1, h2)
             keys[:, b] = splitmix(splitmix(a + U64(b + 1)) * U64(0x9E3779B97F4A7C15) + c)
-            lanes[:, 2 * b], lanes[:, 2 * b + 1] = h1 & U64(0xFFFF), h2 & U64(0xFFFF)
-        return some, keys, lanes
+        return some, keys
+
+
+def bag(words: np.ndarray) -> bytes:
+    """Words per bucket, one byte each; larger counts stay at 255, which keeps :func:`may_link` exact."""
+    width = next(w for most, w in BAG_WIDTHS if len(words) <= most)
+    return np.minimum(np.bincount(((words >> U64(32)) & U64(width - 1)).astype(np.int64), minlength=width), 255).astype(np.uint8).tobytes()
+
+
+def may_link(n1: np.ndarray, bags1: list[bytes], n2: np.ndarray, bags2: list[bytes], similarity: float) -> np.ndarray:
+    """Whether lengths and bags of words allow the similarity, pair by pair; never false for a link.
+
+    An edit changes at most one word on each side, so words without a partner bound the edits from below.
+    """
+    n1, n2 = np.asarray(n1, np.int64), np.asarray(n2, np.int64)
+    longer = np.maximum(n1, n2)
+    most = ((1 - similarity) * longer + 1e-9).astype(np.int64)
+    near = longer - np.minimum(n1, n2) <= most
+    shapes: dict[tuple[int, int], list[int]] = {}
+    for i in np.flatnonzero(near).tolist():
+        shapes.setdefault((len(bags1[i]), len(bags2[i])), []).append(i)
+    for (w1, w2), every in shapes.items():
+        width = min(w1, w2)
+        for at in range(0, len(every), 1024):
+            some = np.array(every[at : at + 1024])
+            a = np.frombuffer(b"".join(bags1[i] for i in some), np.uint8).reshape(len(some), w1 // width, width).sum(1, dtype=np.int32)
+            b = np.frombuffer(b"".join(bags2[i] for i in some), np.uint8).reshape(len(some), w2 // width, width).sum(1, dtype=np.int32)
+            apart = np.abs(np.minimum(a, 255) - np.minimum(b, 255)).sum(1)
+            near[some] = 2 * longer[some] - (n1[some] + n2[some] - apart) <= 2 * most[some]
+    return near
 
 
 def sketch_table(docs: DataFrame) -> DataFrame:
-    """doc_id, fingerprint, band keys and lanes of every text."""
+    """doc_id, fingerprint, band keys and bag of words of every text."""
     ship_code(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "text"):
                 words, first = words_of(part.column("text"))
-                some, keys, lanes = sketches(words, first)
+                some, keys = sketches(words, first)
                 key_lists: list = [None] * part.num_rows
-                lane_rows: list = [None] * part.num_rows
+                bags: list = [None] * part.num_rows
                 signed = keys.view(np.int64)
                 for i, s in enumerate(some.tolist()):
                     key_lists[s] = signed[i]
-                    lane_rows[s] = lanes[i].tobytes()
-                yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(fingerprints(words, first), pa.binary()), pa.array(np.diff(first), pa.int32()), pa.array(key_lists, pa.list_(pa.int64())), pa.array(lane_rows, pa.binary())], ["doc_id", "fp", "n_words", "keys", "lanes"])
+                    bags[s] = bag(words[first[s] : first[s + 1]])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(fingerprints(words, first), pa.binary()), pa.array(np.diff(first), pa.int32()), pa.array(key_lists, pa.list_(pa.int64())), pa.array(bags, pa.binary())], ["doc_id", "fp", "n_words", "keys", "bag"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(worker_task("neardup", run), "doc_id bigint, fp binary, n_words int, keys array<bigint>, lanes binary")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(worker_task("neardup", run), "doc_id bigint, fp binary, n_words int, keys array<bigint>, bag binary")
 
 
 def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
-    """``edges`` (p, fp) with ``near``: lengths allow the similarity and enough lanes agree."""
-    nodes = sketch.select("fp", "n_words", "lanes")
-    one = edges.join(nodes.select("fp", F.col("n_words").alias("n1"), F.col("lanes").alias("l1")), "fp")
-    one = one.join(nodes.select(F.col("fp").alias("p"), F.col("n_words").alias("n2"), F.col("lanes").alias("l2")), "p")
+    """``edges`` (p, fp) with ``near``: lengths and bags of words allow the similarity."""
+    nodes = sketch.select("fp", "n_words", "bag")
+    one = edges.join(nodes.select("fp", F.col("n_words").alias("n1"), F.col("bag").alias("b1")), "fp")
+    one = one.join(nodes.select(F.col("fp").alias("p"), F.col("n_words").alias("n2"), F.col("bag").alias("b2")), "p")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            get = lambda c: np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(batch.num_rows, -1)  # noqa: E731, B023
             n1, n2 = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("n1", "n2"))
-            near = ((get("l1") == get("l2")).sum(1) >= LEAST_LANES) & (np.minimum(n1, n2) >= similarity * np.maximum(n1, n2))
+            near = may_link(n1, batch.column("b1").to_pylist(), n2, batch.column("b2").to_pylist(), similarity)
             yield pa.RecordBatch.from_arrays([batch.column("p"), batch.column("fp"), pa.array(near)], ["p", "fp", "near"])
 
     return one.mapInArrow(worker_task("neardup", run), "p binary, fp binary, near boolean")
@@ -150,7 +176,7 @@ def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFram
 
 def candidate_edges(sketch: DataFrame, similarity: float) -> DataFrame:
     """Distinct (p, fp) pairs to align, from all refinement levels."""
-    nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("lanes").alias("lanes")), "nodes")
+    nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("bag").alias("bag")), "nodes")
     rows = nodes.select("fp", F.posexplode("keys").alias("band", "key"))
     found, level, made = None, 0, []
     while True:

@@ -121,6 +121,50 @@ def test_near_duplicate_chain_is_one_class(spark):
     assert set(out.values()) == {0}
 
 
+def classes_of_all_pairs(rows):
+    """Class of every id by aligning every pair of texts that agrees in a key; and those pairs' links."""
+    import pyarrow as pa
+
+    words, first = neardup.words_of(pa.array([t for _, t in rows]))
+    keys = neardup.sketches(words, first)[1]
+    codes = [(words[a:b] >> neardup.U64(32)).astype("<u4").tobytes() for a, b in zip(first[:-1], first[1:])]
+    links = [(i, j) for i in range(len(rows)) for j in range(i) if (keys[i] == keys[j]).any() and neardup.linked(codes[i], codes[j])]
+    least = {i: i for i, _ in rows}
+    for _ in rows:
+        for i, j in links:
+            least[rows[i][0]] = least[rows[j][0]] = min(least[rows[i][0]], least[rows[j][0]])
+    return least, links
+
+
+def test_near_duplicates_of_scattered_edits_are_aligned(spark):
+    r = random.Random(5)
+    rows = []
+    for i in range(60):
+        words = [f"w{r.randrange(5000)}" for _ in range(300 if i % 3 else 20)]
+        rows.append((2 * i, " ".join(words)))
+        for k in r.sample(range(len(words)), len(words) * 17 // 100):
+            words[k] = f"x{i}y{k}"
+        rows.append((2 * i + 1, " ".join(words)))
+    expected, links = classes_of_all_pairs(rows)
+    assert len(links) > 20
+    assert {r["doc_id"]: r["class_id"] for r in neardup.near_duplicates(table(spark, rows)).collect()} == expected
+
+
+def test_bag_bound_keeps_every_link():
+    import numpy as np
+
+    r = np.random.default_rng(2)
+    for n in (3, 40, 500, 530, 2100):
+        for share in (0.05, 0.15, 0.19, 0.3, 0.6):
+            a = r.integers(0, 1 << 62, n).astype(np.uint64) if share != 0.15 else np.full(n, 1 << 40, np.uint64)
+            b = np.delete(a, r.choice(n, int(share * n / 2), replace=False))
+            b[r.choice(len(b), int(share * n / 2), replace=False)] = 7
+            x, y = ((w >> neardup.U64(32)).astype("<u4").tobytes() for w in (a, b))
+            near = bool(neardup.may_link([len(a)], [neardup.bag(a)], [len(b)], [neardup.bag(b)], neardup.SIMILARITY)[0])
+            assert near or not neardup.linked(x, y)
+            assert near == (share < 0.25) or n == 3
+
+
 def test_quality(docs, none):
     out = [r for r in quality.judge(docs, with_text=True).collect()]
     assert len(out) == len(ROWS)
