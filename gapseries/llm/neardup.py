@@ -8,11 +8,12 @@ at least ``SIMILARITY``; the alignment behind it is banded by the edits that thi
 class is a connected component of links, named by its smallest doc_id.
 
 Scale. Equal texts are one node from the start: nodes are 128-bit fingerprints of the words.
-In each key's group every node is tried against one pivot, the group's smallest fingerprint, so
-work grows with the rows, not with their pairs. Nodes that do not match their pivot go on to
-finer groups (the same key and the next permutations' keys as well), each with a pivot of its
-own, until no group has two of them: similar texts stay together there, texts that share only a
-common passage part. Groups are aggregates and skew-splittable joins against written tables.
+In each key's group every node is tried against up to ``PIVOTS`` pivots, so that a family of copies
+is one component after work that grows with its rows. What then still has nodes of different
+components is compared exactly: groups of equal members once, in blocks of ``BLOCK`` nodes, by
+lengths and bags of words; only pairs that these allow are aligned. Every pair that shares a key
+is thus aligned, ruled out by an exact bound, or already in one class; bounds of unlike texts in
+one group are quadratic in the group, as numpy work in many tasks.
 
 Defined results: texts without words (null, empty) are never linked and name their own class;
 a null doc_id counts for no name; rows that repeat a doc_id get the class of their own text.
@@ -34,6 +35,9 @@ from .textbatch import U64, gram_hashes, ragged, slices, splitmix, word_bounds,
 SHINGLE = 5
 SIMILARITY = 0.8
 BANDS = 40
+#: Pivots that a group tries before the rest is compared pair by pair, and the nodes of one block of that.
+PIVOTS = 2
+BLOCK = 1024
 #: Buckets of a text's bag of words, by its number of words: the least width whose limit is not exceeded.
 BAG_WIDTHS = ((512, 256), (2048, 1024), (1 << 62, 4096))
 
@@ -174,30 +178,79 @@ def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFram
     return one.mapInArrow(worker_task("neardup", run), "p binary, fp binary, near boolean")
 
 
-def candidate_edges(sketch: DataFrame, similarity: float) -> DataFrame:
-    """Distinct (p, fp) pairs to align, from all refinement levels."""
+def compared(members: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """Distinct pairs (p, fp) of one key and different roots that lengths and bags of words allow."""
+    sizes = members.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
+    placed = members.join(sizes, "key").withColumn("b", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
+    placed = placed.select("key", "fp", "root", "b", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o"))
+    placed = placed.select("key", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "b", "fp", "root").join(nodes.select("fp", "n_words", "bag"), "fp")
+
+    def pairs(part: pa.Table) -> Iterator[pa.RecordBatch]:
+        roots = part.column("root").combine_chunks().dictionary_encode().indices.to_numpy()
+        n = part.column("n_words").to_numpy().astype(np.int64)
+        b, i, j = (part.column(c).to_numpy() for c in ("b", "i", "j"))
+        fps, bags = part.column("fp").to_pylist(), part.column("bag").to_pylist()
+        rows = np.arange(len(n))
+        one, two = (rows, rows) if i[0] == j[0] else (np.flatnonzero(b == i), np.flatnonzero(b == j))
+        for at in range(0, len(one), 64):
+            x, y = (v.ravel() for v in np.meshgrid(one[at : at + 64], two, indexing="ij"))
+            some = roots[x] != roots[y]
+            if i[0] == j[0]:
+                some &= x < y
+            x, y = x[some], y[some]
+            near = may_link(n[x], [bags[k] for k in x.tolist()], n[y], [bags[k] for k in y.tolist()], similarity)
+            x, y = x[near].tolist(), y[near].tolist()
+            if x:
+                yield pa.RecordBatch.from_arrays([pa.array([min(fps[u], fps[v]) for u, v in zip(x, y)], pa.binary()), pa.array([max(fps[u], fps[v]) for u, v in zip(x, y)], pa.binary())], ["p", "fp"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            held = table if held is None else pa.concat_tables([held, table])
+            changed = np.zeros(max(len(held) - 1, 0), bool)
+            for c in ("key", "i", "j"):
+                v = held.column(c).to_numpy()
+                changed |= v[1:] != v[:-1]
+            bounds = [0, *(np.flatnonzero(changed) + 1).tolist()]
+            for a, z in zip(bounds, bounds[1:]):
+                yield from pairs(held.slice(a, z - a))
+            held = held.slice(bounds[-1])
+        if held is not None and len(held):
+            yield from pairs(held)
+
+    dealt = placed.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    return dealt.mapInArrow(worker_task("neardup", run), "p binary, fp binary").distinct()
+
+
+def linked_pairs(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
+    """Links (p, fp) that connect every class: of pairs with a common key, all but those in one component already."""
     nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("bag").alias("bag")), "nodes")
-    rows = nodes.select("fp", F.posexplode("keys").alias("band", "key"))
-    found, level, made = None, 0, []
-    while True:
-        pivots = written(rows.groupBy("key").agg(F.min("fp").alias("p"), F.max("fp").alias("q")).where("p < q").drop("q"), f"pivots-{level}")
-        made.append(pivots)
-        grouped = rows.join(pivots, "key")
-        edges = written(grouped.where("fp > p").select("p", "fp").distinct(), f"edges-{level}")
-        judged = written(agreeing(edges, nodes, similarity), f"judged-{level}")
-        made += [edges, judged]
-        near = judged.where("near").select("p", "fp")
-        found = near if found is None else found.union(near)
-        level += 1
-        if level >= BANDS or not judged.where("not near").limit(1).count():
-            break
-        far = judged.where("not near").select("p", "fp")
-        left = grouped.join(far, ["p", "fp"]).select("fp", "band", "key")
-        rows = left.join(nodes.select("fp", "keys"), "fp").select("fp", "band", F.xxhash64("key", F.element_at("keys", F.pmod(F.col("band") + level, F.lit(BANDS)).cast("int") + 1)).alias("key"))
-        rows = written(rows, f"rows-{level}")
-        made.append(rows)
-    out = written(found.distinct(), "candidates")
-    discard(*made, nodes)
+    rows = nodes.select("fp", F.explode("keys").alias("key"))
+    shared = rows.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("b")).where("a < b").select("key")
+    members = written(rows.join(shared, "key").select("key", "fp", F.col("fp").alias("root"), F.lit(False).alias("done")), "members")
+    made, tried, links = [nodes], None, None
+    for level in range(PIVOTS):
+        pivots = written(members.where("not done").groupBy("key").agg(F.min(F.struct("fp", "root")).alias("p")).select("key", F.col("p.fp").alias("p"), F.col("p.root").alias("p_root")), f"pivots-{level}")
+        edges = members.join(pivots, "key").where("root <> p_root").select(F.least("p", "fp").alias("p"), F.greatest("p", "fp").alias("fp")).distinct()
+        edges = written(edges if tried is None else edges.join(tried, ["p", "fp"], "left_anti"), f"edges-{level}")
+        near = written(agreeing(edges, nodes, similarity).where("near").select("p", "fp"), f"near-{level}")
+        tried = near if tried is None else tried.union(near)
+        good = verified(docs, sketch, near, similarity)
+        links = good if links is None else links.union(good)
+        roots = written(components(links), f"roots-{level}")
+        named = roots.withColumnRenamed("node", "fp").withColumnRenamed("root", "now")
+        heads = pivots.join(named.withColumnRenamed("fp", "p"), "p", "left").select("key", F.coalesce("now", "p").alias("head"))
+        state = members.join(named, "fp", "left").withColumn("root", F.coalesce("now", "fp")).join(heads, "key", "left")
+        state = written(state.select("key", "fp", "root", (F.col("done") | F.coalesce(F.col("root") == F.col("head"), F.lit(False))).alias("done")), f"state-{level}")
+        # of groups with the same nodes one is enough
+        groups = state.groupBy("key").agg(F.min("root").alias("a"), F.max("root").alias("b"), F.sum(F.xxhash64("fp").cast("decimal(38,0)")).alias("one"), F.sum(F.xxhash64(F.lit(1), "fp").cast("decimal(38,0)")).alias("two"), F.count(F.lit(1)).alias("n"))
+        groups = groups.where("a < b").groupBy("one", "two", "n").agg(F.min("key").alias("key")).select("key")
+        made += [members, pivots, edges, near, roots, state]
+        members = written(state.join(groups, "key", "left_semi"), f"open-{level}")
+    rest = written(compared(members.select("key", "fp", "root"), nodes, similarity).join(tried, ["p", "fp"], "left_anti"), "compared")
+    out = written(links.union(verified(docs, sketch, rest, similarity)).distinct(), "all-links")
+    discard(*made, members, rest)
     return out
 
 
@@ -310,10 +363,10 @@ def verified(docs: DataFrame, sketch: DataFrame, candidates: DataFrame, similari
                 good = [linked(a, b, similarity) for a, b in zip(part.column("w1").to_pylist(), part.column("w2").to_pylist())]
                 yield part.filter(pa.array(good, pa.bool_())).select(["p", "fp"])
 
-    pairs = written(candidates.join(coded.withColumnRenamed("words", "w1"), "fp"), "aligned-one")
-    pairs = pairs.join(coded.select(F.col("fp").alias("p"), F.col("words").alias("w2")), "p")
+    one = written(candidates.join(coded.withColumnRenamed("words", "w1"), "fp"), "aligned-one")
+    pairs = one.join(coded.select(F.col("fp").alias("p"), F.col("words").alias("w2")), "p")
     out = written(pairs.mapInArrow(worker_task("neardup", align), "p binary, fp binary"), "links")
-    discard(wanted)
+    discard(wanted, coded, one)
     return out
 
 
@@ -343,7 +396,7 @@ def components(links: DataFrame, a: str = "p", b: str = "fp") -> DataFrame:
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, class_id, n_words for every row of ``docs``; class_id is the least doc_id of the class."""
     sketch = written(sketch_table(docs), "sketch")
-    links = verified(docs, sketch, candidate_edges(sketch, similarity), similarity)
+    links = linked_pairs(docs, sketch, similarity)
     roots = components(links)
     groups = sketch.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("least"))
     named = written(groups.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp")), "named")

@@ -150,6 +150,27 @@ def test_near_duplicates_of_scattered_edits_are_aligned(spark):
     assert {r["doc_id"]: r["class_id"] for r in neardup.near_duplicates(table(spark, rows)).collect()} == expected
 
 
+def test_near_duplicates_beside_an_unlike_pivot_are_found(spark):
+    r = random.Random(8)
+    words = lambda n: [f"w{r.randrange(5000)}" for _ in range(n)]
+    passage, rows = words(70), []
+    for i in range(60):
+        text = passage + words(50)
+        for j in range(3):
+            rows.append((3 * i + j, " ".join(text)))
+            for k in r.sample(range(70, 120), 20):
+                text[k] = f"x{i}y{j}z{k}"
+    expected, links = classes_of_all_pairs(rows)
+    assert len(links) > 100
+    assert {r["doc_id"]: r["class_id"] for r in neardup.near_duplicates(table(spark, rows)).collect()} == expected
+    one = neardup.BLOCK
+    try:
+        neardup.BLOCK = 16
+        assert {r["doc_id"]: r["class_id"] for r in neardup.near_duplicates(table(spark, rows)).collect()} == expected
+    finally:
+        neardup.BLOCK = one
+
+
 def test_bag_bound_keeps_every_link():
     import numpy as np
 
