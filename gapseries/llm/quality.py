@@ -1,10 +1,11 @@
 """Line-first quality rules: judge every line, drop failing lines, then judge what is left.
 
 A line fails if its share of symbol characters, of words in capitals, of words that end in a
-doubled mark, or of separator words is too high, if it is a navigation list, or if it is a
-boilerplate sentence (licence, cookie, copyright and subscription notices). A document is rejected if
-its base rules fail, if nothing is left, or if the failing lines hold more than ``MOST_LOST`` of its
-word characters; boilerplate lines are dropped but count on neither side of that share.
+doubled mark, or of separator words is too high, if it is a navigation list, with separators, of
+site words, or over a run of short lines without end mark, or if it is a boilerplate sentence
+(licence, cookie, copyright and subscription notices). A document is rejected if its base rules
+fail, if nothing is left, or if the failing lines hold more than ``MOST_LOST`` of its word
+characters; a document's first licence line is dropped but counts on neither side of that share.
 
 Defined results: null and empty texts have no words and fail the base rules; a line without
 words is dropped without loss; repeated rows are judged one by one.
@@ -33,6 +34,13 @@ SYMBOLS[list(b"#*$%&|<>")] = True
 
 #: Fixed: phrases of lines that carry no content.
 BOILERPLATE = re.compile(r"licensed? under|all rights reserved|copyright \d|\(c\) \d|cookie|privacy policy|terms of (?:use|service)|subscribe|sign up|log ?in|click here|read more|share this|lorem ipsum|javascript|skip to content|newsletter", re.I)
+#: Of boilerplate, what a clean document may carry once.
+LICENCE = re.compile(r"licensed? under|all rights reserved|copyright \d|\(c\) \d", re.I)
+SITE_WORDS = frozenset("home about us contact news blog shop store cart account login register faq help support sitemap products services search careers jobs press team events gallery archive forum menu privacy terms".split())
+#: Lines of a run of short lines, and words of such a line.
+SHORT_RUN = 3
+SHORT_WORDS = 3
+END_MARKS = tuple(".!?:;,\"'”’)…。！？")
 MARKED = re.compile(r"(?:[!?#*$%&]{2,}|[|<>{}]+)$")
 LETTER = re.compile(r"[^\W\d_]")
 
@@ -54,17 +62,40 @@ def line_fails(line: str) -> str | None:
         return "capitals"
     if n >= 3 and sum(w in ("|", "»", ">", "/", "·", "•", "-") for w in words) >= 0.25 * n:
         return "navigation"
+    if n >= 3 and sum(w.lower() in SITE_WORDS for w in words) >= 0.75 * n:
+        return "navigation"
     if n <= 30 and BOILERPLATE.search(line):
         return "boilerplate"
     return None
 
 
+def line_rules(lines: list[str]) -> list[str | None]:
+    """Rule that each line fails; runs of short lines without end mark are navigation, blank lines do not end a run."""
+    rules = [line_fails(line) for line in lines]
+    run: list[int] = []
+    for i in range(len(lines) + 1):
+        if i < len(lines):
+            if rules[i] == "blank":
+                continue
+            if len(lines[i].split(None, SHORT_WORDS)) <= SHORT_WORDS and not lines[i].rstrip().endswith(END_MARKS):
+                run.append(i)
+                continue
+        if len(run) >= SHORT_RUN:
+            for k in run:
+                rules[k] = rules[k] or "navigation"
+        run.clear()
+    return rules
+
+
 def clean_lines(text: str | None) -> tuple[str, int, int, int]:
-    """Text of the lines that pass, lines dropped, their word characters, all word characters, both without boilerplate."""
+    """Text of the lines that pass, lines dropped, their word characters, all word characters, both without the first licence line."""
     kept, dropped, lost, total = [], 0, 0, 0
-    for line in (text or "").split("\n"):
-        rule = line_fails(line)
-        size = sum(map(len, line.split())) if rule != "boilerplate" else 0
+    lines = (text or "").split("\n")
+    licence = False
+    for line, rule in zip(lines, line_rules(lines)):
+        size = sum(map(len, line.split()))
+        if rule == "boilerplate" and not licence and LICENCE.search(line):
+            licence, size = True, 0
         total += size
         if rule:
             dropped += 1

@@ -205,6 +205,16 @@ def test_quality(docs, none):
     assert quality.judge(none).count() == 0
 
 
+def test_quality_counts_boilerplate_and_navigation(spark):
+    plain = "One ordinary sentence here has about ten words in it."
+    notices = "We use cookies on this site\nLog in to go on\nSubscribe to our newsletter today\nCopyright 2020 all rights reserved\n"
+    rows = [(1, notices + plain), (2, "Home\n\nAbout us\nContact\n" + plain), (3, "Home About News Contact\n" + plain), (4, "Licensed under a free licence\n" + plain), (5, "A title\nby someone\n" + plain)]
+    out = {r["doc_id"]: r for r in quality.judge(table(spark, rows), with_text=True).collect()}
+    assert not out[1]["kept"] and out[1]["lost_share"] > 0.5
+    assert out[2]["clean_text"] == out[3]["clean_text"] == plain and out[2]["lost_share"] > 0.2
+    assert out[4]["kept"] and out[4]["lost_share"] == 0 and out[5]["n_lines_dropped"] == 0
+
+
 def test_decontamination(spark, docs, none):
     item = " ".join(LONG.split()[20:35])
     bench = spark.createDataFrame([(1, item.upper() + "!"), (2, "short text"), (3, None), (4, "?!"), (2, "short text"), (None, "boil")], "item_id bigint, text string")
