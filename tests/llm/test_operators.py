@@ -248,6 +248,15 @@ def test_html(spark):
     assert htmltext.extract(pages.where("false")).count() == 0
 
 
+def test_html_of_small_hosts_and_split_stories(spark):
+    page = "<body><div>All offers end soon</div><div><p>Story %s runs over a good number of words</p><p>and has a second part %s</p></div></body>"
+    rows = [(i, f"http://s.example/{i}", page % (i, i)) for i in range(3)]
+    out = {r["page_id"]: r["text"] for r in htmltext.extract(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert all("offers" not in out[i] and f"second part {i}" in out[i] for i in range(3))
+    two = "<body><article><p>First part of it.</p></article><article><p>The second part is longer.</p></article></body>"
+    assert htmltext.content(htmltext.parse(two), set()) == "First part of it.\nThe second part is longer."
+
+
 def test_tree_matching_is_maximal():
     a = htmltext.nodes(["0 body ", "1 p ", "2 # 1", "1 p ", "2 # 2", "1 ul ", "2 li ", "3 # 3"])
     b = htmltext.nodes(["0 body ", "1 p ", "2 # 1", "1 ul ", "2 li ", "3 # 3", "2 li ", "3 # 4"])
