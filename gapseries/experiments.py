@@ -87,7 +87,7 @@ for _m, _occ in ((16, 14), (16, 12), (16, 11), (10, 8)):
 def skip_sweep(spark, sf):
     flat = corpus(spark, sf, "k2")
     bounds = sg.leaf_bounds(flat)
-    leafed, probes = sg.with_leaves(flat, bounds), st.probes_of(flat, 5)
+    leafed, probes = sg.with_leaves(flat, bounds), st.probes_of(flat, BATCH)
     exact = down(sg.full_scan(flat, probes, 8), 0.05)
     out = None
     for skip in (0.0, 0.1, 0.2, 0.3, 0.5):
@@ -115,7 +115,7 @@ def _features(spark, sf, batch):
 
 @query("feature_trail")
 def feature_trail(spark, sf):
-    flat, codes, luts = _features(spark, sf, 5)
+    flat, codes, luts = _features(spark, sf, BATCH)
     pairs = codes.join(F.broadcast(luts), codes["start"] == luts["q_start"]).where("sid <> probe_id")
     d = ft.feature_distance(F.col("lut"), F.col("codes"), F.col("q_levels"), F.col("levels"))
     return pairs.select("probe_id", "sid", "q_idx", F.round(d, 6).alias("d"))
@@ -123,14 +123,14 @@ def feature_trail(spark, sf):
 
 @query("feature_recall")
 def feature_recall(spark, sf):
-    flat, codes, luts = _features(spark, sf, 5)
+    flat, codes, luts = _features(spark, sf, BATCH)
     cars = flat.select("sid", "car", "idx")
     pairs = codes.join(F.broadcast(luts), codes["start"] == luts["q_start"]).where("sid <> probe_id").join(cars, ["sid", "idx"])
     q_cars = flat.select(F.col("sid").alias("probe_id"), F.col("car").alias("q_car")).distinct().join(luts.select("probe_id").distinct(), "probe_id", "left_semi")
     d = ft.feature_distance(F.col("lut"), F.col("codes"), F.col("q_levels"), F.col("levels"))
     points = pairs.join(F.broadcast(q_cars), "probe_id").select("probe_id", "sid", "q_idx", "q_start", F.lit(16).cast("bigint").alias("q_len"), "q_car", "car", F.round(d * 1000).cast("bigint").alias("dkey"))
     found = down(sg.tested(sg.filtered(sg.trails(points, 16)), "drop"), 0.25)
-    exact = down(sg.full_scan(flat, st.probes_of(flat, 5), 16, "drop"), 0.05)
+    exact = down(sg.full_scan(flat, st.probes_of(flat, BATCH), 16, "drop"), 0.05)
     return sg.recall(exact, found)
 
 

@@ -50,14 +50,14 @@ def index_drift(spark, sf):
 @query("index_recall")
 def index_recall(spark, sf):
     flat = corpus(spark, sf, "k2w")
-    probes = st.probes_of(flat, 5)
+    probes = st.probes_of(flat, BATCH)
     found = down(ix.converging(spark, stored(spark, sf), probes, "drop"), 0.25)
     return sg.recall(down(sg.full_scan(flat, probes, 16, "drop"), 0.05), found)
 
 
 @query("index_local_topk")
 def index_local_topk(spark, sf):
-    return ix.lookup(spark, stored(spark, sf), st.probes_of(corpus(spark, sf, "k2w"), 5), "local_topk", 5).select("probe_id", "sid", "q_idx", "leaf", "dkey")
+    return ix.lookup(spark, stored(spark, sf), st.probes_of(corpus(spark, sf, "k2w"), BATCH), "local_topk", 5).select("probe_id", "sid", "q_idx", "leaf", "dkey")
 
 
 # ---- refinement ---------------------------------------------------------------------------
@@ -76,7 +76,7 @@ def refined_tail_40(spark, sf):
 @query("trend_variants")
 def trend_variants(spark, sf):
     flat = corpus(spark, sf, "k2")
-    rows = sg.full_scan(flat, st.probes_of(flat, 5), 8, "drop")
+    rows = sg.full_scan(flat, st.probes_of(flat, BATCH), 8, "drop")
     rows = rows.withColumn("factor", trend.variance_factor(F.col("d")))
     rows = rows.withColumn("white", trend.trend_free_prewhitened(F.col("d")))
     white = trend.mk_z(trend.mk_s(F.col("white")), trend.mk_var(F.size("white"), F.lit(0), trend.tie_term(F.col("white")), "drop"))

@@ -470,7 +470,7 @@ _SHIFTS = (0, 1, 2, 4)
 @query("misalignment_sweep")
 def misalignment_sweep(spark, sf):
     flat = corpus(spark, sf, "k2")
-    probes = st.probes_of(flat, 5)
+    probes = st.probes_of(flat, BATCH)
     out = None
     for k in _SHIFTS:
         one = down(sg.full_scan(ex.shift(flat, k), probes, 8, structure_min=0.0), 0.25).groupBy().agg(F.count(F.lit(1)).alias("found")).withColumn("shifted", F.lit(k))

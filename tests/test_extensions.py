@@ -84,3 +84,12 @@ def test_stream_grid_equals_batch(spark, sf, tmp_path):
     closed = {(r["sid"], r["w"]): r["v"] for r in spark.sql("SELECT sid, unix_micros(window.start) AS w, v FROM cells").collect()}
     batch = {(r["sid"], r["slot"] * 21600 * 10**6): r["v"] for r in ex.grid(events, "user_id", "ts", F.expr("cast(round(value * 100) as bigint)"), 21600).collect()}
     assert closed and all(batch[k] == v for k, v in closed.items())
+
+
+def test_queries_without_sql_search_with_the_whole_batch(spark, sf):
+    from gapseries import workloads as w
+    from gapseries.operators import structure as st
+
+    probes = {r[0] for r in st.probes_of(w.corpus(spark, sf, "k2"), w.BATCH).select("probe_id").distinct().collect()}
+    found = {r[0] for r in w.queries()["trend_variants"](spark, sf).select("probe_id").distinct().collect()}
+    assert len(probes) > 5 and len(found) > 5 and found <= probes
