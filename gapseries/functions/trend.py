@@ -41,7 +41,8 @@ def spread(t: Column) -> Column:
 def tie_term(d: Column) -> Column:
     """Sum of :func:`spread` over groups of equal values."""
     sizes = F.transform(F.array_distinct(d), lambda v: F.size(F.filter(d, lambda x: x == v)).cast("bigint"))
-    return F.aggregate(sizes, F.lit(0).cast("bigint"), lambda s, t: s + spread(t))
+    some = F.aggregate(sizes, F.lit(0).cast("bigint"), lambda s, t: s + spread(t))
+    return F.when(F.size(F.array_distinct(d)) == F.size(d), F.lit(0).cast("bigint")).otherwise(some)
 
 
 def mk_var(n: Column, g: Column, ties: Column, gap_variance: str = "as_ties") -> Column:

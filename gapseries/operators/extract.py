@@ -36,7 +36,7 @@ def episodes_by_frames(readings: DataFrame, m: int, min_occupied: int, fill: str
     at = F.expr(f"slot - (slot div {m}) * {m}").cast("int")
     frames = readings.groupBy("sid", F.expr(f"slot div {m}").alias("frame")).agg(F.map_from_entries(F.collect_list(F.struct(at.alias("k"), F.col("v").alias("v")))).alias("cells"), F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_occupied)
     vals = F.transform(F.sequence(F.lit(0), F.lit(m - 1)), lambda p: F.try_element_at("cells", p))
-    return numbered(frames.select("sid", (F.col("frame") * m).alias("start"), F.lit(m).alias("len"), filled(vals, fill).alias("vals")))
+    return numbered(frames.select("sid", (F.col("frame") * m).alias("start"), F.lit(m).alias("len", metadata={"uniform": m}), filled(vals, fill).alias("vals")))
 
 
 def episodes_by_runs(readings: DataFrame, min_len: int = 1) -> DataFrame:

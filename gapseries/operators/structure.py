@@ -37,18 +37,27 @@ def probes_of(flat: DataFrame, batch: int | None = 33, ids: list | None = None)
     return rows.select(F.col("sid").alias("probe_id"), F.col("car").alias("q_car"), F.col("idx").alias("q_idx"), F.col("start").alias("q_start"), F.col("len").alias("q_len"), F.col("vals").alias("q_vals"))
 
 
-def overlap_pairs(probes: DataFrame, flat: DataFrame, overlap_min: float, bucket: int, on: tuple[str, ...] = ()) -> DataFrame:
+def uniform_length(flat: DataFrame, column: str = "len") -> int | None:
+    """Length that all episodes are known to have, from the column's metadata; None if nothing is known."""
+    return flat.schema[column].metadata.get("uniform")
+
+
+def overlap_pairs(probes: DataFrame, flat: DataFrame, overlap_min: float, bucket: int, on: tuple[str, ...] = (), structure_min: float = 0.0) -> DataFrame:
     """Pairs of a probe episode and an episode of another series that overlap by more than ``overlap_min``.
 
     A range join as an equi-join: both sides are listed under each time bucket of ``bucket``
-    slots that they touch, and a pair counts in the later of their first buckets only.
+    slots that they touch, and a pair counts in the later of their first buckets only. Each probe
+    episode has one match at most, so the structural score is at most twice the probe's episodes
+    over those of both: series that cannot reach ``structure_min`` leave before any distance.
     """
     first = lambda s: F.expr(f"{s} div {bucket}")
     buckets = lambda s, n: F.sequence(F.expr(f"{s} div {bucket}"), F.expr(f"({s} + {n} - 1) div {bucket}"))
     q = probes.withColumns({"q_first": first("q_start"), "bucket": F.explode(buckets("q_start", "q_len"))})
-    t = flat.select("sid", "car", "idx", "start", "len", "vals", *on).withColumns({"t_first": first("start"), "bucket": F.explode(buckets("start", "len"))})
+    t = flat.withColumns({"t_first": first("start"), "bucket": F.explode(buckets("start", "len"))})
     ends = (F.col("q_start"), F.col("q_start") + F.col("q_len"), F.col("start"), F.col("start") + F.col("len"))
     pairs = t.join(F.broadcast(q), ["bucket", *on]).where((F.col("bucket") == F.greatest("q_first", "t_first")) & (F.col("sid") != F.col("probe_id")))
+    if structure_min > 0:
+        pairs = pairs.where(2 * F.col("q_car") >= structure_min * (F.col("q_car") + F.col("car")))
     return pairs.withColumns({"ov": overlap_points(*ends), "frac": overlap_fraction(*ends)}).where(F.col("frac") > overlap_min).drop("bucket", "q_first", "t_first")
 
 
@@ -77,14 +86,31 @@ def common(q: Column, t: Column, q_start: Column, t_start: Column, q_len: Column
     return F.slice(q, (at - q_start + 1).cast("int"), n), F.slice(t, (at - t_start + 1).cast("int"), n)
 
 
-def distance_key() -> Column:
-    """Order-preserving integer of the root mean square distance: 1000 times the mean squared difference, null without common readings."""
+#: Longest episode whose slots are written out one by one in generated code.
+UNROLLED = 64
+
+
+def distance_key(m: int | None = None) -> Column:
+    """Order-preserving integer of the root mean square distance: 1000 times the mean squared difference, null without common readings.
+
+    With ``m``, the length of all episodes, pairs on the same slots are compared in generated code.
+    """
     a, b = common(*(F.col(c) for c in ("q_vals", "vals", "q_start", "start", "q_len", "len")))
-    squares = F.filter(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), lambda d: d.isNotNull())
-    total = F.aggregate(squares, F.lit(0).cast("bigint"), lambda s, d: s + d.cast("bigint"))
-    n = F.size(squares)
-    remainder = (1000 * total) % F.greatest(n, F.lit(1))
-    return F.when(n > 0, ((1000 * total - remainder) / F.greatest(n, F.lit(1))).cast("bigint"))
+    zero = F.struct(F.lit(0).cast("bigint").alias("total"), F.lit(0).cast("bigint").alias("n"))
+
+    def add(acc: Column, d: Column) -> Column:
+        return F.when(d.isNull(), acc).otherwise(F.struct((acc["total"] + d * d).alias("total"), (acc["n"] + 1).alias("n")))
+
+    def mean(acc: Column) -> Column:
+        return F.when(acc["n"] > 0, F.call_function("div", 1000 * acc["total"], acc["n"]))
+
+    shifted = F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("bigint") - y.cast("bigint")), zero, add, mean)
+    if m is None or m > UNROLLED:
+        return shifted
+    steps = [F.get("q_vals", F.lit(k)).cast("bigint") - F.get("vals", F.lit(k)).cast("bigint") for k in range(m)]
+    total = sum((F.coalesce(d * d, F.lit(0).cast("bigint")) for d in steps), F.lit(0).cast("bigint"))
+    n = sum((d.isNotNull().cast("bigint") for d in steps), F.lit(0).cast("bigint"))
+    return F.when(F.col("q_start") == F.col("start"), F.call_function("div", 1000 * total, F.nullif(n, F.lit(0).cast("bigint")))).otherwise(shifted)
 
 
 def episode_distance(q: Column, t: Column, kind: str = "euclid", w_value: float = 1.0, w_imputed: float = 1.0, w_masked: float = 0.0, normalised: bool = False) -> Column:

@@ -17,21 +17,37 @@ from ..operators import structure as st
 from ..settings import DEFAULT
 
 
-def trail_points(probes: DataFrame, flat: DataFrame, m: int, overlap_min: float = DEFAULT.overlap_min, matching: str = "per_probe", on: tuple[str, ...] = ()) -> DataFrame:
+def matches(probes: DataFrame, flat: DataFrame, m: int, overlap_min: float = DEFAULT.overlap_min, on: tuple[str, ...] = (), structure_min: float = 0.0) -> DataFrame:
+    """Every overlapping pair with its distance and without values: what leaves the scan is a few numbers a pair."""
+    pairs = st.overlap_pairs(probes, flat, overlap_min, m, on, structure_min).withColumn("dkey", st.distance_key(st.uniform_length(flat)))
+    return pairs.select("probe_id", "sid", "q_idx", "idx", "q_start", "q_len", "q_car", "car", "start", "ov", "dkey")
+
+
+def trail_points(probes: DataFrame, flat: DataFrame, m: int, overlap_min: float = DEFAULT.overlap_min, matching: str = "per_probe", on: tuple[str, ...] = (), structure_min: float = 0.0) -> DataFrame:
     """(probe_id, sid, q_idx, q_start, q_len, q_car, car, dkey) of every matched probe episode."""
-    pairs = st.overlap_pairs(probes, flat, overlap_min, m, on)
-    # one hash distribution serves the match, the trail and the trend
-    matched = st.resolve(pairs.repartition("probe_id", "sid"), matching)
-    return matched.withColumn("dkey", st.distance_key()).where("dkey is not null").select("probe_id", "sid", "q_idx", "q_start", "q_len", "q_car", "car", "dkey")
+    pairs = matches(probes, flat, m, overlap_min, on, structure_min)
+    # of episodes of one length a probe episode shares more than half with one at most
+    single = matching == "per_probe" and overlap_min >= 0.5 and st.uniform_length(flat) is not None and st.uniform_length(flat) == st.uniform_length(probes, "q_len")
+    matched = pairs if single else st.resolve(pairs, matching)
+    return matched.where("dkey is not null").select("probe_id", "sid", "q_idx", "q_start", "q_len", "q_car", "car", "dkey")
 
 
 def trails(points: DataFrame, m: int, expected: str = "q_car") -> DataFrame:
-    """One row per (probe, series): ordered distances, their times, counts of values and gap points, structural score."""
-    cells = F.array_sort(F.collect_list(F.struct("q_idx", "q_start", "q_len", "dkey")))
-    rows = points.groupBy("probe_id", "sid").agg(cells.alias("cells"), F.max(expected).alias("q_car"), F.max("car").alias("t_car"))
-    rows = rows.select("probe_id", "sid", "q_car", "t_car", F.transform("cells", lambda c: c["dkey"]).alias("d"), F.transform("cells", lambda c: c["q_start"]).alias("t"), F.transform("cells", lambda c: c["q_len"]).alias("lens"), F.transform("cells", lambda c: c["q_idx"]).alias("q_idx"))
-    gaps = trend.gap_points(F.col("t"), F.col("lens"), m)
-    return rows.withColumns({"n": F.size("d"), "g": F.aggregate(gaps, F.lit(0).cast("bigint"), lambda s, x: s + x)}).withColumn("structure", st.structural_score(F.col("n"), F.col("q_car"), F.col("t_car")))
+    """One row per (probe, series): ordered distances, their times, counts of values and gap points, structural score.
+
+    One grouping serves trail and trend; over a corpus bucketed by series it needs no exchange.
+    """
+    cells = F.sort_array(F.collect_list(F.struct("q_idx", "q_start", "q_len", "dkey")))
+    part = lambda k: F.transform("cells", lambda c: c[k])
+    place = F.pmod("q_start", F.lit(m))
+    on_grid = (F.min("q_len") == m) & (F.max("q_len") == m) & (F.min(place) == F.max(place))
+    span = F.call_function("div", F.max("q_start") - F.min("q_start"), F.lit(m)) + 1 - F.count(F.lit(1))
+    rows = points.groupBy("probe_id", "sid").agg(cells.alias("cells"), F.count(F.lit(1)).cast("int").alias("n"), F.max(expected).alias("q_car"), F.max("car").alias("t_car"), on_grid.alias("on_grid"), span.alias("span"))
+    rows = rows.withColumn("structure", st.structural_score(F.col("n"), F.col("q_car"), F.col("t_car")))
+    rows = rows.select("probe_id", "sid", "q_car", "t_car", *(part(k).alias(a) for a, k in (("d", "dkey"), ("t", "q_start"), ("lens", "q_len"), ("q_idx", "q_idx"))), "n", "structure", "on_grid", "span")
+    gaps = F.aggregate(trend.gap_points(F.col("t"), F.col("lens"), m), F.lit(0).cast("bigint"), lambda s, x: s + x)
+    # on a grid of episode lengths the gap points are what the trail's span leaves
+    return rows.withColumn("g", F.when(F.col("on_grid"), F.col("span")).otherwise(gaps)).drop("on_grid", "span")
 
 
 def tested(rows: DataFrame, gap_variance: str = "as_ties") -> DataFrame:
@@ -48,7 +64,7 @@ def filtered(rows: DataFrame, structure_min: float = DEFAULT.structure_min, min_
 
 def full_scan(flat: DataFrame, probes: DataFrame, m: int, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min) -> DataFrame:
     """Exact answer: every episode of the corpus meets every probe."""
-    return tested(filtered(trails(trail_points(probes, flat, m), m), structure_min), gap_variance)
+    return tested(filtered(trails(trail_points(probes, flat, m, structure_min=structure_min), m), structure_min), gap_variance)
 
 
 def leaf_bounds(flat: DataFrame, leaves: int = DEFAULT.leaves, share: float = 1.0) -> list[int]:

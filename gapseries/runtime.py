@@ -25,7 +25,7 @@ def work_dir(spark: SparkSession) -> str:
     if root:
         return qualified(spark, root.rstrip("/"))
     if not spark.sparkContext.master.startswith("local"):
-        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_work"
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     app = spark.sparkContext.applicationId
     if app not in _FALLBACK:
         _FALLBACK[app] = "file://" + tempfile.mkdtemp(prefix="gapseries-")
@@ -41,6 +41,12 @@ def qualified(spark: SparkSession, path: str) -> str:
     return "file://" + full[5:] if full.startswith("file:/") and not full.startswith("file://") else full
 
 
+def path_exists(spark: SparkSession, path: str) -> bool:
+    """Whether a file or folder is there."""
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(p)
+
+
 def fresh_path(spark: SparkSession, name: str) -> str:
     """A new path for one table below the shared folder."""
     return f"{work_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"

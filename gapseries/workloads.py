@@ -11,6 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import store
 from .functions import trend
 from .operators import extract as ex
 from .operators import structure as st
@@ -40,9 +41,14 @@ def readings(spark: SparkSession, sf: str, name: str, cumulative: bool = True) -
     return ex.running_mean(cells) if cumulative else cells.select("sid", "slot", "v")
 
 
-def corpus(spark: SparkSession, sf: str, name: str, m: int | None = None, occupied: int | None = None) -> DataFrame:
-    """Flat episodes of a corpus."""
-    return ex.episodes_by_frames(readings(spark, sf, name), m or CORPORA[name][6], occupied or CORPORA[name][7])
+def extracted(spark: SparkSession, sf: str, name: str, m: int | None = None, occupied: int | None = None, cumulative: bool = True) -> DataFrame:
+    """Flat episodes of a corpus, from the given tables."""
+    return ex.episodes_by_frames(readings(spark, sf, name, cumulative), m or CORPORA[name][6], occupied or CORPORA[name][7])
+
+
+def corpus(spark: SparkSession, sf: str, name: str, m: int | None = None, occupied: int | None = None, cumulative: bool = True) -> DataFrame:
+    """Flat episodes of a corpus, stored at its first use."""
+    return store.corpus(spark, (sf, name, m, occupied, cumulative), lambda: extracted(spark, sf, name, m, occupied, cumulative), name)
 
 
 def scan(spark: SparkSession, sf: str, name: str = "k2", gap_variance: str = "as_ties", m: int | None = None, occupied: int | None = None) -> DataFrame:
@@ -126,7 +132,7 @@ def literal(spark: SparkSession, rows: str) -> DataFrame:
 
 for _name in ("k1", "k1m", "k2", "k2w", "k3", "k4"):
     query(f"episodes_{_name}", f"WITH {sql_corpus(_name)} SELECT ep.sid, CAST(ep.car AS INTEGER) AS car, CAST(ep.idx AS INTEGER) AS idx, start, CAST(sum(v) AS BIGINT) AS total, count(*) AS n_read FROM ep JOIN pt ON ep.sid = pt.sid AND ep.frame = pt.frame GROUP BY ALL")(
-        lambda spark, sf, name=_name: corpus(spark, sf, name).select("sid", "car", "idx", "start", F.aggregate("vals", F.lit(0).cast("bigint"), lambda s, x: s + F.coalesce(x, F.lit(0))).alias("total"), F.size(F.filter("vals", lambda x: x.isNotNull())).cast("bigint").alias("n_read"))
+        lambda spark, sf, name=_name: extracted(spark, sf, name).select("sid", "car", "idx", "start", F.aggregate("vals", F.lit(0).cast("bigint"), lambda s, x: s + F.coalesce(x, F.lit(0))).alias("total"), F.size(F.filter("vals", lambda x: x.isNotNull())).cast("bigint").alias("n_read"))
     )
 
 
