@@ -17,12 +17,15 @@ import json
 import uuid
 from dataclasses import asdict, dataclass, replace
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import pyarrow as pa
+from pyspark.sql import DataFrame, Row, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..operators import codes as cd
 from ..operators import features as ft
 from ..operators import structure as st
 from ..settings import DEFAULT
+from . import routing
 from . import strategies as sg
 
 
@@ -43,6 +46,12 @@ class Index:
     batches: list
     added: list
     files: int = 4
+    uniform: int | None = None
+
+    @property
+    def n_windows(self) -> int:
+        """Words of one histogram."""
+        return max(1, self.m // self.sv - self.window + 1)
 
 
 def _fs(spark: SparkSession, path: str):
@@ -76,11 +85,6 @@ def opened(spark: SparkSession, path: str, version: int | None = None) -> Index:
     return Index(path=path, **json.loads(text))
 
 
-def sampled(flat: DataFrame, share: float) -> DataFrame:
-    """Whole series, chosen by the hash of their id."""
-    return flat if share >= 1 else flat.where(F.pmod(F.xxhash64("sid"), F.lit(10_000)) < int(share * 10_000))
-
-
 def _numbered_leaf(index: Index):
     return F.get(F.array(*(F.lit(i) for i in index.ids)), sg.leaf_of(F.col("start"), index.lows)).alias("leaf")
 
@@ -95,22 +99,23 @@ def _store(rows: DataFrame, index: Index) -> str:
 
 def _add(flat: DataFrame, index: Index) -> Index:
     """Code the episodes with the frozen codebook, route them by the frozen bounds, write both tables."""
-    coded = ft.coded(flat, index.m, index.sv, index.window, index.book)
+    coded = cd.coded(flat, index.sv, index.window, index.book)
     batch = _store(coded.select("*", _numbered_leaf(index)), index)
+    same = st.uniform_length(flat) if st.uniform_length(flat) == index.m and (index.uniform or not index.batches) else None
     flat.groupBy("sid").agg(F.count(F.lit(1)).alias("n")).write.parquet(f"{index.path}/series/batch={batch}")
-    return replace(index, batches=[*index.batches, batch], added=[*index.added, batch])
+    return replace(index, batches=[*index.batches, batch], added=[*index.added, batch], uniform=same)
 
 
 def build(flat: DataFrame, path: str, m: int, sv: int, window: int, leaves: int = DEFAULT.leaves, share: float = DEFAULT.sample_share, codebook: int = DEFAULT.codebook, method: str = "frequent", files: int = 4) -> Index:
     """Bounds and codebook from a sample of whole series, then every episode coded and stored."""
     spark = flat.sparkSession
-    some = sampled(flat, share)
+    some = sg.sampled(flat, share)
     lows = sorted(set(sg.leaf_bounds(some, leaves)))
-    hist = ft.histograms(some, m, sv, window)
-    book = (ft.kmeans_codebook if method == "kmeans" else ft.frequent_codebook)(hist, codebook)
+    hist = cd.histograms(some, sv, window)
+    book = (ft.kmeans_codebook if method == "kmeans" else cd.frequent_codebook)(hist, codebook)
     if not book:
-        book = [[1 / DEFAULT.alphabet**DEFAULT.segments] * DEFAULT.alphabet**DEFAULT.segments]
-    error = ft.coding_error(hist, book).first()[0] or 0.0
+        book = [[0] * DEFAULT.alphabet**DEFAULT.segments]
+    error = cd.coding_error(hist, book).first()[0] or 0.0
     index = Index(path, 1, m, sv, window, book, float(error), lows, list(range(len(lows) + 1)), len(lows) + 1, [], [], files)
     return publish(spark, _add(flat, index))
 
@@ -122,14 +127,22 @@ def append(spark: SparkSession, index: Index, flat: DataFrame) -> Index:
 
 def drift(index: Index, flat: DataFrame) -> DataFrame:
     """(error, base, ratio): coding error of new episodes against that of the sample the codebook comes from."""
-    rows = ft.coding_error(ft.histograms(flat, index.m, index.sv, index.window), index.book)
+    rows = cd.coding_error(cd.histograms(flat, index.sv, index.window), index.book)
     base = F.lit(index.error)
     return rows.select("error", base.alias("base"), F.when(base > 0, F.col("error") / base).alias("ratio"))
 
 
+def schema_of(index: Index) -> str:
+    """Columns of the stored rows; known beforehand, so a read needs no look into the files."""
+    parts = "".join(f", code_{p} int, level_{p} bigint, spread_{p} bigint" for p in range(index.sv))
+    return f"sid bigint, car int, idx int, start bigint, len int{parts}, batch string, leaf int"
+
+
 def rows(spark: SparkSession, index: Index, leaves: list[int] | None = None) -> DataFrame:
     """Coded episodes of the committed batches, in the living leaves or some of them: other folders are not read."""
-    data = spark.read.option("basePath", f"{index.path}/data").parquet(*(f"{index.path}/data/batch={b}" for b in index.batches))
+    data = spark.read.schema(schema_of(index)).option("basePath", f"{index.path}/data").parquet(*(f"{index.path}/data/batch={b}" for b in index.batches))
+    if index.uniform is not None:
+        data = data.withColumn("len", F.col("len").alias("len", metadata={"uniform": index.uniform}))
     return data.where(F.col("leaf").isin(index.ids if leaves is None else leaves))
 
 
@@ -182,28 +195,62 @@ def balanced(spark: SparkSession, index: Index, skew: float = 4.0) -> Index:
     return index
 
 
+def coded_probes(spark: SparkSession, index: Index, some: list[Row]) -> DataFrame:
+    """Probe episodes with the table rows of their pieces; as large as the batch, so it is broadcast."""
+    made = [cd.tables(r["q_vals"], index.sv, index.window, index.book) for r in some]
+    data = {
+        "probe_id": pa.array([r["probe_id"] for r in some], pa.int64()), "q_car": pa.array([r["q_car"] for r in some], pa.int32()), "q_idx": pa.array([r["q_idx"] for r in some], pa.int32()),
+        "q_start": pa.array([r["q_start"] for r in some], pa.int64()), "q_len": pa.array([r["q_len"] for r in some], pa.int32()),
+    }
+    for p in range(index.sv):
+        data[f"lut_{p}"] = pa.array([x[p][0] for x in made], pa.list_(pa.int64()))
+        data[f"q_level_{p}"] = pa.array([x[p][1] for x in made], pa.int64())
+        data[f"q_spread_{p}"] = pa.array([x[p][2] for x in made], pa.int64())
+    return spark.createDataFrame(pa.table(data))
+
+
+def candidates(spark: SparkSession, index: Index, chosen: routing.Selection, overlap_min: float = DEFAULT.overlap_min, structure_min: float = 0.0) -> DataFrame:
+    """Trail points by feature distance, with their leaf, of every overlapping episode in the chosen leaves."""
+    q = coded_probes(spark, index, chosen.rows)
+    flat = rows(spark, index, [index.ids[i] for i in chosen.leaves]).drop("batch")
+    pairs = st.overlap_pairs(q, flat, overlap_min, index.m, structure_min=structure_min if len(index.added) == 1 else 0.0).withColumn("dkey", cd.distance(index.sv, index.n_windows))
+    narrow = pairs.select("probe_id", "sid", "q_idx", "idx", "q_start", "q_len", "q_car", "car", "start", "ov", "leaf", "dkey")
+    single = index.uniform is not None and overlap_min >= 0.5 and all(r["q_len"] == index.uniform for r in chosen.rows)
+    points = (narrow if single else st.resolve(narrow)).select("probe_id", "sid", "q_idx", "q_start", "q_len", "q_car", "car", "leaf", "dkey")
+    if len(index.added) > 1:
+        points = points.drop("car").join(cardinalities(spark, index), "sid")
+    return points
+
+
+def selection(index: Index, probes: DataFrame, overlap_min: float = DEFAULT.overlap_min, side: str = "none", keep: float = 1.0, skip: float = 0.0) -> routing.Selection:
+    """Episodes and leaves that a batch needs from this index."""
+    return routing.select(routing.collected(probes), index.lows, overlap_min, index.m, side, keep, skip)
+
+
 def lookup(spark: SparkSession, index: Index, probes: DataFrame, policy: str = "all", k: int = 10, overlap_min: float = DEFAULT.overlap_min) -> DataFrame:
     """Trail points by feature distance: every overlapping episode, or the ``k`` nearest of each leaf (``local_topk``)."""
     if policy not in ("all", "local_topk"):
         raise ValueError(f"unknown policy {policy!r}")
-    own = probes.select(F.col("probe_id").alias("sid"), F.col("q_idx").alias("idx"), F.col("q_start").alias("start"), F.col("q_vals").alias("vals"))
-    luts = ft.lookup_tables(ft.histograms(own, index.m, index.sv, index.window), index.book).select("probe_id", "q_idx", F.struct("lut", "q_levels").alias("q_vals"))
-    q = probes.drop("q_vals").join(luts, ["probe_id", "q_idx"])
-    wanted = [index.ids[i] for i in sg.needed_leaves(sg.routes(probes, index.lows, overlap_min, index.m))]
-    flat = rows(spark, index, wanted).withColumn("vals", F.struct("cells", "leaf"))
-    pairs = st.resolve(st.overlap_pairs(q, flat, overlap_min, index.m).repartition("probe_id", "sid"))
-    cells = F.col("vals.cells")
-    d = ft.feature_distance(F.col("q_vals.lut"), F.transform(cells, lambda c: c["code"]), F.col("q_vals.q_levels"), F.transform(cells, lambda c: c["level"]))
-    points = pairs.select("probe_id", "sid", "q_idx", "q_start", "q_len", "q_car", "car", F.col("vals.leaf").alias("leaf"), F.round(d * 1000).cast("bigint").alias("dkey")).where("dkey is not null")
-    if len(index.added) > 1:
-        points = points.drop("car").join(cardinalities(spark, index), "sid")
+    points = candidates(spark, index, selection(index, probes, overlap_min), overlap_min)
     if policy == "local_topk":
         near = Window.partitionBy("probe_id", "q_idx", "leaf").orderBy("dkey", "sid")
         points = points.withColumn("_r", F.row_number().over(near)).where(F.col("_r") <= k).drop("_r")
     return points
 
 
-def converging(spark: SparkSession, index: Index, probes: DataFrame, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min) -> DataFrame:
-    """Trend statistics of all candidates by feature distance; test them at the approximate level."""
-    points = lookup(spark, index, probes).drop("leaf")
-    return sg.tested(sg.filtered(sg.trails(points, index.m), structure_min), gap_variance)
+def converging(spark: SparkSession, index: Index, probes: DataFrame, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min, side: str = "none", keep: float = 1.0, skip: float = 0.0, within: tuple[int, int] | None = None, min_points: int = DEFAULT.min_points) -> DataFrame:
+    """Trend statistics of all candidates by feature distance; test them at the approximate level.
+
+    One scan for the whole batch. ``side`` and ``keep`` load the leaves of some probe episodes only,
+    ``skip`` leaves out the leaves of least worth, ``within`` those outside a window of time; where
+    episodes are left out, structure is the matched share of those that took part.
+    """
+    if within is not None:
+        probes = probes.where(F.col("q_start").between(*within))
+    chosen = selection(index, probes, DEFAULT.overlap_min, side, keep, skip)
+    whole = chosen.whole and within is None
+    found = sg.trails(candidates(spark, index, chosen, structure_min=structure_min if whole else 0.0).drop("leaf"), index.m)
+    if not whole:
+        taken = spark.createDataFrame(list(chosen.taken.items()) or [(None, None)], "probe_id bigint, q_taken int")
+        found = found.join(F.broadcast(taken), "probe_id").withColumn("structure", F.col("n") / F.col("q_taken")).drop("q_taken")
+    return sg.tested(sg.filtered(found, structure_min, min_points), gap_variance)

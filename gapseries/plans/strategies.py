@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from ..functions import trend
 from ..operators import structure as st
 from ..settings import DEFAULT
+from . import routing
 
 
 def matches(probes: DataFrame, flat: DataFrame, m: int, overlap_min: float = DEFAULT.overlap_min, on: tuple[str, ...] = (), structure_min: float = 0.0) -> DataFrame:
@@ -67,16 +68,31 @@ def full_scan(flat: DataFrame, probes: DataFrame, m: int, gap_variance: str = "a
     return tested(filtered(trails(trail_points(probes, flat, m, structure_min=structure_min), m), structure_min), gap_variance)
 
 
+#: Accuracy of the quantile sketch that places leaf bounds: exact up to as many sampled starts.
+BOUND_ACCURACY = 100_000
+
+
+def sampled(flat: DataFrame, share: float) -> DataFrame:
+    """Whole series, chosen by the digest of their id."""
+    draw = F.conv(F.substring(F.md5(F.col("sid").cast("string").cast("binary")), 1, 4), 16, 10).cast("int")
+    return flat if share >= 1 else flat.where(draw < int(share * 65536))
+
+
 def leaf_bounds(flat: DataFrame, leaves: int = DEFAULT.leaves, share: float = 1.0) -> list[int]:
     """Start slots that cut the corpus into leaves of equal size, from a sample of whole series."""
-    rows = flat if share >= 1 else flat.where(F.pmod(F.xxhash64("sid"), F.lit(10_000)) < int(share * 10_000))
-    cuts = rows.selectExpr(*(f"percentile_disc({i / leaves}) WITHIN GROUP (ORDER BY start) AS b{i}" for i in range(1, leaves))).first()
-    return [int(x) for x in cuts if x is not None]
+    shares = [i / leaves for i in range(1, leaves)]
+    cuts = sampled(flat, share).agg(F.percentile_approx("start", shares, BOUND_ACCURACY)).first()[0] if shares else None
+    return [int(x) for x in cuts or []]
 
 
 def leaf_of(start, bounds: list[int]):
-    """Leaf number of a start slot: the bounds that are not above it."""
-    return F.size(F.filter(F.array(*(F.lit(b).cast("bigint") for b in bounds)), lambda b: b <= start)) if bounds else F.lit(0)
+    """Leaf number of a start slot: the bounds that are not above it, by binary search in one constant array."""
+    if not bounds:
+        return F.lit(0)
+    lows = F.split(F.lit(",".join(map(str, bounds))), ",").cast("array<bigint>")
+    steps = F.array(*(F.lit(1 << k) for k in reversed(range(len(bounds).bit_length()))))
+    inside = lambda at: (at <= len(bounds)) & (F.get(lows, at - 1) <= start)
+    return F.aggregate(steps, F.lit(0), lambda at, s: F.when(inside(at + s), at + s).otherwise(at))
 
 
 def with_leaves(flat: DataFrame, bounds: list[int]) -> DataFrame:
@@ -103,23 +119,15 @@ def indexed(leafed: DataFrame, probes: DataFrame, bounds: list[int], m: int, gap
     return full_scan(leafed.where(F.col("leaf").isin(wanted)), probes, m, gap_variance, structure_min)
 
 
-def leaf_scores(probes: DataFrame, bounds: list[int], m: int, weights: tuple[float, float, float] = DEFAULT.rank_weights, skip: float = DEFAULT.skip_share, places: tuple[float, float, float] = (1.0, 0.5, 1.0)) -> DataFrame:
-    """(leaf, access, quantity, position, score, kept): what each leaf is worth to a batch; the lowest share is dropped."""
-    routed = routes(probes, bounds, DEFAULT.overlap_min, m)
-    third = F.when(F.col("q_idx") * 3 <= F.col("q_car"), places[0]).when(F.col("q_idx") * 3 <= 2 * F.col("q_car"), places[1]).otherwise(places[2])
-    batch = probes.agg(F.count_distinct("probe_id").alias("batch"))
-    rows = routed.groupBy("leaf").agg(F.count_distinct("probe_id").alias("probes"), F.sum(1 / F.col("q_car")).alias("q"), F.avg(third).alias("position"))
-    top = rows.agg(F.max("q").alias("top"), F.count(F.lit(1)).alias("leaves"))
-    rows = rows.crossJoin(F.broadcast(batch)).crossJoin(F.broadcast(top))  # one row each
-    rows = rows.select("leaf", (F.col("probes") / F.col("batch")).alias("access"), (F.col("q") / F.col("top")).alias("quantity"), "position", "leaves")
-    rows = rows.withColumn("score", F.round(weights[0] * F.col("access") + weights[1] * F.col("quantity") + weights[2] * F.col("position"), 6))
-    rank = F.row_number().over(Window.orderBy("score", "leaf"))  # as many rows as leaves
-    return rows.withColumn("kept", rank > F.floor(F.col("leaves") * skip)).drop("leaves")
+def ranked_leaves(probes: DataFrame, bounds: list[int], m: int, weights: tuple[float, float, float] = DEFAULT.rank_weights, skip: float = DEFAULT.skip_share) -> list[routing.LeafScore]:
+    """What each leaf is worth to a batch; numbers of leaves only."""
+    rows = routing.collected(probes.drop("q_vals"))
+    return routing.leaf_scores(rows, routing.routes(rows, bounds, DEFAULT.overlap_min, m), weights, skip)
 
 
 def ranked_batch(leafed: DataFrame, probes: DataFrame, bounds: list[int], m: int, skip: float = DEFAULT.skip_share, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min) -> DataFrame:
     """Shared batch without the leaves of least score; the structural score counts loaded episodes only."""
-    kept = [r["leaf"] for r in leaf_scores(probes, bounds, m, skip=skip).where("kept").select("leaf").collect()]
+    kept = [x.leaf for x in ranked_leaves(probes, bounds, m, skip=skip) if x.kept]
     routed = routes(probes, bounds, DEFAULT.overlap_min, m).where(F.col("leaf").isin(kept)).select("probe_id", "q_idx").distinct()
     loaded = probes.join(F.broadcast(routed), ["probe_id", "q_idx"])
     return partial(leafed.where(F.col("leaf").isin(kept)), loaded, m, gap_variance, structure_min)

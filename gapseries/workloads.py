@@ -15,7 +15,9 @@ from . import store
 from .functions import trend
 from .operators import extract as ex
 from .operators import structure as st
+from .plans import index as ix
 from .plans import strategies as sg
+from .runtime import fresh_path
 from .settings import DEFAULT, z_critical
 
 BATCH = DEFAULT.batch
@@ -32,6 +34,10 @@ CORPORA = {
 }
 
 
+#: Distance between the ids of a series and of its copy.
+COPY = 1_000_000_000
+
+
 def readings(spark: SparkSession, sf: str, name: str, cumulative: bool = True) -> DataFrame:
     """Gridded readings of a corpus, as running means or raw sums."""
     table, sid, ts, measure, _, seconds, _, _, keep = CORPORA[name]
@@ -57,8 +63,8 @@ def scan(spark: SparkSession, sf: str, name: str = "k2", gap_variance: str = "as
     return sg.full_scan(flat, st.probes_of(flat, BATCH), m or CORPORA[name][6], gap_variance)
 
 
-def sql_corpus(name: str, m: int | None = None, occupied: int | None = None, cumulative: bool = True, batch: int = BATCH) -> str:
-    """DuckDB: cells, episodes, probes, and the distances of matched frames."""
+def sql_corpus(name: str, m: int | None = None, occupied: int | None = None, cumulative: bool = True, batch: int = BATCH, copies: int = 1) -> str:
+    """DuckDB: cells, episodes, probes, and the distances of matched frames; ``copies`` repeats all series under new ids."""
     table, sid, ts, _, measure, seconds, m0, occ0, keep = CORPORA[name]
     m, occupied = m or m0, occupied or occ0
     value = "CAST(sum(v) OVER w // sum(c) OVER w AS BIGINT)" if cumulative else "v"
@@ -66,7 +72,7 @@ def sql_corpus(name: str, m: int | None = None, occupied: int | None = None, cum
   FROM {table} {'WHERE ' + keep if keep else ''} GROUP BY ALL),
 cell AS (SELECT sid, slot, {value} AS v FROM cell0 WINDOW w AS (PARTITION BY sid ORDER BY slot ROWS UNBOUNDED PRECEDING)),
 framed AS (SELECT sid, slot // {m} AS frame, slot % {m} AS pos, v, count(*) OVER (PARTITION BY sid, slot // {m}) AS occ FROM cell),
-pt AS (SELECT * FROM framed WHERE occ >= {occupied}),
+pt AS (SELECT * {f"REPLACE (sid + r * {COPY} AS sid)" if copies > 1 else ""} FROM framed {f", range({copies}) x(r)" if copies > 1 else ""} WHERE occ >= {occupied}),
 ep0 AS (SELECT DISTINCT sid, frame FROM pt),
 ep AS (SELECT sid, frame, frame * {m} AS start, row_number() OVER (PARTITION BY sid ORDER BY frame) AS idx, count(*) OVER (PARTITION BY sid) AS car FROM ep0),
 probe AS (SELECT DISTINCT sid FROM ep ORDER BY sid LIMIT {batch}),
@@ -75,18 +81,18 @@ dist AS (SELECT p.sid AS probe_id, t.sid AS sid, p.frame AS frame, CAST((1000 *
 tp AS (SELECT d.*, q.idx AS q_idx, q.car AS q_car, t.car AS t_car, q.start AS q_start FROM dist d JOIN ep q ON q.sid = d.probe_id AND q.frame = d.frame JOIN ep t ON t.sid = d.sid AND t.frame = d.frame)"""
 
 
-def sql_tests(gap_variance: str = "as_ties", structure: str = "least(1.0, 2.0 * n / (q_car + t_car))", source: str = "tp", structure_min: float = 0.5) -> str:
-    """DuckDB: trails of ``source``, S, ties, variance, Z."""
+def sql_tests(gap_variance: str = "as_ties", structure: str = "least(1.0, 2.0 * n / (q_car + t_car))", source: str = "tp", structure_min: float = 0.5, tag: str = "", min_points: int = DEFAULT.min_points) -> str:
+    """DuckDB: trails of ``source``, S, ties, variance, Z; ``tag`` keeps the names of several tests apart."""
     var = {"as_ties": "(N * (N - 1) * (2 * N + 5) - g * (g - 1) * (2 * g + 5) - ties) / 18.0", "drop": "(n_ * (n_ - 1) * (2 * n_ + 5) - ties) / 18.0"}[gap_variance].replace("N", "(n_ + g)")
     return f""",
-tr AS (SELECT * FROM (SELECT *, {structure} AS structure FROM (SELECT probe_id, sid, max(q_car) AS q_car, max(t_car) AS t_car, count(*) AS n, max(frame) - min(frame) + 1 - count(*) AS g FROM {source} GROUP BY ALL)) WHERE structure >= {structure_min} AND n >= {DEFAULT.min_points}),
-pairs AS (SELECT a.probe_id, a.sid, sum(sign(b.dkey - a.dkey)) AS s, bool_and(b.frame IS NULL OR true) AS dummy FROM {source} a JOIN {source} b ON a.probe_id = b.probe_id AND a.sid = b.sid AND a.frame < b.frame GROUP BY ALL),
-steps AS (SELECT probe_id, sid, bool_and(prior IS NULL OR dkey < prior) AS strict, bool_and(prior IS NULL OR dkey > prior) AS rising FROM
+tr{tag} AS (SELECT * FROM (SELECT *, {structure} AS structure FROM (SELECT probe_id, sid, max(q_car) AS q_car, max(t_car) AS t_car, count(*) AS n, max(frame) - min(frame) + 1 - count(*) AS g FROM {source} GROUP BY ALL)) WHERE structure >= {structure_min} AND n >= {min_points}),
+pairs{tag} AS (SELECT a.probe_id, a.sid, sum(sign(b.dkey - a.dkey)) AS s, bool_and(b.frame IS NULL OR true) AS dummy FROM {source} a JOIN {source} b ON a.probe_id = b.probe_id AND a.sid = b.sid AND a.frame < b.frame GROUP BY ALL),
+steps{tag} AS (SELECT probe_id, sid, bool_and(prior IS NULL OR dkey < prior) AS strict, bool_and(prior IS NULL OR dkey > prior) AS rising FROM
   (SELECT *, lag(dkey) OVER (PARTITION BY probe_id, sid ORDER BY frame) AS prior FROM {source}) GROUP BY ALL),
-tied AS (SELECT probe_id, sid, sum(t * (t - 1) * (2 * t + 5)) AS ties FROM (SELECT probe_id, sid, dkey, count(*) AS t FROM {source} GROUP BY ALL) GROUP BY ALL),
-test0 AS (SELECT tr.*, tr.n AS n_, s, ties, strict, rising FROM tr JOIN pairs USING (probe_id, sid) JOIN tied USING (probe_id, sid) JOIN steps USING (probe_id, sid)),
-test1 AS (SELECT *, {var} AS var FROM test0),
-test AS (SELECT *, CASE WHEN s = 0 OR var <= 0 THEN 0.0 WHEN s > 0 THEN (s - 1) / sqrt(var) ELSE (s + 1) / sqrt(var) END AS z FROM test1)"""
+tied{tag} AS (SELECT probe_id, sid, sum(t * (t - 1) * (2 * t + 5)) AS ties FROM (SELECT probe_id, sid, dkey, count(*) AS t FROM {source} GROUP BY ALL) GROUP BY ALL),
+test0{tag} AS (SELECT tr.*, tr.n AS n_, s, ties, strict, rising FROM tr{tag} tr JOIN pairs{tag} USING (probe_id, sid) JOIN tied{tag} USING (probe_id, sid) JOIN steps{tag} USING (probe_id, sid)),
+test1{tag} AS (SELECT *, {var} AS var FROM test0{tag}),
+test{tag} AS (SELECT *, CASE WHEN s = 0 OR var <= 0 THEN 0.0 WHEN s > 0 THEN (s - 1) / sqrt(var) ELSE (s + 1) / sqrt(var) END AS z FROM test1{tag})"""
 
 
 RESULT = "probe_id, sid, CAST(n AS INTEGER) AS n, CAST(g AS BIGINT) AS g, CAST(s AS BIGINT) AS s, round(z, 6) AS z"
@@ -314,18 +320,77 @@ def pred_structure(spark, sf):
 # ---- index and strategies -----------------------------------------------------------------
 
 _LEAVES = DEFAULT.leaves
-_BOUNDS = "bounds AS (" + " UNION ALL ".join(f"SELECT {i} AS leaf, quantile_disc(start, {i / _LEAVES}) AS lo FROM ep" for i in range(1, _LEAVES)) + "),\nleafed AS (SELECT ep.*, (SELECT count(*) FROM bounds WHERE lo <= ep.start) AS leaf FROM ep)"
-_ODP = 5  # floor(0.5 * 8) + 1
-_ROUTES = f"{_BOUNDS},\nroute AS (SELECT probe_id, q_idx, q_car, unnest(range(a, b + 1)) AS leaf FROM (SELECT sid AS probe_id, idx AS q_idx, car AS q_car, (SELECT count(*) FROM bounds WHERE lo <= start - 8 + {_ODP}) AS a, (SELECT count(*) FROM bounds WHERE lo <= start + 8 - {_ODP}) AS b FROM ep WHERE sid IN (SELECT sid FROM probe)))"
+#: Share of the whole series that leaf bounds and codebook come from.
+SHARE = 0.5
+#: Episode length -> (sub-vectors, window) of the index.
+PIECES = {4: (2, 2), 8: (2, 2), 10: (2, 2), 16: (4, 2)}
+_DRAWN = f"CAST('0x' || substr(md5(CAST(sid AS VARCHAR)), 1, 4) AS INTEGER) < {int(SHARE * 65536)}"
+
+
+def sql_leaves(leaves: int = _LEAVES) -> str:
+    """DuckDB: leaf bounds from the sampled series, and every episode's leaf."""
+    cuts = " UNION ALL ".join(f"SELECT {i} AS leaf, quantile_disc(start, {i / leaves}) AS lo FROM ep WHERE {_DRAWN}" for i in range(1, leaves))
+    return f"bounds AS (SELECT DISTINCT lo FROM ({cuts}) WHERE lo IS NOT NULL),\nleafed AS (SELECT ep.*, (SELECT count(*) FROM bounds WHERE lo <= ep.start) AS leaf FROM ep)"
+
+
+def sql_routes(m: int = 8) -> str:
+    """DuckDB: (probe, episode, leaf) that the index looks into."""
+    odp = m // 2 + 1
+    return f"{sql_leaves()},\nroute AS (SELECT probe_id, q_idx, q_car, unnest(range(a, b + 1)) AS leaf FROM (SELECT sid AS probe_id, idx AS q_idx, car AS q_car, (SELECT count(*) FROM bounds WHERE lo <= start - {m} + {odp}) AS a, (SELECT count(*) FROM bounds WHERE lo <= start + {m} - {odp}) AS b FROM ep WHERE sid IN (SELECT sid FROM probe)))"
+
+
+_ROUTES = sql_routes()
+
+
+def sql_features(m: int = 8) -> str:
+    """DuckDB: histograms, codebook, codes, and trail points by feature distance (``fp``)."""
+    sv, window = PIECES[m]
+    size = m // sv
+    n = size - window + 1
+    return f"""grid AS (SELECT sid, frame, k AS pos FROM ep, range({m}) x(k)),
+whole AS (SELECT sid, frame, pos, coalesce(last_value(v IGNORE NULLS) OVER (PARTITION BY sid, frame ORDER BY pos ROWS UNBOUNDED PRECEDING), first_value(v IGNORE NULLS) OVER (PARTITION BY sid, frame ORDER BY pos ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)) AS v FROM grid LEFT JOIN pt USING (sid, frame, pos)),
+cut0 AS (SELECT sid, frame, pos // {size} AS piece, CAST(sum(v) AS BIGINT) AS total, CAST(sum(v) // {size} AS BIGINT) AS level, list(v ORDER BY pos) AS vs FROM whole GROUP BY sid, frame, pos // {size}),
+cut1 AS (SELECT *, CAST(list_sum(list_transform(vs, lambda x: (x - level) * (x - level))) // {size} AS BIGINT) AS spread, list_transform(range(1, {n + 1}), lambda i: 2 * CAST(vs[i] * {size} >= total AS INTEGER) + CAST(vs[i + 1] * {size} >= total AS INTEGER)) AS ws FROM cut0),
+feat AS (SELECT sid, frame, piece, level, spread, list_transform(range(0, 4), lambda w: CAST(len(list_filter(ws, lambda x: x = w)) AS BIGINT)) AS hist FROM cut1),
+book AS (SELECT hist, row_number() OVER (ORDER BY n DESC, hist) - 1 AS code FROM (SELECT hist, count(*) AS n FROM feat WHERE {_DRAWN} GROUP BY hist) ORDER BY n DESC, hist LIMIT {DEFAULT.codebook}),
+apart AS (SELECT h.hist AS hist, b.hist AS word, code, CAST(list_sum(list_transform(range(1, 5), lambda i: (h.hist[i] - b.hist[i]) * (h.hist[i] - b.hist[i]))) AS BIGINT) AS d FROM (SELECT DISTINCT hist FROM feat) h, book b),
+coded AS (SELECT sid, frame, piece, level, spread, code FROM feat JOIN (SELECT hist, arg_min(code, d * 1000 + code) AS code FROM apart GROUP BY hist) USING (hist)),
+fd AS (SELECT p.sid AS probe_id, t.sid AS sid, p.frame AS frame, CAST((1000 * sum((p.level - t.level) * (p.level - t.level) + (a.d * (p.spread + t.spread)) // {2 * n * n})) // {sv} AS BIGINT) AS dkey
+  FROM feat p JOIN coded t ON p.frame = t.frame AND p.piece = t.piece AND p.sid <> t.sid JOIN apart a ON a.hist = p.hist AND a.code = t.code WHERE p.sid IN (SELECT sid FROM probe) GROUP BY ALL),
+fp AS (SELECT d.*, q.idx AS q_idx, q.car AS q_car, t.car AS t_car, q.start AS q_start FROM fd d JOIN ep q ON q.sid = d.probe_id AND q.frame = d.frame JOIN ep t ON t.sid = d.sid AND t.frame = d.frame)"""
+
+
+def stored_index(spark: SparkSession, sf: str, name: str = "k2", m: int | None = None, occupied: int | None = None, copies: int = 1) -> ix.Index:
+    """The index of a corpus, built at its first use and shared by all queries of the session."""
+
+    def build():
+        flat = replicated(spark, sf, name, m, occupied, copies)
+        length = m or CORPORA[name][6]
+        return ix.build(flat, fresh_path(spark, f"index-{name}"), length, *PIECES[length], share=SHARE)
+
+    return store.once(spark, ("index", sf, name, m, occupied, copies), build, lambda x: x.path)
+
+
+def replicated(spark: SparkSession, sf: str, name: str = "k2", m: int | None = None, occupied: int | None = None, copies: int = 1) -> DataFrame:
+    """A stored corpus with every series repeated under new ids."""
+    if copies == 1:
+        return corpus(spark, sf, name, m, occupied)
+    make = lambda: corpus(spark, sf, name, m, occupied).withColumn("sid", F.explode(F.transform(F.sequence(F.lit(0), F.lit(copies - 1)), lambda r: F.col("sid") + r * COPY)))
+    return store.corpus(spark, (sf, name, m, occupied, copies), make, f"{name}_{copies}")
+
+
+def by_index(spark: SparkSession, sf: str, batch: int = BATCH, name: str = "k2", gap_variance: str = "as_ties", **how) -> DataFrame:
+    """Trend statistics of a batch by the stored index."""
+    return ix.converging(spark, stored_index(spark, sf, name), st.probes_of(corpus(spark, sf, name), batch), gap_variance, **how)
 
 
 def _index(spark, sf, batch=BATCH):
     flat = corpus(spark, sf, "k2")
-    bounds = sg.leaf_bounds(flat)
+    bounds = sorted(set(sg.leaf_bounds(flat, share=SHARE)))
     return sg.with_leaves(flat, bounds), st.probes_of(flat, batch), bounds
 
 
-@query("leaf_bounds", f"WITH {sql_corpus('k2')}, {_BOUNDS} SELECT CAST(leaf AS INTEGER) AS leaf, count(*) AS n FROM leafed GROUP BY leaf")
+@query("leaf_bounds", f"WITH {sql_corpus('k2')}, {sql_leaves()} SELECT CAST(leaf AS INTEGER) AS leaf, count(*) AS n FROM leafed GROUP BY leaf")
 def leaf_bounds(spark, sf):
     return _index(spark, sf)[0].groupBy("leaf").agg(F.count(F.lit(1)).alias("n"))
 
@@ -336,20 +401,39 @@ def leaf_routing(spark, sf):
     return sg.routes(probes, bounds, 0.5, 8).select("probe_id", "q_idx", "leaf")
 
 
-_SCORES = """score0 AS (SELECT leaf, count(DISTINCT probe_id) / (SELECT count(*) FROM probe) AS access, sum(1.0 / q_car) AS q, avg(CASE WHEN q_idx * 3 <= q_car THEN 1.0 WHEN q_idx * 3 <= 2 * q_car THEN 0.5 ELSE 1.0 END) AS position FROM route GROUP BY leaf),
+def sql_scores(skip: float = DEFAULT.skip_share) -> str:
+    """DuckDB: worth of every routed leaf, and whether it is kept."""
+    return f"""score0 AS (SELECT leaf, count(DISTINCT probe_id) / (SELECT count(*) FROM probe) AS access, sum(1.0 / q_car) AS q, avg(CASE WHEN q_idx * 3 <= q_car THEN 1.0 WHEN q_idx * 3 <= 2 * q_car THEN 0.5 ELSE 1.0 END) AS position FROM route GROUP BY leaf),
 score1 AS (SELECT leaf, access, q / (SELECT max(q) FROM score0) AS quantity, position FROM score0),
 score2 AS (SELECT *, round(access / 3 + quantity / 3 + position / 3, 6) AS score FROM score1),
-score AS (SELECT *, row_number() OVER (ORDER BY score, leaf) > floor((SELECT count(*) FROM score1) * 0.2) AS kept FROM score2)"""
+score AS (SELECT *, row_number() OVER (ORDER BY score, leaf) > floor((SELECT count(*) FROM score1) * {skip}) AS kept FROM score2)"""
+
+
+_SCORES = sql_scores()
 
 
 @query("leaf_scores", f"WITH {sql_corpus('k2')}, {_ROUTES}, {_SCORES} SELECT CAST(leaf AS INTEGER) AS leaf, round(access, 6) AS access, round(quantity, 6) AS quantity, round(position, 6) AS position, round(score, 5) AS score, kept FROM score")
 def leaf_scores(spark, sf):
     _, probes, bounds = _index(spark, sf)
-    rows = sg.leaf_scores(probes, bounds, 8)
-    return rows.select("leaf", *(F.round(c, 6).alias(c) for c in ("access", "quantity", "position")), F.round("score", 5).alias("score"), "kept")
+    rows = [(x.leaf, round(x.access, 6), round(x.quantity, 6), round(x.position, 6), round(x.score, 5), x.kept) for x in sg.ranked_leaves(probes, bounds, 8)]
+    return spark.createDataFrame(rows, "leaf int, access double, quantity double, position double, score double, kept boolean")
 
 
 _FULL = f"WITH {sql_corpus('k2')}{sql_tests()}"
+_INDEXED = f"WITH {sql_corpus('k2')}, {sql_features()}{sql_tests(source='fp')}"
+_TAKEN = "least(1.0, 1.0 * n / q_car)"
+
+
+def sql_ranked(points: str, out: str, skip: float = DEFAULT.skip_share) -> str:
+    """DuckDB: the points of the kept leaves, with the number of a probe's loaded episodes in place of all."""
+    return f"""{sql_scores(skip)}, loaded AS (SELECT DISTINCT probe_id, q_idx FROM route WHERE leaf IN (SELECT leaf FROM score WHERE kept)), taken AS (SELECT probe_id, count(*) AS k FROM loaded GROUP BY ALL),
+{out} AS (SELECT p.* EXCLUDE (q_car), k AS q_car FROM {points} p JOIN loaded USING (probe_id, q_idx) JOIN taken USING (probe_id) JOIN leafed l ON l.sid = p.sid AND l.frame = p.frame WHERE l.leaf IN (SELECT leaf FROM score WHERE kept))"""
+
+
+def sql_side(points: str, out: str, side: str, keep: float) -> str:
+    """DuckDB: the points of the kept share of a probe's episodes."""
+    edge = {"tail": "q_idx > q_car - k0", "head": "q_idx <= k0"}[side]
+    return f"{out} AS (SELECT * EXCLUDE (q_car, k0), k0 AS q_car FROM (SELECT *, ceil(round({keep} * q_car, 6)) AS k0 FROM {points}) WHERE {edge})"
 
 
 @query("full_scan_batch", _FULL + sql_down(0.05))
@@ -357,51 +441,68 @@ def full_scan_batch(spark, sf):
     return result(down(scan(spark, sf), 0.05))
 
 
-@query("shared_batch", _FULL + sql_down(0.25))
+@query("shared_batch", _INDEXED + sql_down(0.25))
 def shared_batch(spark, sf):
+    return result(down(by_index(spark, sf), 0.25))
+
+
+@query("shared_batch_raw", _FULL + sql_down(0.25))
+def shared_batch_raw(spark, sf):
     leafed, probes, bounds = _index(spark, sf)
     return result(down(sg.indexed(leafed, probes, bounds, 8), 0.25))
 
 
-@query("indexed_single", _FULL + sql_down(0.25, "AND probe_id = (SELECT min(sid) FROM probe)"))
+@query("indexed_single", _INDEXED + sql_down(0.25, "AND probe_id = (SELECT min(sid) FROM probe)"))
 def indexed_single(spark, sf):
-    leafed, probes, bounds = _index(spark, sf, 1)
-    return result(down(sg.indexed(leafed, probes, bounds, 8), 0.25))
+    return result(down(by_index(spark, sf, 1), 0.25))
 
 
-@query("repeat_single", _FULL + sql_down(0.25, "AND probe_id IN (SELECT sid FROM probe ORDER BY sid LIMIT 3)"))
+@query("repeat_single", _INDEXED + sql_down(0.25))
 def repeat_single(spark, sf):
-    leafed, probes, bounds = _index(spark, sf, 3)
-    out = None
-    for r in probes.select("probe_id").distinct().orderBy("probe_id").collect():  # one job per probe is what this baseline is
-        one = down(sg.indexed(leafed, probes.where(F.col("probe_id") == r[0]), bounds, 8), 0.25)
-        out = one if out is None else out.union(one)
-    return result(out)
+    """Every probe of the batch by a query of its own; what the shared batch is compared with."""
+    flat, index, path = corpus(spark, sf, "k2"), stored_index(spark, sf), fresh_path(spark, "singles")
+    for r in flat.select("sid").distinct().orderBy("sid").limit(BATCH).collect():
+        result(down(ix.converging(spark, index, st.probes_of(flat, ids=[r[0]])), 0.25)).write.mode("append").parquet(path)
+    return spark.read.parquet(path)
 
 
-_TAKEN = "least(1.0, 1.0 * n / q_car)"
+@query("ranked_batch", f"WITH {sql_corpus('k2')}, {_ROUTES}, {sql_features()}, {sql_ranked('fp', 'cut')}{sql_tests('as_ties', _TAKEN, 'cut')}" + sql_down(0.25))
+def ranked_batch(spark, sf):
+    return result(down(by_index(spark, sf, skip=DEFAULT.skip_share), 0.25))
 
 
-@query("ranked_batch", f"WITH {sql_corpus('k2')}, {_ROUTES}, {_SCORES}, loaded AS (SELECT DISTINCT probe_id, q_idx FROM route WHERE leaf IN (SELECT leaf FROM score WHERE kept)), taken AS (SELECT probe_id, count(*) AS k FROM loaded GROUP BY ALL), cut AS (SELECT tp.* EXCLUDE (q_car), k AS q_car FROM tp JOIN loaded USING (probe_id, q_idx) JOIN taken USING (probe_id) JOIN leafed l ON l.sid = tp.sid AND l.frame = tp.frame WHERE l.leaf IN (SELECT leaf FROM score WHERE kept)){sql_tests('as_ties', _TAKEN, 'cut')}" + sql_down(0.25))
-def ranked_batch(spark, sf):
+@query("ranked_batch_raw", f"WITH {sql_corpus('k2')}, {_ROUTES}, {sql_ranked('tp', 'cut')}{sql_tests('as_ties', _TAKEN, 'cut')}" + sql_down(0.25))
+def ranked_batch_raw(spark, sf):
     leafed, probes, bounds = _index(spark, sf)
     return result(down(sg.ranked_batch(leafed, probes, bounds, 8), 0.25))
 
 
-for _side, _fn, _op, _theta in (("tail", "min", "<", 0.1), ("head", "max", ">", 0.9)):
+CASES = (("tail", "min", "<", 0.1), ("head", "max", ">", 0.9))
+for _side, _fn, _op, _theta in CASES:
     for _keep in (60, 50, 40, 30, 20):
-        _edge = "q_idx > q_car - k0" if _side == "tail" else "q_idx <= k0"
-        query(f"side_pruning_{_side}_{_keep}", f"WITH {sql_corpus('k2')}, kept AS (SELECT *, ceil(round({_keep / 100} * q_car, 6)) AS k0 FROM tp), cut AS (SELECT * EXCLUDE (q_car, k0), k0 AS q_car FROM kept WHERE {_edge}){sql_tests('as_ties', _TAKEN, 'cut')}, val AS (SELECT probe_id, sid, {_fn}(sqrt(dkey / 1000.0)) AS x FROM cut GROUP BY ALL) SELECT {RESULT} FROM test JOIN val USING (probe_id, sid) WHERE {_UNIT} {_op} {_theta}")(
-            lambda spark, sf, side=_side, fn=_fn, op=_op, theta=_theta, keep=_keep / 100: result(sg.predicates(sg.side_pruned(*_index(spark, sf), 8, side, keep), fn, op, theta))
+        query(f"side_pruning_{_side}_{_keep}", f"WITH {sql_corpus('k2')}, {sql_features()}, {sql_side('fp', 'cut', _side, _keep / 100)}{sql_tests('as_ties', _TAKEN, 'cut')}, val AS (SELECT probe_id, sid, {_fn}(sqrt(dkey / 1000.0)) AS x FROM cut GROUP BY ALL) SELECT {RESULT} FROM test JOIN val USING (probe_id, sid) WHERE {_UNIT} {_op} {_theta}")(
+            lambda spark, sf, side=_side, fn=_fn, op=_op, theta=_theta, keep=_keep / 100: result(sg.predicates(by_index(spark, sf, side=side, keep=keep), fn, op, theta))
         )
 
 
-@query("leaves_loaded", f"WITH {sql_corpus('k2')}, {_ROUTES} SELECT CAST(keep AS INTEGER) AS keep, count(DISTINCT leaf) FILTER (q_idx > q_car - ceil(round(keep / 100.0 * q_car, 6))) AS leaves FROM route, (VALUES (20), (30), (40), (50), (60), (100)) k(keep) WHERE probe_id = (SELECT min(sid) FROM probe) GROUP BY keep")
+@query("side_pruning_raw_tail_40", f"WITH {sql_corpus('k2')}, {sql_side('tp', 'cut', 'tail', 0.4)}{sql_tests('as_ties', _TAKEN, 'cut')}, val AS (SELECT probe_id, sid, min(sqrt(dkey / 1000.0)) AS x FROM cut GROUP BY ALL) SELECT {RESULT} FROM test JOIN val USING (probe_id, sid) WHERE {_UNIT} < 0.1")
+def side_pruning_raw(spark, sf):
+    return result(sg.predicates(sg.side_pruned(*_index(spark, sf), 8, "tail", 0.4), "min", "<", 0.1))
+
+
+@query("ranked_side_tail_60", f"""WITH {sql_corpus('k2')}, {_ROUTES.replace('route AS', 'route0 AS')}, route AS (SELECT * FROM route0 WHERE q_idx > q_car - ceil(round(0.6 * q_car, 6))), {sql_features()}, {sql_ranked('fp', 'cut')}{sql_tests('as_ties', _TAKEN, 'cut')}""" + sql_down(0.25))
+def ranked_side_tail_60(spark, sf):
+    """Leaf skipping and predicate-side pruning in one plan."""
+    return result(down(by_index(spark, sf, side="tail", keep=0.6, skip=DEFAULT.skip_share), 0.25))
+
+
+@query("leaves_loaded", f"WITH {sql_corpus('k2')}, {_ROUTES} SELECT side, CAST(keep AS INTEGER) AS keep, probe_id, count(DISTINCT leaf) FILTER (CASE WHEN side = 'tail' THEN q_idx > q_car - ceil(round(keep / 100.0 * q_car, 6)) ELSE q_idx <= ceil(round(keep / 100.0 * q_car, 6)) END) AS leaves FROM route, (VALUES (20), (30), (40), (50), (60), (100)) k(keep), (VALUES ('tail'), ('head')) s(side) GROUP BY ALL")
 def leaves_loaded(spark, sf):
-    _, probes, bounds = _index(spark, sf, 1)
-    routed = sg.routes(probes, bounds, 0.5, 8).crossJoin(F.broadcast(spark.sql("SELECT explode(array(20, 30, 40, 50, 60, 100)) AS keep")))
-    inside = F.col("q_idx") > F.col("q_car") - F.ceil(F.round(F.col("keep") / 100 * F.col("q_car"), 6))
-    return routed.groupBy("keep").agg(F.count_distinct(F.when(inside, F.col("leaf"))).alias("leaves"))
+    _, probes, bounds = _index(spark, sf)
+    routed = sg.routes(probes, bounds, 0.5, 8).select("*", F.explode(F.expr("array(20, 30, 40, 50, 60, 100)")).alias("keep")).select("*", F.explode(F.expr("array('tail', 'head')")).alias("side"))
+    n = F.ceil(F.round(F.col("keep") / 100 * F.col("q_car"), 6))
+    inside = F.when(F.col("side") == "tail", F.col("q_idx") > F.col("q_car") - n).otherwise(F.col("q_idx") <= n)
+    return routed.groupBy("side", "keep", "probe_id").agg(F.count_distinct(F.when(inside, F.col("leaf"))).alias("leaves"))
 
 
 # ---- baselines ----------------------------------------------------------------------------
