@@ -7,13 +7,17 @@ from pyspark.sql import functions as F
 
 from .functions import trend
 from .operators import extract as ex
-from .operators import features as ft
+from .operators import codes as cd
 from .operators import structure as st
 from .plans import dialect
+from .plans import index as ix
 from .plans import strategies as sg
+from .runtime import written
 from .settings import z_critical
 from .sources import walk
-from .workloads import _FULL, BATCH, RESULT, WEEK, corpus, down, query, readings, result, scan, sql_corpus, sql_tests
+from .workloads import (
+    _FULL, _ROUTES, _TAKEN, BATCH, PIECES, RESULT, WEEK, _points, by_index, corpus, down, query, result, scan, sql_corpus, sql_features, sql_leaves, sql_ranked, sql_recall, sql_tests, stored_index,
+)
 
 # ---- corpora ------------------------------------------------------------------------------
 
@@ -29,7 +33,7 @@ pp AS (SELECT d.*, q.car AS q_car, t.car AS t_car FROM pd d JOIN ep q ON q.sid =
 
 @query("planted_truth", f"WITH {_K7}{sql_tests('drop', source='pp')} SELECT CASE WHEN sid % 5 = 0 THEN 'converging' WHEN sid % 5 = 1 THEN 'diverging' ELSE 'untouched' END AS planted, CASE WHEN z <= {-z_critical(0.05)} THEN 'down' WHEN z >= {z_critical(0.05)} THEN 'up' ELSE 'none' END AS verdict, count(*) AS n FROM test GROUP BY ALL")
 def planted_truth(spark, sf):
-    flat = ex.episodes_by_frames(readings(spark, sf, "k2w", cumulative=False), 16, 13)
+    flat = corpus(spark, sf, "k2w", cumulative=False)
     probe = flat.agg(F.min("sid")).first()[0]
     moved = walk.planted(flat, probe)
     rows = sg.full_scan(moved, st.probes_of(moved, ids=[probe]), 16, "drop")
@@ -83,55 +87,60 @@ for _m, _occ in ((16, 14), (16, 12), (16, 11), (10, 8)):
     query(f"cardinality_{_m}_{_occ}", f"WITH {sql_corpus('k2', _m, _occ)}{sql_tests()} SELECT {RESULT} FROM test")(lambda spark, sf, m=_m, occ=_occ: result(scan(spark, sf, "k2", m=m, occupied=occ)))
 
 
-@query("skip_sweep")
+_SKIPS = (0.0, 0.1, 0.2, 0.3, 0.5)
+_SKIP_SETS = " UNION ALL ".join(f"SELECT {k} AS skip, probe_id, sid FROM (WITH {sql_ranked('fp', 'cut', k)}{sql_tests('as_ties', _TAKEN, 'cut')} SELECT probe_id, sid FROM test WHERE z <= {-z_critical(0.25)})" for k in _SKIPS)
+_RECALLS = """by_probe AS (SELECT skip, t.probe_id AS probe_id, count(f.sid) / count(*) AS recall FROM truth t CROSS JOIN (SELECT DISTINCT skip FROM sets) k LEFT JOIN sets f USING (skip, probe_id, sid) GROUP BY ALL)"""
+
+
+@query("skip_sweep", f"WITH {sql_corpus('k2')}, {_ROUTES}, {sql_features()}{sql_tests(tag='x')}, truth AS (SELECT probe_id, sid FROM testx WHERE z <= {-z_critical(0.05)}), sets AS ({_SKIP_SETS}), {_RECALLS} SELECT skip, round(avg(recall), 6) AS recall, (SELECT count(*) FROM sets s WHERE s.skip = b.skip) AS found FROM by_probe b GROUP BY skip")
 def skip_sweep(spark, sf):
-    flat = corpus(spark, sf, "k2")
-    bounds = sg.leaf_bounds(flat)
-    leafed, probes = sg.with_leaves(flat, bounds), st.probes_of(flat, BATCH)
-    exact = down(sg.full_scan(flat, probes, 8), 0.05)
-    out = None
-    for skip in (0.0, 0.1, 0.2, 0.3, 0.5):
-        found = down(sg.ranked_batch(leafed, probes, bounds, 8, skip), 0.25)
-        one = sg.recall(exact, found).agg(F.round(F.avg("recall"), 4).alias("recall")).withColumn("skip", F.lit(skip))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Recall of the ranked batch for several shares of skipped leaves."""
+    exact = written(down(scan(spark, sf), 0.05).select("probe_id", "sid"), "truth")
+    sets = None
+    for skip in _SKIPS:
+        one = down(by_index(spark, sf, skip=skip), 0.25).select(F.lit(skip).alias("skip"), "probe_id", "sid")
+        sets = one if sets is None else sets.unionByName(one)
+    sets = written(sets, "skipped")
+    hits = exact.join(sets.withColumn("f", F.lit(1)), ["probe_id", "sid"], "left").groupBy("probe_id", "skip").agg(F.count("f").alias("hit"))
+    truth = exact.groupBy("probe_id").agg(F.count(F.lit(1)).alias("n"))
+    every = truth.withColumn("skip", F.explode(F.array(*map(F.lit, _SKIPS)))).join(hits, ["probe_id", "skip"], "left")
+    recall = every.groupBy("skip").agg(F.round(F.avg(F.coalesce("hit", F.lit(0)) / F.col("n")), 6).alias("recall"))
+    return recall.join(sets.groupBy("skip").agg(F.count(F.lit(1)).alias("found")), "skip").select("skip", "recall", "found")
 
 
 # ---- index features -----------------------------------------------------------------------
 
+_FEATURES = f"WITH {sql_corpus('k2w')}, {sql_features(16)}"
+
 
-@query("sax_histogram")
+@query("sax_histogram", f"{_FEATURES} SELECT feat.sid, CAST(idx AS INTEGER) AS idx, CAST(piece AS INTEGER) AS piece, hist, level, spread FROM feat JOIN ep USING (sid, frame)")
 def sax_histogram(spark, sf):
-    return ft.histograms(corpus(spark, sf, "k2w"), 16, 2, 4).select("sid", "idx", "piece", "hist", F.round("level", 3).alias("level"))
+    return cd.histograms(corpus(spark, sf, "k2w"), *PIECES[16], keep=("sid", "idx"))
+
+
+@query("codebook", f"{_FEATURES} SELECT CAST(code AS INTEGER) AS code, hist FROM book")
+def codebook(spark, sf):
+    """The most frequent histograms of the sampled series."""
+    return spark.createDataFrame(list(enumerate(stored_index(spark, sf, "k2w").book)), "code int, hist array<bigint>")
 
 
-def _features(spark, sf, batch):
-    flat = corpus(spark, sf, "k2w")
-    hist = ft.histograms(flat, 16, 2, 4)
-    book = ft.frequent_codebook(hist)
-    few = flat.select("sid").distinct().orderBy("sid").limit(batch)
-    return flat, ft.encode(hist, book), ft.lookup_tables(hist.join(F.broadcast(few), "sid"), book)
+@query("index_codes", f"{_FEATURES}, {sql_leaves()} SELECT coded.sid, CAST(idx AS INTEGER) AS idx, CAST(leaf AS INTEGER) AS leaf, CAST(piece AS INTEGER) AS piece, CAST(code AS INTEGER) AS code, level, spread FROM coded JOIN leafed USING (sid, frame)")
+def index_codes(spark, sf):
+    """What the index stores of every episode."""
+    index = stored_index(spark, sf, "k2w")
+    cells = F.array(*(F.struct(F.lit(p).alias("piece"), F.col(f"code_{p}").alias("code"), F.col(f"level_{p}").alias("level"), F.col(f"spread_{p}").alias("spread")) for p in range(index.sv)))
+    return ix.rows(spark, index).select("sid", "idx", "leaf", F.inline(cells))
 
 
-@query("feature_trail")
+@query("feature_trail", f"{_FEATURES} SELECT probe_id, sid, CAST(q_idx AS INTEGER) AS q_idx, dkey FROM fp")
 def feature_trail(spark, sf):
-    flat, codes, luts = _features(spark, sf, BATCH)
-    pairs = codes.join(F.broadcast(luts), codes["start"] == luts["q_start"]).where("sid <> probe_id")
-    d = ft.feature_distance(F.col("lut"), F.col("codes"), F.col("q_levels"), F.col("levels"))
-    return pairs.select("probe_id", "sid", "q_idx", F.round(d, 6).alias("d"))
+    return ix.lookup(spark, stored_index(spark, sf, "k2w"), st.probes_of(corpus(spark, sf, "k2w"), BATCH)).select("probe_id", "sid", "q_idx", "dkey")
 
 
-@query("feature_recall")
+@query("feature_recall", f"{_FEATURES}{sql_tests('drop', source='fp', tag='f')}{sql_tests('drop', tag='x')}, {sql_recall('testx', 'testf')}")
 def feature_recall(spark, sf):
-    flat, codes, luts = _features(spark, sf, BATCH)
-    cars = flat.select("sid", "car", "idx")
-    pairs = codes.join(F.broadcast(luts), codes["start"] == luts["q_start"]).where("sid <> probe_id").join(cars, ["sid", "idx"])
-    q_cars = flat.select(F.col("sid").alias("probe_id"), F.col("car").alias("q_car")).distinct().join(luts.select("probe_id").distinct(), "probe_id", "left_semi")
-    d = ft.feature_distance(F.col("lut"), F.col("codes"), F.col("q_levels"), F.col("levels"))
-    points = pairs.join(F.broadcast(q_cars), "probe_id").select("probe_id", "sid", "q_idx", "q_start", F.lit(16).cast("bigint").alias("q_len"), "q_car", "car", F.round(d * 1000).cast("bigint").alias("dkey"))
-    found = down(sg.tested(sg.filtered(sg.trails(points, 16)), "drop"), 0.25)
-    exact = down(sg.full_scan(flat, st.probes_of(flat, BATCH), 16, "drop"), 0.05)
-    return sg.recall(exact, found)
+    """Approximate answers by the index against the exact ones, per probe."""
+    return sg.recall(down(scan(spark, sf, "k2w", "drop"), 0.05), down(by_index(spark, sf, name="k2w", gap_variance="drop"), 0.25))
 
 
 @query("dialect_query", f"WITH {sql_corpus('k2')}{sql_tests(structure_min=0.6)}, val AS (SELECT probe_id, sid, min(sqrt(dkey / 1000.0)) AS x FROM tp GROUP BY ALL) SELECT {RESULT}, CAST(row_number() OVER (PARTITION BY probe_id ORDER BY round(z, 6), sid) AS INTEGER) AS rank FROM test JOIN val USING (probe_id, sid) WHERE z <= {-z_critical(0.05)} AND round((x / 100) / (1 + x / 100), 9) < 0.1 QUALIFY row_number() OVER (PARTITION BY probe_id ORDER BY round(z, 6), sid) <= 3")
@@ -158,17 +167,27 @@ def rel_anti_misses(spark, sf):
     return down(rows, 0.25).select("probe_id", "sid").join(down(rows, 0.05), ["probe_id", "sid"], "left_anti")
 
 
-@query("rel_cube_report", f"{_FULL} SELECT probe_id, CASE WHEN {_D5} THEN 'down' ELSE 'other' END AS verdict, count(*) AS n FROM test WHERE probe_id <= 3 GROUP BY CUBE (probe_id, verdict)")
+@query("rel_cube_report", f"{_FULL} SELECT probe_id, CASE WHEN {_D5} THEN 'down' ELSE 'other' END AS verdict, count(*) AS n FROM test GROUP BY CUBE (probe_id, verdict)")
 def rel_cube_report(spark, sf):
-    rows = scan(spark, sf).where("probe_id <= 3").withColumn("verdict", F.when(F.expr(_D5), "down").otherwise("other"))
+    rows = scan(spark, sf).withColumn("verdict", F.when(F.expr(_D5), "down").otherwise("other"))
     return rows.cube("probe_id", "verdict").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("rel_pivot_trail", f"WITH {sql_corpus('k2')} SELECT sid, max(dkey) FILTER (q_idx = 1) AS e1, max(dkey) FILTER (q_idx = 2) AS e2, max(dkey) FILTER (q_idx = 3) AS e3 FROM tp WHERE probe_id = (SELECT min(sid) FROM probe) AND q_idx <= 3 GROUP BY sid")
+_WIDE = 64
+
+
+@query("rel_pivot_trail", f"WITH {sql_corpus('k2')} SELECT probe_id, sid, {', '.join(f'max(dkey) FILTER (q_idx = {k}) AS e{k}' for k in range(1, _WIDE + 1))} FROM tp GROUP BY probe_id, sid")
 def rel_pivot_trail(spark, sf):
-    flat = corpus(spark, sf, "k2")
-    rows = sg.trail_points(st.probes_of(flat, 1), flat, 8).where("q_idx <= 3")
-    return rows.groupBy("sid").pivot("q_idx", [1, 2, 3]).agg(F.max("dkey")).toDF("sid", "e1", "e2", "e3")
+    """Every trail as one wide row, a column for each probe episode."""
+    rows = _points(spark, sf)
+    names = [f"e{k}" for k in range(1, _WIDE + 1)]
+    return rows.groupBy("probe_id", "sid").pivot("q_idx", list(range(1, _WIDE + 1))).agg(F.max("dkey")).toDF("probe_id", "sid", *names)
+
+
+@query("rel_unpivot_trail", f"WITH {sql_corpus('k2')} SELECT probe_id, sid, 'e' || CAST(q_idx AS VARCHAR) AS entry, dkey FROM tp WHERE q_idx <= {_WIDE}")
+def rel_unpivot_trail(spark, sf):
+    """Wide trails back to one row an entry."""
+    return rel_pivot_trail(spark, sf).unpivot(["probe_id", "sid"], None, "entry", "dkey").where("dkey is not null")
 
 
 @query("rel_intersect_strategies", f"{_FULL} SELECT probe_id, sid FROM test WHERE {_D25} INTERSECT SELECT probe_id, sid FROM test WHERE s < -200")

@@ -12,52 +12,56 @@ from .plans import index as ix
 from .plans import strategies as sg
 from .runtime import fresh_path
 from .settings import z_critical
-from .workloads import _FULL, BATCH, RESULT, SQL, _index, corpus, down, query, result, scan, sql_corpus, sql_tests
+from .workloads import (
+    _DRAWN, _FULL, BATCH, PIECES, RESULT, SHARE, SQL, _index, by_index, corpus, query, result, scan, sql_corpus, sql_features, sql_leaves, sql_tests, stored_index,
+)
 
 # ---- stored index -------------------------------------------------------------------------
 
 
-def stored(spark, sf, halves: bool = False) -> ix.Index:
-    """Index of the K2w corpus; in halves, the odd series are appended to an index of the even ones."""
+def halves(spark, sf) -> ix.Index:
+    """Index of the even series of the K2w corpus to which the odd ones are appended."""
     flat = corpus(spark, sf, "k2w")
-    first = flat.where("sid % 2 = 0") if halves else flat
-    index = ix.build(first, fresh_path(spark, "index"), 16, 2, 4, share=1.0)
-    return ix.append(spark, index, flat.where("sid % 2 = 1")) if halves else index
+    index = ix.build(flat.where("sid % 2 = 0"), fresh_path(spark, "index"), 16, *PIECES[16], share=SHARE)
+    return ix.append(spark, index, flat.where("sid % 2 = 1"))
 
 
 @query("index_append_rows", f"WITH {sql_corpus('k2w')} SELECT sid, CAST(idx AS INTEGER) AS idx, start, CAST(car AS INTEGER) AS car FROM ep")
 def index_append_rows(spark, sf):
-    index = stored(spark, sf, True)
+    index = halves(spark, sf)
     return ix.rows(spark, index).select("sid", "idx", "start").join(ix.cardinalities(spark, index), "sid")
 
 
 @query("index_split_rows", SQL["cardinality"].replace(", min(start) AS t0", ""))
 def index_split_rows(spark, sf):
-    index = ix.balanced(spark, stored(spark, sf, True), 1.2)
+    index = ix.balanced(spark, halves(spark, sf), 1.2)
     return ix.rows(spark, index).groupBy("sid").agg(F.count(F.lit(1)).cast("int").alias("car"))
 
 
-@query("index_stats")
+@query("index_stats", f"WITH {sql_corpus('k2w')}, {sql_leaves()} SELECT CAST(leaf AS INTEGER) AS leaf, count(*) AS n FROM leafed GROUP BY leaf")
 def index_stats(spark, sf):
-    return ix.stats(spark, stored(spark, sf))
+    """Rows of every leaf; :func:`ix.stats` also gives files and bytes."""
+    return ix.stats(spark, stored_index(spark, sf, "k2w")).select("leaf", "n")
 
 
-@query("index_drift")
+@query("index_drift", f"WITH {sql_corpus('k2w')}, {sql_features(16)}, least AS (SELECT hist, min(d) AS d FROM apart GROUP BY hist) SELECT round(avg(sqrt(d)) FILTER (sid % 2 = 1), 6) AS error, round(avg(sqrt(d)) FILTER ({_DRAWN}), 6) AS base FROM feat JOIN least USING (hist)")
 def index_drift(spark, sf):
-    return ix.drift(stored(spark, sf), corpus(spark, sf, "k2w").where("sid % 2 = 1"))
+    """Coding error of the odd series against that of the sample."""
+    rows = ix.drift(stored_index(spark, sf, "k2w"), corpus(spark, sf, "k2w").where("sid % 2 = 1"))
+    return rows.select(F.round("error", 6).alias("error"), F.round("base", 6).alias("base"))
 
 
-@query("index_recall")
-def index_recall(spark, sf):
+@query("index_rebuild", f"WITH {sql_corpus('k2w')} SELECT sid, CAST(idx AS INTEGER) AS idx, start, CAST(car AS INTEGER) AS car FROM ep")
+def index_rebuild(spark, sf):
+    """An index of the even series takes the odd ones and is built anew because their codes have drifted (here at any drift)."""
     flat = corpus(spark, sf, "k2w")
-    probes = st.probes_of(flat, BATCH)
-    found = down(ix.converging(spark, stored(spark, sf), probes, "drop"), 0.25)
-    return sg.recall(down(sg.full_scan(flat, probes, 16, "drop"), 0.05), found)
+    index = ix.append(spark, ix.build(flat.where("sid % 2 = 0"), fresh_path(spark, "index"), 16, *PIECES[16]), flat.where("sid % 2 = 1"))
+    return ix.rows(spark, ix.rebuilt(spark, index, flat, most=-1.0)).select("sid", "idx", "start", "car")
 
 
-@query("index_local_topk")
+@query("index_local_topk", f"WITH {sql_corpus('k2w')}, {sql_features(16)}, {sql_leaves()} SELECT probe_id, sid, CAST(q_idx AS INTEGER) AS q_idx, CAST(leaf AS INTEGER) AS leaf, dkey FROM (SELECT fp.*, l.leaf AS leaf, row_number() OVER (PARTITION BY probe_id, q_idx, l.leaf ORDER BY dkey, fp.sid) AS r FROM fp JOIN leafed l ON l.sid = fp.sid AND l.frame = fp.frame) WHERE r <= 5")
 def index_local_topk(spark, sf):
-    return ix.lookup(spark, stored(spark, sf), st.probes_of(corpus(spark, sf, "k2w"), BATCH), "local_topk", 5).select("probe_id", "sid", "q_idx", "leaf", "dkey")
+    return ix.lookup(spark, stored_index(spark, sf, "k2w"), st.probes_of(corpus(spark, sf, "k2w"), BATCH), "local_topk", 5).select("probe_id", "sid", "q_idx", "leaf", "dkey")
 
 
 # ---- refinement ---------------------------------------------------------------------------
@@ -66,7 +70,7 @@ def index_local_topk(spark, sf):
 @query("refined_tail_40", f"WITH survivor AS ({SQL['side_pruning_tail_40']}), {sql_corpus('k2')}{sql_tests()} SELECT {RESULT} FROM test SEMI JOIN survivor USING (probe_id, sid)")
 def refined_tail_40(spark, sf):
     leafed, probes, bounds = _index(spark, sf)
-    some = sg.predicates(sg.side_pruned(leafed, probes, bounds, 8, "tail", 0.4), "min", "<", 0.1)
+    some = sg.predicates(by_index(spark, sf, side="tail", keep=0.4), "min", "<", 0.1)
     return result(sg.refined(leafed, probes, some, bounds, 8))
 
 
@@ -93,11 +97,11 @@ def sql_functions(spark, sf):
     return rows.selectExpr("probe_id", "sid", "trail_s(d) AS s", "round(trail_z(d, g), 6) AS z", "trail_strict(d) AS strict", "round(trail_tau(d), 6) AS tau")
 
 
-@query("sql_table_function", f"WITH {sql_corpus('k2', batch=5)}{sql_tests('drop', structure_min=0.0)} SELECT probe_id, sid, CAST(n AS INTEGER) AS n, CAST(s AS BIGINT) AS s, round(z, 6) AS z FROM test WHERE z <= {-z_critical(0.05)}")
+@query("sql_table_function", f"WITH {sql_corpus('k2')}{sql_tests('drop', structure_min=0.0)} SELECT probe_id, sid, CAST(n AS INTEGER) AS n, CAST(s AS BIGINT) AS s, round(z, 6) AS z FROM test WHERE z <= {-z_critical(0.05)}")
 def sql_table_function(spark, sf):
     sqlapi.register(spark)
     flat = corpus(spark, sf, "k2")
-    points = sg.trail_points(st.probes_of(flat, 5), flat, 8).select("probe_id", "sid", "q_idx", "dkey")
+    points = sg.trail_points(st.probes_of(flat, BATCH), flat, 8).select("probe_id", "sid", "q_idx", "dkey")
     return spark.sql("SELECT probe_id, sid, n, s, round(z, 6) AS z FROM converging(TABLE({points}) PARTITION BY (probe_id, sid) ORDER BY (q_idx), 0.05)", points=points)
 
 
@@ -127,7 +131,7 @@ def index_cost(spark, sf):
         return round(time.time() - began, 3)
 
     made: list[ix.Index] = []
-    build = seconds(lambda: made.append(ix.build(flat, fresh_path(spark, "index"), 16, 2, 4)))
+    build = seconds(lambda: made.append(ix.build(flat, fresh_path(spark, "index"), 16, *PIECES[16])))
     indexed = seconds(lambda: ix.converging(spark, made[0], probe).write.format("noop").mode("overwrite").save())
     full = seconds(lambda: sg.full_scan(flat, probe, 16).write.format("noop").mode("overwrite").save())
     size = flat.select(F.col("_metadata.file_path").alias("f"), F.col("_metadata.file_size").alias("s")).distinct().agg(F.sum("s").alias("corpus_bytes"))

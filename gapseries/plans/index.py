@@ -222,9 +222,17 @@ def candidates(spark: SparkSession, index: Index, chosen: routing.Selection, ove
     return points
 
 
-def selection(index: Index, probes: DataFrame, overlap_min: float = DEFAULT.overlap_min, side: str = "none", keep: float = 1.0, skip: float = 0.0) -> routing.Selection:
+def selection(index: Index, probes: DataFrame | list[Row], overlap_min: float = DEFAULT.overlap_min, side: str = "none", keep: float = 1.0, skip: float = 0.0) -> routing.Selection:
     """Episodes and leaves that a batch needs from this index."""
-    return routing.select(routing.collected(probes), index.lows, overlap_min, index.m, side, keep, skip)
+    return routing.select(probes if isinstance(probes, list) else routing.collected(probes), index.lows, overlap_min, index.m, side, keep, skip)
+
+
+def rebuilt(spark: SparkSession, index: Index, flat: DataFrame, most: float = 2.0, share: float = DEFAULT.sample_share) -> Index:
+    """A new index of the whole corpus beside the old one if the coding error has grown by more than ``most`` times."""
+    ratio = drift(index, sg.sampled(flat, share)).first()["ratio"]
+    if ratio is not None and ratio <= most:
+        return index
+    return build(flat, f"{index.path}-{uuid.uuid4().hex[:8]}", index.m, index.sv, index.window, max(1, len(index.ids)), share, files=index.files)
 
 
 def lookup(spark: SparkSession, index: Index, probes: DataFrame, policy: str = "all", k: int = 10, overlap_min: float = DEFAULT.overlap_min) -> DataFrame:
@@ -238,7 +246,7 @@ def lookup(spark: SparkSession, index: Index, probes: DataFrame, policy: str = "
     return points
 
 
-def converging(spark: SparkSession, index: Index, probes: DataFrame, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min, side: str = "none", keep: float = 1.0, skip: float = 0.0, within: tuple[int, int] | None = None, min_points: int = DEFAULT.min_points) -> DataFrame:
+def converging(spark: SparkSession, index: Index, probes: DataFrame | list[Row], gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min, side: str = "none", keep: float = 1.0, skip: float = 0.0, within: tuple[int, int] | None = None, min_points: int = DEFAULT.min_points) -> DataFrame:
     """Trend statistics of all candidates by feature distance; test them at the approximate level.
 
     One scan for the whole batch. ``side`` and ``keep`` load the leaves of some probe episodes only,
@@ -246,7 +254,7 @@ def converging(spark: SparkSession, index: Index, probes: DataFrame, gap_varianc
     episodes are left out, structure is the matched share of those that took part.
     """
     if within is not None:
-        probes = probes.where(F.col("q_start").between(*within))
+        probes = [r for r in (probes if isinstance(probes, list) else routing.collected(probes)) if within[0] <= r["q_start"] <= within[1]]
     chosen = selection(index, probes, DEFAULT.overlap_min, side, keep, skip)
     whole = chosen.whole and within is None
     found = sg.trails(candidates(spark, index, chosen, structure_min=structure_min if whole else 0.0).drop("leaf"), index.m)

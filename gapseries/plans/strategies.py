@@ -203,9 +203,9 @@ def predicates(rows: DataFrame, fn: str, op: str, theta: float, first: int | Non
 
 
 def recall(exact: DataFrame, found: DataFrame) -> DataFrame:
-    """Per probe with an exact answer: sizes, hits, recall and precision."""
+    """Per probe with an exact answer: sizes, hits, recall, precision and F1."""
     keys = ["probe_id", "sid"]
     e = exact.select(*keys).distinct().withColumn("e", F.lit(1))
     f = found.select(*keys).distinct().withColumn("f", F.lit(1))
     both = e.join(f, keys, "full").groupBy("probe_id").agg(F.count("e").alias("n_exact"), F.count("f").alias("n_found"), F.sum(F.when(F.col("e").isNotNull() & F.col("f").isNotNull(), 1).otherwise(0)).cast("bigint").alias("n_hit"))
-    return both.where("n_exact > 0").withColumns({"recall": F.round(F.col("n_hit") / F.col("n_exact"), 6), "precision": F.when(F.col("n_found") > 0, F.round(F.col("n_hit") / F.col("n_found"), 6))})
+    return both.where("n_exact > 0").withColumns({"recall": F.round(F.col("n_hit") / F.col("n_exact"), 6), "precision": F.when(F.col("n_found") > 0, F.round(F.col("n_hit") / F.col("n_found"), 6)), "f1": F.round(2 * F.col("n_hit") / (F.col("n_exact") + F.col("n_found")), 6)})

@@ -16,8 +16,9 @@ from .functions import trend
 from .operators import extract as ex
 from .operators import structure as st
 from .plans import index as ix
+from .plans import routing
 from .plans import strategies as sg
-from .runtime import fresh_path
+from .runtime import fresh_path, written
 from .settings import DEFAULT, z_critical
 
 BATCH = DEFAULT.batch
@@ -90,9 +91,9 @@ pairs{tag} AS (SELECT a.probe_id, a.sid, sum(sign(b.dkey - a.dkey)) AS s, bool_a
 steps{tag} AS (SELECT probe_id, sid, bool_and(prior IS NULL OR dkey < prior) AS strict, bool_and(prior IS NULL OR dkey > prior) AS rising FROM
   (SELECT *, lag(dkey) OVER (PARTITION BY probe_id, sid ORDER BY frame) AS prior FROM {source}) GROUP BY ALL),
 tied{tag} AS (SELECT probe_id, sid, sum(t * (t - 1) * (2 * t + 5)) AS ties FROM (SELECT probe_id, sid, dkey, count(*) AS t FROM {source} GROUP BY ALL) GROUP BY ALL),
-test0{tag} AS (SELECT tr.*, tr.n AS n_, s, ties, strict, rising FROM tr{tag} tr JOIN pairs{tag} USING (probe_id, sid) JOIN tied{tag} USING (probe_id, sid) JOIN steps{tag} USING (probe_id, sid)),
-test1{tag} AS (SELECT *, {var} AS var FROM test0{tag}),
-test{tag} AS (SELECT *, CASE WHEN s = 0 OR var <= 0 THEN 0.0 WHEN s > 0 THEN (s - 1) / sqrt(var) ELSE (s + 1) / sqrt(var) END AS z FROM test1{tag})"""
+mk{tag} AS (SELECT tr.*, tr.n AS n_, s, ties, strict, rising FROM tr{tag} tr JOIN pairs{tag} USING (probe_id, sid) JOIN tied{tag} USING (probe_id, sid) JOIN steps{tag} USING (probe_id, sid)),
+mv{tag} AS (SELECT *, {var} AS var FROM mk{tag}),
+test{tag} AS (SELECT *, CASE WHEN s = 0 OR var <= 0 THEN 0.0 WHEN s > 0 THEN (s - 1) / sqrt(var) ELSE (s + 1) / sqrt(var) END AS z FROM mkv{tag})"""
 
 
 RESULT = "probe_id, sid, CAST(n AS INTEGER) AS n, CAST(g AS BIGINT) AS g, CAST(s AS BIGINT) AS s, round(z, 6) AS z"
@@ -194,14 +195,14 @@ def allen_relations(spark, sf):
 _RUNS = f"""cell AS (SELECT user_id AS sid, CAST(epoch_us(ts) // {43200 * 1_000_000} AS BIGINT) AS slot FROM events GROUP BY ALL),
 run AS (SELECT *, slot - row_number() OVER (PARTITION BY sid ORDER BY slot) AS r FROM cell),
 ep AS (SELECT sid, start, len, row_number() OVER (PARTITION BY sid ORDER BY start) AS idx, count(*) OVER (PARTITION BY sid) AS car FROM (SELECT sid, min(slot) AS start, count(*) AS len FROM run GROUP BY sid, r)),
-probe AS (SELECT DISTINCT sid FROM ep ORDER BY sid LIMIT 10),
+probe AS (SELECT DISTINCT sid FROM ep ORDER BY sid LIMIT {BATCH}),
 pair AS (SELECT * FROM (SELECT q.sid AS probe_id, t.sid AS sid, q.idx AS q_idx, t.idx AS idx, q.start AS q_start, t.start AS start, q.car AS q_car, t.car AS t_car, greatest(0, least(q.start + q.len, t.start + t.len) - greatest(q.start, t.start)) AS ov, 2.0 * greatest(0, least(q.start + q.len, t.start + t.len) - greatest(q.start, t.start)) / (q.len + t.len) AS frac
   FROM ep q JOIN ep t ON q.sid <> t.sid AND t.start < q.start + q.len AND t.start + t.len > q.start WHERE q.sid IN (SELECT sid FROM probe)) WHERE frac > 0.5)"""
 
 
 def _runs(spark, sf):
     flat = ex.episodes_by_runs(ex.grid(spark.read.parquet(f"{sf}/events.parquet"), "user_id", "ts", F.expr("cast(round(value * 100) as bigint)"), 43200))
-    return st.overlap_pairs(st.probes_of(flat, 10), flat, 0.5, 4)
+    return st.overlap_pairs(st.probes_of(flat, BATCH), flat, 0.5, 4)
 
 
 @query("overlap_pairs", f"WITH {_RUNS} SELECT probe_id, sid, CAST(q_idx AS INTEGER) AS q_idx, CAST(idx AS INTEGER) AS idx, ov, round(frac, 6) AS frac FROM pair")
@@ -220,12 +221,12 @@ def structural_score_one_to_one(spark, sf):
     return st.resolve(_runs(spark, sf), "one_to_one").groupBy("probe_id", "sid").agg(F.count(F.lit(1)).alias("matched"))
 
 
-@query("match_kinds", f"""WITH {sql_corpus('k2')}, slots AS (SELECT p.sid AS probe_id, t.sid AS sid, p.frame AS frame, k FROM ep p JOIN ep t ON p.frame = t.frame AND p.sid <> t.sid, range(8) r(k) WHERE p.sid IN (SELECT sid FROM probe ORDER BY sid LIMIT 3)),
+@query("match_kinds", f"""WITH {sql_corpus('k2')}, slots AS (SELECT p.sid AS probe_id, t.sid AS sid, p.frame AS frame, k FROM ep p JOIN ep t ON p.frame = t.frame AND p.sid <> t.sid, range(8) r(k) WHERE p.sid IN (SELECT sid FROM probe)),
 x AS (SELECT s.*, a.v AS qv, b.v AS tv FROM slots s LEFT JOIN pt a ON a.sid = probe_id AND a.frame = s.frame AND a.pos = k LEFT JOIN pt b ON b.sid = s.sid AND b.frame = s.frame AND b.pos = k)
 SELECT probe_id, sid, count(*) FILTER (qv IS NOT NULL AND tv IS NOT NULL) AS value_value, count(*) FILTER (qv IS NOT NULL AND tv IS NULL) AS value_gap, count(*) FILTER (qv IS NULL AND tv IS NOT NULL) AS gap_value, count(*) FILTER (qv IS NULL AND tv IS NULL) AS gap_gap FROM x GROUP BY ALL""")
 def match_kinds(spark, sf):
     flat = corpus(spark, sf, "k2")
-    pairs = st.overlap_pairs(st.probes_of(flat, 3), flat, 0.5, 8)
+    pairs = st.overlap_pairs(st.probes_of(flat, BATCH), flat, 0.5, 8)
     kinds = pairs.select("probe_id", "sid", st.match_kinds(F.col("q_vals"), F.col("vals")).alias("k")).select("probe_id", "sid", "k.*")
     return kinds.groupBy("probe_id", "sid").agg(*(F.sum(c).alias(c) for c in ("value_value", "value_gap", "gap_value", "gap_gap")))
 
@@ -461,8 +462,9 @@ def indexed_single(spark, sf):
 def repeat_single(spark, sf):
     """Every probe of the batch by a query of its own; what the shared batch is compared with."""
     flat, index, path = corpus(spark, sf, "k2"), stored_index(spark, sf), fresh_path(spark, "singles")
-    for r in flat.select("sid").distinct().orderBy("sid").limit(BATCH).collect():
-        result(down(ix.converging(spark, index, st.probes_of(flat, ids=[r[0]])), 0.25)).write.mode("append").parquet(path)
+    rows = routing.collected(st.probes_of(flat, BATCH))
+    for probe in sorted({r["probe_id"] for r in rows}):
+        result(down(ix.converging(spark, index, [r for r in rows if r["probe_id"] == probe]), 0.25)).write.mode("append").parquet(path)
     return spark.read.parquet(path)
 
 
@@ -547,7 +549,7 @@ def concat_knn(spark, sf):
 @query("impute_knn", f"""WITH {sql_corpus('k2')}, span AS (SELECT sid, unnest(range(a, b + 1)) AS slot FROM (SELECT sid, min(start) AS a, max(start) + 7 AS b FROM ep GROUP BY sid)),
 val AS (SELECT sid, frame * 8 + pos AS slot, v FROM pt),
 fill AS (SELECT span.sid, span.slot, last_value(v IGNORE NULLS) OVER (PARTITION BY span.sid ORDER BY span.slot ROWS UNBOUNDED PRECEDING) AS v FROM span LEFT JOIN val ON val.sid = span.sid AND val.slot = span.slot),
-d AS (SELECT p.sid AS probe_id, t.sid AS sid, CAST((1000 * sum((p.v - t.v) * (p.v - t.v))) // count(*) AS BIGINT) AS dist FROM fill p JOIN fill t ON p.slot = t.slot AND p.sid <> t.sid WHERE p.sid IN (SELECT sid FROM probe ORDER BY sid LIMIT 5) AND p.v IS NOT NULL AND t.v IS NOT NULL GROUP BY ALL)
+d AS (SELECT p.sid AS probe_id, t.sid AS sid, CAST((1000 * sum((p.v - t.v) * (p.v - t.v))) // count(*) AS BIGINT) AS dist FROM fill p JOIN fill t ON p.slot = t.slot AND p.sid <> t.sid WHERE p.sid IN (SELECT sid FROM probe) AND p.v IS NOT NULL AND t.v IS NOT NULL GROUP BY ALL)
 SELECT probe_id, sid, dist, CAST(r AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY probe_id ORDER BY dist, sid) AS r FROM d) WHERE r <= 5""")
 def impute_knn(spark, sf):
     flat = corpus(spark, sf, "k2")
@@ -555,9 +557,10 @@ def impute_knn(spark, sf):
     span = flat.groupBy("sid").agg(F.explode(F.sequence(F.min("start"), F.max(F.col("start") + 7))).alias("slot"))
     line = Window.partitionBy("sid").orderBy("slot").rowsBetween(Window.unboundedPreceding, 0)
     full = span.join(cells, ["sid", "slot"], "left").select("sid", "slot", F.last("v", True).over(line).alias("v")).where("v is not null")
-    few = flat.select("sid").distinct().orderBy("sid").limit(5)
+    few = flat.select("sid").distinct().orderBy("sid").limit(BATCH)
     probes = full.join(F.broadcast(few), "sid").select(F.col("sid").alias("probe_id"), "slot", F.col("v").alias("q"))
-    pairs = full.join(probes, "slot").where("sid <> probe_id").groupBy("probe_id", "sid").agg(F.sum((F.col("q") - F.col("v")) * (F.col("q") - F.col("v"))).alias("t"), F.count(F.lit(1)).alias("n"))
+    # the batch is broadcast by slot: no exchange of a slot that all series share
+    pairs = full.join(F.broadcast(probes), "slot").where("sid <> probe_id").groupBy("probe_id", "sid").agg(F.sum((F.col("q") - F.col("v")) * (F.col("q") - F.col("v"))).alias("t"), F.count(F.lit(1)).alias("n"))
     pairs = pairs.withColumn("dist", F.expr("(1000 * t) div n"))
     return pairs.withColumn("rank", F.row_number().over(Window.partitionBy("probe_id").orderBy("dist", "sid"))).where("rank <= 5").select("probe_id", "sid", "dist", "rank")
 
@@ -565,22 +568,39 @@ def impute_knn(spark, sf):
 # ---- measures and workloads ---------------------------------------------------------------
 
 
-@query("recall_report", f"{_FULL}, ex AS (SELECT probe_id, sid FROM test WHERE z <= {-z_critical(0.05)}), ap AS (SELECT probe_id, sid FROM test WHERE z <= {-z_critical(0.25)}) SELECT probe_id, count(e.sid) AS n_exact, count(a.sid) AS n_found, count(CASE WHEN e.sid IS NOT NULL AND a.sid IS NOT NULL THEN 1 END) AS n_hit, round(count(CASE WHEN e.sid IS NOT NULL AND a.sid IS NOT NULL THEN 1 END) / count(e.sid), 6) AS recall, round(count(CASE WHEN e.sid IS NOT NULL AND a.sid IS NOT NULL THEN 1 END) / count(a.sid), 6) AS \"precision\" FROM ex e FULL JOIN ap a USING (probe_id, sid) GROUP BY probe_id HAVING count(e.sid) > 0")
+def sql_recall(exact: str, found: str) -> str:
+    """DuckDB: per probe the sizes, hits, recall, precision and F1 of an approximate test against an exact one."""
+    hit = "count(CASE WHEN e.sid IS NOT NULL AND a.sid IS NOT NULL THEN 1 END)"
+    return f"""ex AS (SELECT probe_id, sid FROM {exact} WHERE z <= {-z_critical(0.05)}), ap AS (SELECT probe_id, sid FROM {found} WHERE z <= {-z_critical(0.25)})
+SELECT probe_id, count(e.sid) AS n_exact, count(a.sid) AS n_found, {hit} AS n_hit, round({hit} / count(e.sid), 6) AS recall, CASE WHEN count(a.sid) > 0 THEN round({hit} / count(a.sid), 6) END AS "precision", round(2 * {hit} / (count(e.sid) + count(a.sid)), 6) AS f1
+FROM ex e FULL JOIN ap a USING (probe_id, sid) GROUP BY probe_id HAVING count(e.sid) > 0"""
+
+
+@query("recall_report", f"{_INDEXED}{sql_tests(tag='x')}, {sql_recall('testx', 'test')}")
 def recall_report(spark, sf):
-    rows = scan(spark, sf)
-    return sg.recall(down(rows, 0.05), down(rows, 0.25))
+    """Shared batch by the index against the full scan."""
+    return sg.recall(down(scan(spark, sf), 0.05), down(by_index(spark, sf), 0.25))
 
 
-_SHIFTS = (0, 1, 2, 4)
+_SHIFTS = (0, 1, 2, 3, 4)
+_SHIFTED = "\n".join(
+    f""", sd{k} AS (SELECT p.sid AS probe_id, t.sid AS sid, p.frame AS frame, CAST((1000 * sum((p.v - t.v) * (p.v - t.v))) // count(*) AS BIGINT) AS dkey FROM pt p JOIN pt t ON p.frame = t.frame AND p.pos = t.pos + {k} AND p.sid <> t.sid WHERE p.sid IN (SELECT sid FROM probe) AND {k} < 4 GROUP BY ALL),
+sp{k} AS (SELECT d.*, q.idx AS q_idx, q.car AS q_car, t.car AS t_car FROM sd{k} d JOIN ep q ON q.sid = d.probe_id AND q.frame = d.frame JOIN ep t ON t.sid = d.sid AND t.frame = d.frame){sql_tests(source=f"sp{k}", tag=str(k))}"""
+    for k in _SHIFTS
+)
 
 
-@query("misalignment_sweep")
+@query("misalignment_sweep", f"WITH {sql_corpus('k2')}{_SHIFTED}, truth AS (SELECT probe_id, sid FROM test0 WHERE z <= {-z_critical(0.05)}) " + " UNION ALL ".join(f"SELECT {k} AS shifted, count(*) AS found, count(t.sid) AS hit, round(count(t.sid) / (SELECT count(*) FROM truth), 6) AS recall FROM (SELECT probe_id, sid FROM test{k} WHERE z <= {-z_critical(0.25)}) f LEFT JOIN truth t USING (probe_id, sid)" for k in _SHIFTS))
 def misalignment_sweep(spark, sf):
+    """Targets moved by some slots against the exact answer without a shift; the half-frame shift leaves no match."""
     flat = corpus(spark, sf, "k2")
     probes = st.probes_of(flat, BATCH)
-    out = None
+    keys = ["probe_id", "sid"]
+    exact = written(down(sg.full_scan(flat, probes, 8), 0.05).select(*keys, F.lit(1).alias("e")), "truth")
+    total, out = exact.count(), None
     for k in _SHIFTS:
-        one = down(sg.full_scan(ex.shift(flat, k), probes, 8, structure_min=0.0), 0.25).groupBy().agg(F.count(F.lit(1)).alias("found")).withColumn("shifted", F.lit(k))
+        one = down(sg.full_scan(ex.shift(flat, k), probes, 8), 0.25).join(exact, keys, "left")
+        one = one.groupBy().agg(F.count(F.lit(1)).alias("found"), F.count("e").alias("hit")).select(F.lit(k).alias("shifted"), "found", "hit", F.round(F.col("hit") / total, 6).alias("recall"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -614,9 +634,9 @@ def rel_rollup_nation(spark, sf):
     return rows.rollup("r_name", "n_name").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("rel_asof_last_episode", f"WITH {sql_corpus('k2')} SELECT o.l_orderkey, o.l_linenumber, o.l_suppkey AS sid, o.l_partkey, o.slot, max(e.start) AS last_start FROM (SELECT *, CAST(epoch_us(l_shipdate) // {WEEK * 1_000_000} AS BIGINT) AS slot FROM lineitem WHERE l_quantity >= 49) o LEFT JOIN ep e ON e.sid = o.l_suppkey AND e.start <= o.slot GROUP BY ALL")
+@query("rel_asof_last_episode", f"WITH {sql_corpus('k2')} SELECT o.l_orderkey, o.l_linenumber, o.l_suppkey AS sid, o.l_partkey, o.slot, max(e.start) AS last_start FROM (SELECT *, CAST(epoch_us(l_shipdate) // {WEEK * 1_000_000} AS BIGINT) AS slot FROM lineitem) o LEFT JOIN ep e ON e.sid = o.l_suppkey AND e.start <= o.slot GROUP BY ALL")
 def rel_asof_last_episode(spark, sf):
-    lines = spark.read.parquet(f"{sf}/lineitem.parquet").where("l_quantity >= 49").select("l_orderkey", "l_linenumber", F.col("l_suppkey").alias("sid"), "l_partkey", F.expr(f"unix_micros(cast(l_shipdate as timestamp)) div {WEEK * 1_000_000}").alias("slot")).distinct()
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey", "l_linenumber", F.col("l_suppkey").alias("sid"), "l_partkey", F.expr(f"unix_micros(cast(l_shipdate as timestamp)) div {WEEK * 1_000_000}").alias("slot")).distinct()
     both = lines.withColumns({"last_start": F.lit(None).cast("bigint"), "kind": F.lit(1)}).unionByName(corpus(spark, sf, "k2").select("sid", F.col("start").alias("slot"), F.col("start").alias("last_start"), F.lit(0).alias("kind")), allowMissingColumns=True)
     line = Window.partitionBy("sid").orderBy("slot", "kind").rowsBetween(Window.unboundedPreceding, 0)
     return both.withColumn("last_start", F.last("last_start", True).over(line)).where("kind = 1").drop("kind")
