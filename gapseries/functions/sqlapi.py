@@ -6,16 +6,15 @@ from pyspark.sql import SparkSession
 
 from ..runtime import ship_code
 from ..settings import z_critical
+from . import trend
 
-_S = "aggregate(transform(d, (x, i) -> aggregate(slice(d, i + 2, size(d)), 0L, (s, y) -> s + CAST(sign(y - x) AS BIGINT))), 0L, (s, r) -> s + r)"
-_TIES = "aggregate(transform(array_distinct(d), v -> CAST(size(filter(d, x -> x = v)) AS BIGINT)), 0L, (s, t) -> s + t * (t - 1) * (2 * t + 5))"
 _N = "(CAST(size(d) AS BIGINT) + g)"
 
 FUNCTIONS = {
-    "trail_s": ("d ARRAY<DOUBLE>", "BIGINT", _S),
-    "trail_var": ("d ARRAY<DOUBLE>, g BIGINT", "DOUBLE", f"({_N} * ({_N} - 1) * (2 * {_N} + 5) - g * (g - 1) * (2 * g + 5) - {_TIES}) / 18.0D"),
+    "trail_s": ("d ARRAY<DOUBLE>", "BIGINT", trend.S_SQL),
+    "trail_var": ("d ARRAY<DOUBLE>, g BIGINT", "DOUBLE", f"({_N} * ({_N} - 1) * (2 * {_N} + 5) - g * (g - 1) * (2 * g + 5) - ({trend.TIES_SQL})) / 18.0D"),
     "trail_z": ("d ARRAY<DOUBLE>, g BIGINT", "DOUBLE", "CASE WHEN trail_s(d) = 0 OR trail_var(d, g) <= 0 THEN 0D ELSE (trail_s(d) - sign(trail_s(d))) / sqrt(trail_var(d, g)) END"),
-    "trail_strict": ("d ARRAY<DOUBLE>", "BOOLEAN", "size(d) >= 2 AND forall(zip_with(slice(d, 1, size(d) - 1), slice(d, 2, size(d)), (x, y) -> y < x), b -> b)"),
+    "trail_strict": ("d ARRAY<DOUBLE>", "BOOLEAN", trend.STRICT_SQL),
     "trail_tau": ("d ARRAY<DOUBLE>", "DOUBLE", "CASE WHEN size(d) > 1 THEN trail_s(d) / (size(d) * (size(d) - 1) / 2) END"),
 }
 

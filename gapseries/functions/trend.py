@@ -11,6 +11,14 @@ from ..settings import z_critical
 from .columns import let
 
 
+#: The tests of a trail ``d`` as SQL text, for plans (one expression to parse instead of many calls) and SQL functions.
+S_SQL = "aggregate(transform(d, (x, i) -> aggregate(slice(d, i + 2, size(d)), 0L, (a, y) -> a + CASE WHEN y > x THEN 1L WHEN y < x THEN -1L ELSE 0L END)), 0L, (a, r) -> a + r)"
+TIES_SQL = "CASE WHEN size(array_distinct(d)) = size(d) THEN 0L ELSE aggregate(transform(array_distinct(d), v -> CAST(size(filter(d, x -> x = v)) AS BIGINT)), 0L, (a, t) -> a + t * (t - 1) * (2 * t + 5)) END"
+STRICT_SQL = "size(d) >= 2 AND forall(zip_with(slice(d, 1, size(d) - 1), slice(d, 2, size(d)), (x, y) -> y < x), b -> b)"
+SPREAD_SQL = {"as_ties": "(n + g) * (n + g - 1) * (2 * (n + g) + 5) - g * (g - 1) * (2 * g + 5)", "drop": "n * (n - 1) * (2L * n + 5)"}
+Z_SQL = "CASE WHEN s = 0 OR var <= 0 THEN 0D WHEN s > 0 THEN (s - 1) / sqrt(var) ELSE (s + 1) / sqrt(var) END"
+
+
 def later(a: Column, i: Column) -> Column:
     """Entries behind place i (from 0)."""
     return F.slice(a, i + 2, F.size(a))
@@ -77,6 +85,31 @@ def tau(s: Column, n: Column) -> Column:
     return F.when(n > 1, s / (n * (n - 1) / 2))
 
 
+def tau_b(s: Column, n: Column, ties: Column) -> Column:
+    """Kendall's tau with the pairs of equal values taken out; ``ties`` is their number."""
+    pairs = n * (n - 1) / 2
+    return F.when(pairs > ties, s / F.sqrt((pairs - ties) * pairs))
+
+
+def tied_pairs(d: Column) -> Column:
+    """Pairs of equal values."""
+    sizes = F.transform(F.array_distinct(d), lambda v: F.size(F.filter(d, lambda x: x == v)).cast("bigint"))
+    return F.aggregate(sizes, F.lit(0).cast("bigint"), lambda s, t: s + F.call_function("div", t * (t - 1), F.lit(2).cast("bigint")))
+
+
+def median_of(a: Column) -> Column:
+    """Median of an array; null without entries."""
+    order = F.array_sort(a)
+    n = F.size(order)
+    mid = lambda k: F.get(order, k.cast("int"))
+    return F.when(n > 0, (mid(F.floor((n - 1) / 2)) + mid(F.floor(n / 2))) / 2)
+
+
+def intercept(d: Column, t: Column, slope: Column) -> Column:
+    """Median of what the slope leaves of the values."""
+    return median_of(F.zip_with(d, t, lambda x, y: x.cast("double") - slope * y))
+
+
 def theil_sen(d: Column, t: Column) -> Column:
     """Median of the slopes between all pairs of points."""
     points = F.arrays_zip(d.alias("d"), t.alias("t"))

@@ -152,12 +152,8 @@ def distance(sv: int, n_windows: int) -> Column:
     Histograms of ``n_windows`` words differ by 2 * n_windows**2 at most, which counts the two
     spreads in full.
     """
-    total = F.lit(0).cast("bigint")
-    for p in range(sv):
-        shift = F.col(f"q_level_{p}") - F.col(f"level_{p}")
-        apart = F.get(F.col(f"lut_{p}"), F.col(f"code_{p}")) * (F.col(f"q_spread_{p}") + F.col(f"spread_{p}"))
-        total = total + shift * shift + F.call_function("div", apart, F.lit(2 * n_windows * n_windows).cast("bigint"))
-    return F.call_function("div", 1000 * total, F.lit(sv).cast("bigint"))
+    parts = [f"(q_level_{p} - level_{p}) * (q_level_{p} - level_{p}) + (get(lut_{p}, code_{p}) * (q_spread_{p} + spread_{p})) div {2 * n_windows * n_windows}L" for p in range(sv)]
+    return F.expr(f"(1000 * ({' + '.join(parts)})) div {sv}L")
 
 
 def coding_error(hist: DataFrame, book: list[list[float]]) -> DataFrame:

@@ -50,15 +50,13 @@ def overlap_pairs(probes: DataFrame, flat: DataFrame, overlap_min: float, bucket
     episode has one match at most, so the structural score is at most twice the probe's episodes
     over those of both: series that cannot reach ``structure_min`` leave before any distance.
     """
-    first = lambda s: F.expr(f"{s} div {bucket}")
-    buckets = lambda s, n: F.sequence(F.expr(f"{s} div {bucket}"), F.expr(f"({s} + {n} - 1) div {bucket}"))
-    q = probes.withColumns({"q_first": first("q_start"), "bucket": F.explode(buckets("q_start", "q_len"))})
-    t = flat.withColumns({"t_first": first("start"), "bucket": F.explode(buckets("start", "len"))})
-    ends = (F.col("q_start"), F.col("q_start") + F.col("q_len"), F.col("start"), F.col("start") + F.col("len"))
-    pairs = t.join(F.broadcast(q), ["bucket", *on]).where((F.col("bucket") == F.greatest("q_first", "t_first")) & (F.col("sid") != F.col("probe_id")))
-    if structure_min > 0:
-        pairs = pairs.where(2 * F.col("q_car") >= structure_min * (F.col("q_car") + F.col("car")))
-    return pairs.withColumns({"ov": overlap_points(*ends), "frac": overlap_fraction(*ends)}).where(F.col("frac") > overlap_min).drop("bucket", "q_first", "t_first")
+    buckets = lambda s, n: f"explode(sequence({s} div {bucket}, ({s} + {n} - 1) div {bucket})) AS bucket"
+    q = probes.selectExpr("*", f"q_start div {bucket} AS q_first", buckets("q_start", "q_len"))
+    t = flat.selectExpr("*", f"start div {bucket} AS t_first", buckets("start", "len"))
+    shared = "greatest(0L, least(q_start + q_len, start + len) - greatest(q_start, start))"
+    early = f" AND 2 * q_car >= {structure_min} * (q_car + car)" if structure_min > 0 else ""
+    pairs = t.join(F.broadcast(q), ["bucket", *on]).where(f"bucket = greatest(q_first, t_first) AND sid <> probe_id{early}")
+    return pairs.selectExpr("*", f"{shared} AS ov", f"2 * {shared} / (q_len + len) AS frac").where(F.col("frac") > overlap_min).drop("bucket", "q_first", "t_first")
 
 
 def resolve(pairs: DataFrame, matching: str = "per_probe") -> DataFrame:
@@ -107,10 +105,10 @@ def distance_key(m: int | None = None) -> Column:
     shifted = F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("bigint") - y.cast("bigint")), zero, add, mean)
     if m is None or m > UNROLLED:
         return shifted
-    steps = [F.get("q_vals", F.lit(k)).cast("bigint") - F.get("vals", F.lit(k)).cast("bigint") for k in range(m)]
-    total = sum((F.coalesce(d * d, F.lit(0).cast("bigint")) for d in steps), F.lit(0).cast("bigint"))
-    n = sum((d.isNotNull().cast("bigint") for d in steps), F.lit(0).cast("bigint"))
-    return F.when(F.col("q_start") == F.col("start"), F.call_function("div", 1000 * total, F.nullif(n, F.lit(0).cast("bigint")))).otherwise(shifted)
+    step = [f"(bigint(get(q_vals, {k})) - bigint(get(vals, {k})))" for k in range(m)]
+    total = " + ".join(f"coalesce({d} * {d}, 0L)" for d in step)
+    n = " + ".join(f"if(isnull({d}), 0L, 1L)" for d in step)
+    return F.when(F.col("q_start") == F.col("start"), F.expr(f"(1000 * ({total})) div nullif({n}, 0L)")).otherwise(shifted)
 
 
 def episode_distance(q: Column, t: Column, kind: str = "euclid", w_value: float = 1.0, w_imputed: float = 1.0, w_masked: float = 0.0, normalised: bool = False) -> Column:

@@ -45,7 +45,7 @@ class Index:
     next_id: int
     batches: list
     added: list
-    files: int = 4
+    files: int = 1
     uniform: int | None = None
 
     @property
@@ -106,7 +106,7 @@ def _add(flat: DataFrame, index: Index) -> Index:
     return replace(index, batches=[*index.batches, batch], added=[*index.added, batch], uniform=same)
 
 
-def build(flat: DataFrame, path: str, m: int, sv: int, window: int, leaves: int = DEFAULT.leaves, share: float = DEFAULT.sample_share, codebook: int = DEFAULT.codebook, method: str = "frequent", files: int = 4) -> Index:
+def build(flat: DataFrame, path: str, m: int, sv: int, window: int, leaves: int = DEFAULT.leaves, share: float = DEFAULT.sample_share, codebook: int = DEFAULT.codebook, method: str = "frequent", files: int = 1) -> Index:
     """Bounds and codebook from a sample of whole series, then every episode coded and stored."""
     spark = flat.sparkSession
     some = sg.sampled(flat, share)

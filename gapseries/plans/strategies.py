@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions import trend
 from ..operators import structure as st
-from ..settings import DEFAULT
+from ..settings import DEFAULT, z_critical
 from . import routing
 
 
@@ -38,24 +38,25 @@ def trails(points: DataFrame, m: int, expected: str = "q_car") -> DataFrame:
 
     One grouping serves trail and trend; over a corpus bucketed by series it needs no exchange.
     """
-    cells = F.sort_array(F.collect_list(F.struct("q_idx", "q_start", "q_len", "dkey")))
-    part = lambda k: F.transform("cells", lambda c: c[k])
-    place = F.pmod("q_start", F.lit(m))
-    on_grid = (F.min("q_len") == m) & (F.max("q_len") == m) & (F.min(place) == F.max(place))
-    span = F.call_function("div", F.max("q_start") - F.min("q_start"), F.lit(m)) + 1 - F.count(F.lit(1))
-    rows = points.groupBy("probe_id", "sid").agg(cells.alias("cells"), F.count(F.lit(1)).cast("int").alias("n"), F.max(expected).alias("q_car"), F.max("car").alias("t_car"), on_grid.alias("on_grid"), span.alias("span"))
-    rows = rows.withColumn("structure", st.structural_score(F.col("n"), F.col("q_car"), F.col("t_car")))
-    rows = rows.select("probe_id", "sid", "q_car", "t_car", *(part(k).alias(a) for a, k in (("d", "dkey"), ("t", "q_start"), ("lens", "q_len"), ("q_idx", "q_idx"))), "n", "structure", "on_grid", "span")
-    gaps = F.aggregate(trend.gap_points(F.col("t"), F.col("lens"), m), F.lit(0).cast("bigint"), lambda s, x: s + x)
+    span = f"(max(q_start) - min(q_start)) div {m} + 1 - count(1)"
+    on_grid = f"min(q_len) = {m} AND max(q_len) = {m} AND min(pmod(q_start, {m})) = max(pmod(q_start, {m}))"
+    rows = points.groupBy("probe_id", "sid").agg(
+        F.expr("sort_array(collect_list(struct(q_idx, q_start, q_len, dkey)))").alias("cells"), F.expr("int(count(1))").alias("n"), F.max(expected).alias("q_car"), F.max("car").alias("t_car"), F.expr(on_grid).alias("on_grid"), F.expr(span).alias("span")
+    )
+    rows = rows.selectExpr(
+        "probe_id", "sid", "q_car", "t_car", "transform(cells, c -> c.dkey) AS d", "transform(cells, c -> c.q_start) AS t", "transform(cells, c -> c.q_len) AS lens", "transform(cells, c -> c.q_idx) AS q_idx",
+        "n", "least(1.0D, 2 * n / (q_car + t_car)) AS structure", "on_grid", "span",
+    )
     # on a grid of episode lengths the gap points are what the trail's span leaves
-    return rows.withColumn("g", F.when(F.col("on_grid"), F.col("span")).otherwise(gaps)).drop("on_grid", "span")
+    gaps = f"aggregate(zip_with(zip_with(slice(t, 1, size(t) - 1), slice(t, 2, size(t)), (a, b) -> b - a), slice(lens, 1, size(t) - 1), (x, k) -> greatest(0L, bigint(floor((x - k) / {m})))), 0L, (a, x) -> a + x)"
+    return rows.withColumn("g", F.expr(f"CASE WHEN on_grid THEN span ELSE {gaps} END")).drop("on_grid", "span")
 
 
 def tested(rows: DataFrame, gap_variance: str = "as_ties") -> DataFrame:
-    """Trails with S, variance, Z, tau and the strict verdict."""
-    rows = rows.withColumns({"s": trend.mk_s(F.col("d")), "ties": trend.tie_term(F.col("d")), "strict": trend.is_strict(F.col("d"))})
-    rows = rows.withColumn("var", trend.mk_var(F.col("n"), F.col("g"), F.col("ties"), gap_variance))
-    return rows.withColumn("z", trend.mk_z(F.col("s"), F.col("var")))
+    """Trails with S, variance, Z and the strict verdict."""
+    # the generator keeps later filters from computing the quadratic part once more
+    rows = rows.select("*", F.expr(f"inline(array(struct({trend.S_SQL} AS s, {trend.TIES_SQL} AS ties, {trend.STRICT_SQL} AS strict)))"))
+    return rows.withColumn("var", F.expr(f"({trend.SPREAD_SQL[gap_variance]} - ties) / 18.0D")).withColumn("z", F.expr(trend.Z_SQL))
 
 
 def filtered(rows: DataFrame, structure_min: float = DEFAULT.structure_min, min_points: int = DEFAULT.min_points) -> DataFrame:
@@ -63,9 +64,24 @@ def filtered(rows: DataFrame, structure_min: float = DEFAULT.structure_min, min_
     return rows.where((F.col("structure") >= structure_min) & (F.col("n") >= min_points))
 
 
-def full_scan(flat: DataFrame, probes: DataFrame, m: int, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min) -> DataFrame:
-    """Exact answer: every episode of the corpus meets every probe."""
-    return tested(filtered(trails(trail_points(probes, flat, m, structure_min=structure_min), m), structure_min), gap_variance)
+def full_scan(flat: DataFrame, probes: DataFrame, m: int, gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min, min_points: int = DEFAULT.min_points) -> DataFrame:
+    """Exact answer: every episode of the corpus meets every probe. Strict questions need two points only, the trend test three."""
+    return tested(filtered(trails(trail_points(probes, flat, m, structure_min=structure_min), m), structure_min, min_points), gap_variance)
+
+
+def able(rows: DataFrame, alpha: float, gap_variance: str = "as_ties") -> DataFrame:
+    """Trails that could be significant with their numbers of values and gap points, whatever the distances: before the test."""
+    n, g = F.col("n").cast("bigint"), F.col("g")
+    var = (trend.spread(n) if gap_variance == "drop" else trend.spread(n + g) - trend.spread(g)) / 18.0
+    most = F.when(var > 0, (n * (n - 1) / 2 - 1) / F.sqrt(var)).otherwise(0.0)
+    return rows.where(most >= z_critical(alpha) - 1e-9)
+
+
+def topk(rows: DataFrame, k: int, by: str = "z") -> DataFrame:
+    """The ``k`` best of each probe, ranked by z, by the slope, by the last distance or by the structural score; then by series."""
+    order = {"z": F.round("z", 6), "slope": F.round(trend.theil_sen(F.transform("d", lambda x: F.sqrt(x / F.lit(1000.0))), F.col("t")), 6), "d_last": F.element_at("d", -1), "structure": -F.round("structure", 6)}[by]
+    ranked = rows.withColumn("_by", order).withColumn("rank", F.row_number().over(Window.partitionBy("probe_id").orderBy("_by", "sid")))
+    return ranked.where(F.col("rank") <= k).drop("_by")
 
 
 #: Accuracy of the quantile sketch that places leaf bounds: exact up to as many sampled starts.

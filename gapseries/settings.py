@@ -13,21 +13,20 @@ class Settings:
     alpha_exact: float = 0.05
     alpha_approximate: float = 0.25
     gap_variance: str = "as_ties"
-    gap_rounding: str = "floor"
-    unmatched: str = "skip"
     matching: str = "per_probe"
     overlap_min: float = 0.5
     structure_min: float = 0.5
     min_points: int = 3
+    min_points_strict: int = 2
+    short_points: int = 5
     w_value: float = 1.0
     w_imputed: float = 1.0
     w_masked: float = 0.0
-    sub_vectors: int = 8
     codebook: int = 32
     alphabet: int = 2
     segments: int = 2
     batch: int = 33
-    knn_k: int = 2000
+    knn_factor: int = 10
     rank_weights: tuple[float, float, float] = (1 / 3, 1 / 3, 1 / 3)
     skip_share: float = 0.2
     keep: float = 0.4

@@ -58,10 +58,10 @@ def corpus(spark: SparkSession, sf: str, name: str, m: int | None = None, occupi
     return store.corpus(spark, (sf, name, m, occupied, cumulative), lambda: extracted(spark, sf, name, m, occupied, cumulative), name)
 
 
-def scan(spark: SparkSession, sf: str, name: str = "k2", gap_variance: str = "as_ties", m: int | None = None, occupied: int | None = None) -> DataFrame:
+def scan(spark: SparkSession, sf: str, name: str = "k2", gap_variance: str = "as_ties", m: int | None = None, occupied: int | None = None, min_points: int = DEFAULT.min_points, copies: int = 1) -> DataFrame:
     """Exact full scan of a corpus for the batch of its lowest ids."""
-    flat = corpus(spark, sf, name, m, occupied)
-    return sg.full_scan(flat, st.probes_of(flat, BATCH), m or CORPORA[name][6], gap_variance)
+    flat = replicated(spark, sf, name, m, occupied, copies)
+    return sg.full_scan(flat, st.probes_of(flat, BATCH), m or CORPORA[name][6], gap_variance, min_points=min_points)
 
 
 def sql_corpus(name: str, m: int | None = None, occupied: int | None = None, cumulative: bool = True, batch: int = BATCH, copies: int = 1) -> str:
@@ -92,7 +92,7 @@ steps{tag} AS (SELECT probe_id, sid, bool_and(prior IS NULL OR dkey < prior) AS
   (SELECT *, lag(dkey) OVER (PARTITION BY probe_id, sid ORDER BY frame) AS prior FROM {source}) GROUP BY ALL),
 tied{tag} AS (SELECT probe_id, sid, sum(t * (t - 1) * (2 * t + 5)) AS ties FROM (SELECT probe_id, sid, dkey, count(*) AS t FROM {source} GROUP BY ALL) GROUP BY ALL),
 mk{tag} AS (SELECT tr.*, tr.n AS n_, s, ties, strict, rising FROM tr{tag} tr JOIN pairs{tag} USING (probe_id, sid) JOIN tied{tag} USING (probe_id, sid) JOIN steps{tag} USING (probe_id, sid)),
-mv{tag} AS (SELECT *, {var} AS var FROM mk{tag}),
+mkv{tag} AS (SELECT *, {var} AS var FROM mk{tag}),
 test{tag} AS (SELECT *, CASE WHEN s = 0 OR var <= 0 THEN 0.0 WHEN s > 0 THEN (s - 1) / sqrt(var) ELSE (s + 1) / sqrt(var) END AS z FROM mkv{tag})"""
 
 
@@ -260,9 +260,16 @@ for _q, (_name, _gaps, _alpha) in _TESTS.items():
     )
 
 
-@query("strict_converging", f"WITH {sql_corpus('k2w')}{sql_tests()} SELECT {RESULT} FROM test WHERE strict")
+@query("strict_converging", f"WITH {sql_corpus('k2w')}{sql_tests(min_points=2)} SELECT {RESULT} FROM test WHERE strict")
 def strict_converging(spark, sf):
-    return result(scan(spark, sf, "k2w").where("strict"))
+    return result(scan(spark, sf, "k2w", min_points=DEFAULT.min_points_strict).where("strict"))
+
+
+@query("strict_short_trails", f"WITH {sql_corpus('k3')}{sql_tests(min_points=2)} SELECT {RESULT}, n < 5 AS short FROM test WHERE strict")
+def strict_short_trails(spark, sf):
+    """Strict answers on short series; trails too short for the trend test are flagged."""
+    rows = scan(spark, sf, "k3", min_points=DEFAULT.min_points_strict).where("strict")
+    return rows.select("probe_id", "sid", "n", "g", "s", F.round("z", 6).alias("z"), (F.col("n") < DEFAULT.short_points).alias("short"))
 
 
 @query("diverging", f"WITH {sql_corpus('k2')}{sql_tests('drop')} SELECT {RESULT} FROM test WHERE z >= {z_critical(0.05)}")
@@ -270,9 +277,9 @@ def diverging(spark, sf):
     return result(scan(spark, sf, "k2", "drop").where(trend.verdict(F.col("z"), 0.05) == "up"))
 
 
-@query("strict_diverging", f"WITH {sql_corpus('k2w')}{sql_tests()} SELECT {RESULT} FROM test WHERE rising")
+@query("strict_diverging", f"WITH {sql_corpus('k2w')}{sql_tests(min_points=2)} SELECT {RESULT} FROM test WHERE rising")
 def strict_diverging(spark, sf):
-    return result(scan(spark, sf, "k2w").where(trend.is_strictly_diverging(F.col("d"))))
+    return result(scan(spark, sf, "k2w", min_points=DEFAULT.min_points_strict).where(trend.is_strictly_diverging(F.col("d"))))
 
 
 @query("theil_sen", f"WITH {sql_corpus('k2w')}{sql_tests()} SELECT a.probe_id, a.sid, round(median((sqrt(b.dkey / 1000.0) - sqrt(a.dkey / 1000.0)) / (b.q_start - a.q_start)), 6) AS slope FROM tp a JOIN tp b ON a.probe_id = b.probe_id AND a.sid = b.sid AND a.frame < b.frame WHERE (a.probe_id, a.sid) IN (SELECT (probe_id, sid) FROM tr) GROUP BY ALL")
@@ -380,9 +387,10 @@ def replicated(spark: SparkSession, sf: str, name: str = "k2", m: int | None = N
     return store.corpus(spark, (sf, name, m, occupied, copies), make, f"{name}_{copies}")
 
 
-def by_index(spark: SparkSession, sf: str, batch: int = BATCH, name: str = "k2", gap_variance: str = "as_ties", **how) -> DataFrame:
+def by_index(spark: SparkSession, sf: str, batch: int = BATCH, name: str = "k2", gap_variance: str = "as_ties", m: int | None = None, occupied: int | None = None, copies: int = 1, **how) -> DataFrame:
     """Trend statistics of a batch by the stored index."""
-    return ix.converging(spark, stored_index(spark, sf, name), st.probes_of(corpus(spark, sf, name), batch), gap_variance, **how)
+    probes = st.probes_of(replicated(spark, sf, name, m, occupied, copies), batch)
+    return ix.converging(spark, stored_index(spark, sf, name, m, occupied, copies), probes, gap_variance, **how)
 
 
 def _index(spark, sf, batch=BATCH):
@@ -649,13 +657,13 @@ def rel_json_measure(spark, sf):
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     """Query name -> function of (spark, sf_dir)."""
-    from . import experiments, maintenance  # noqa: F401  they register their queries
+    from . import experiments, maintenance, reports  # noqa: F401  they register their queries
 
     return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
     """Query name -> DuckDB SQL."""
-    from . import experiments, maintenance  # noqa: F401  they register their queries
+    from . import experiments, maintenance, reports  # noqa: F401  they register their queries
 
     return dict(SQL)
