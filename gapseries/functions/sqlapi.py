@@ -22,32 +22,48 @@ FUNCTIONS = {
 class Converging:
     """Handler of the table function ``converging(TABLE(points) PARTITION BY (probe_id, sid) ORDER BY (q_idx), alpha)``.
 
-    The points carry probe_id, sid and dkey. One row leaves for each group whose trail falls
+    The points carry probe_id, sid and dkey, and may carry ``gap``, the gap points in front of the
+    entry; gap points count as one more tied group. One row leaves for each group whose trail falls
     significantly; the state of a group is its trail.
     """
 
     def __init__(self):
-        self.key, self.trail, self.alpha = None, [], 0.05
+        self.key, self.trail, self.gaps, self.alpha = None, [], 0, 0.05
 
     def eval(self, row, alpha: float):
         self.key, self.alpha = (row["probe_id"], row["sid"]), alpha
         self.trail.append(row["dkey"])
+        if "gap" in row:
+            self.gaps += row["gap"] or 0
 
     def terminate(self):
-        d = self.trail
+        from collections import Counter
+
+        d, g = self.trail, self.gaps
         n = len(d)
         if n < 2:
             return
         s = sum((y > x) - (y < x) for i, x in enumerate(d) for y in d[i + 1 :])
-        sizes = {v: d.count(v) for v in set(d)}.values()
-        var = (n * (n - 1) * (2 * n + 5) - sum(t * (t - 1) * (2 * t + 5) for t in sizes)) / 18
+        spread = lambda t: t * (t - 1) * (2 * t + 5)
+        var = (spread(n + g) - spread(g) - sum(map(spread, Counter(d).values()))) / 18
         z = 0.0 if s == 0 or var <= 0 else (s - (1 if s > 0 else -1)) / var**0.5
         if z <= -z_critical(self.alpha):
             yield (*self.key, n, s, z)
 
 
+class ExplainQuery:
+    """Handler of the table function ``explain_convergence(text, m)``: the plan of a text, one step a row."""
+
+    def eval(self, text: str, m: int):
+        from ..plans.planner import explain
+
+        for line in explain(text, m).split("\n"):
+            step, _, what = line.partition(". ")
+            yield int(step), what
+
+
 def register(spark: SparkSession) -> None:
-    """Define the functions in a session; the table function leaves gap points out of the variance."""
+    """Define the functions in a session."""
     from pyspark.sql.functions import udtf
 
     ship_code(spark)
@@ -55,3 +71,4 @@ def register(spark: SparkSession) -> None:
     for name, (args, kind, body) in FUNCTIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({args}) RETURNS {kind} RETURN {body}")
     spark.udtf.register("converging", udtf(Converging, returnType="probe_id BIGINT, sid BIGINT, n INT, s BIGINT, z DOUBLE"))
+    spark.udtf.register("explain_convergence", udtf(ExplainQuery, returnType="step INT, what STRING"))

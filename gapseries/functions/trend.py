@@ -106,8 +106,9 @@ def median_of(a: Column) -> Column:
 
 
 def intercept(d: Column, t: Column, slope: Column) -> Column:
-    """Median of what the slope leaves of the values."""
-    return median_of(F.zip_with(d, t, lambda x, y: x.cast("double") - slope * y))
+    """Median value less the slope at the median time."""
+    whole = lambda a: F.transform(a, lambda x: x.cast("double"))
+    return median_of(whole(d)) - slope * median_of(whole(t))
 
 
 def theil_sen(d: Column, t: Column) -> Column:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from .functions import sqlapi, trend
@@ -105,6 +106,22 @@ def sql_table_function(spark, sf):
     return spark.sql("SELECT probe_id, sid, n, s, round(z, 6) AS z FROM converging(TABLE({points}) PARTITION BY (probe_id, sid) ORDER BY (q_idx), 0.05)", points=points)
 
 
+@query("sql_table_function_gaps", f"WITH {sql_corpus('k2')}{sql_tests(structure_min=0.0)} SELECT probe_id, sid, CAST(n AS INTEGER) AS n, CAST(s AS BIGINT) AS s, round(z, 6) AS z FROM test WHERE z <= {-z_critical(0.05)}")
+def sql_table_function_gaps(spark, sf):
+    """The table function with gap points in the variance."""
+    sqlapi.register(spark)
+    flat = corpus(spark, sf, "k2")
+    before = F.lag("q_start").over(Window.partitionBy("probe_id", "sid").orderBy("q_idx"))
+    points = sg.trail_points(st.probes_of(flat, BATCH), flat, 8).select("probe_id", "sid", "q_idx", "dkey", F.coalesce(F.floor((F.col("q_start") - before) / 8) - 1, F.lit(0)).cast("bigint").alias("gap"))
+    return spark.sql("SELECT probe_id, sid, n, s, round(z, 6) AS z FROM converging(TABLE({points}) PARTITION BY (probe_id, sid) ORDER BY (q_idx), 0.05)", points=points)
+
+
+@query("explain_plan", "SELECT * FROM (VALUES (1, 'probes: batch'), (2, 'leave out probes that cannot reach |Z| = 1.1503'), (3, 'leaves: those of the probes'' episodes, tail 40% only'), (4, 'feature distances of overlapping episodes, one grouping by probe and series'), (5, 'at least 3 points'), (6, 'trend test at 0.25'), (7, 'min(trail) < 0.1')) v(step, what)")
+def explain_plan(spark, sf):
+    sqlapi.register(spark)
+    return spark.sql("SELECT * FROM explain_convergence('CONVERGE c TO EACH OF b BY STATISTICAL(0.25) IF MIN(TRAIL) < 0.1 USING INDEX KEEP 0.4', 8)")
+
+
 # ---- cost ---------------------------------------------------------------------------------
 
 

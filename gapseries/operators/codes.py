@@ -138,12 +138,14 @@ def frequent_codebook(hist: DataFrame, size: int = DEFAULT.codebook) -> list[lis
     return [list(r["hist"]) for r in rows]
 
 
-def tables(vals: list[int | None], sv: int, window: int, book: list[list[float]], segments: int = DEFAULT.segments, alphabet: int = DEFAULT.alphabet) -> list[tuple[list[int], int, int]]:
-    """For each piece of one probe episode: squared distance of its histogram to every codeword, level, spread."""
-    values = np.array([[0 if v is None else int(round(v)) for v in vals]], np.int64)
-    hist, level, spread = pieces(values, np.array([[v is not None for v in vals]]), sv, window, segments, alphabet)
-    d = np.rint(((hist[0][:, None, :] - np.array(book)) ** 2).sum(-1)).astype(np.int64)
-    return [(d[p].tolist(), int(level[0, p]), int(spread[0, p])) for p in range(sv)]
+def tables(vals: list[list[int | None]], sv: int, window: int, book: list[list[float]], segments: int = DEFAULT.segments, alphabet: int = DEFAULT.alphabet) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For each probe episode and piece: squared distance of its histogram to every codeword, level, spread."""
+    codebook = np.array(book)
+    lut, levels, spreads = np.zeros((len(vals), sv, len(book)), np.int64), np.zeros((len(vals), sv), np.int64), np.zeros((len(vals), sv), np.int64)
+    for rows, values, known in by_length(pa.array([[None if v is None else int(round(v)) for v in x] for x in vals], pa.list_(pa.int64()))):
+        hist, levels[rows], spreads[rows] = pieces(values, known, sv, window, segments, alphabet)
+        lut[rows] = np.rint(((hist[:, :, None, :] - codebook) ** 2).sum(-1)).astype(np.int64)
+    return lut, levels, spreads
 
 
 def distance(sv: int, n_windows: int) -> Column:

@@ -110,6 +110,16 @@ def rests(flat: DataFrame) -> DataFrame:
     return flat.select("sid", "idx", (after - F.col("start") - F.col("len")).alias("rest")).where("rest is not null")
 
 
+def select_series(flat: DataFrame, condition: Column) -> DataFrame:
+    """Series that fulfil a condition on their id, start or cardinality."""
+    return flat.where(condition)
+
+
+def scaled(flat: DataFrame, factor) -> DataFrame:
+    """All readings times a number."""
+    return flat.withColumn("vals", F.transform("vals", lambda x: x * factor))
+
+
 def slice_time(flat: DataFrame, first: int, last: int) -> DataFrame:
     """Episodes that start within [first, last]."""
     return flat.where(F.col("start").between(first, last))

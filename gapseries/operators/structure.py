@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -37,6 +38,13 @@ def probes_of(flat: DataFrame, batch: int | None = 33, ids: list | None = None)
     return rows.select(F.col("sid").alias("probe_id"), F.col("car").alias("q_car"), F.col("idx").alias("q_idx"), F.col("start").alias("q_start"), F.col("len").alias("q_len"), F.col("vals").alias("q_vals"))
 
 
+def local_probes(spark, rows: list, uniform: int | None = None) -> DataFrame:
+    """A batch of probe episodes that the driver holds, as a table to broadcast."""
+    kinds = {"probe_id": pa.int64(), "q_car": pa.int32(), "q_idx": pa.int32(), "q_start": pa.int64(), "q_len": pa.int32(), "q_vals": pa.list_(pa.int64())}
+    out = spark.createDataFrame(pa.table({c: pa.array([r[c] for r in rows], t) for c, t in kinds.items()}))
+    return out if uniform is None else out.withColumn("q_len", F.col("q_len").alias("q_len", metadata={"uniform": uniform}))
+
+
 def uniform_length(flat: DataFrame, column: str = "len") -> int | None:
     """Length that all episodes are known to have, from the column's metadata; None if nothing is known."""
     return flat.schema[column].metadata.get("uniform")

@@ -197,15 +197,12 @@ def balanced(spark: SparkSession, index: Index, skew: float = 4.0) -> Index:
 
 def coded_probes(spark: SparkSession, index: Index, some: list[Row]) -> DataFrame:
     """Probe episodes with the table rows of their pieces; as large as the batch, so it is broadcast."""
-    made = [cd.tables(r["q_vals"], index.sv, index.window, index.book) for r in some]
-    data = {
-        "probe_id": pa.array([r["probe_id"] for r in some], pa.int64()), "q_car": pa.array([r["q_car"] for r in some], pa.int32()), "q_idx": pa.array([r["q_idx"] for r in some], pa.int32()),
-        "q_start": pa.array([r["q_start"] for r in some], pa.int64()), "q_len": pa.array([r["q_len"] for r in some], pa.int32()),
-    }
+    lut, level, spread = cd.tables([r["q_vals"] for r in some], index.sv, index.window, index.book)
+    data = {c: pa.array([r[c] for r in some], t) for c, t in (("probe_id", pa.int64()), ("q_car", pa.int32()), ("q_idx", pa.int32()), ("q_start", pa.int64()), ("q_len", pa.int32()))}
+    words = len(index.book)
     for p in range(index.sv):
-        data[f"lut_{p}"] = pa.array([x[p][0] for x in made], pa.list_(pa.int64()))
-        data[f"q_level_{p}"] = pa.array([x[p][1] for x in made], pa.int64())
-        data[f"q_spread_{p}"] = pa.array([x[p][2] for x in made], pa.int64())
+        data[f"lut_{p}"] = pa.ListArray.from_arrays(pa.array(range(0, words * len(some) + 1, words), pa.int32()), pa.array(lut[:, p].ravel()))
+        data[f"q_level_{p}"], data[f"q_spread_{p}"] = pa.array(level[:, p]), pa.array(spread[:, p])
     return spark.createDataFrame(pa.table(data))
 
 
@@ -246,6 +243,14 @@ def lookup(spark: SparkSession, index: Index, probes: DataFrame, policy: str = "
     return points
 
 
+def with_structure(spark: SparkSession, found: DataFrame, chosen: routing.Selection) -> DataFrame:
+    """Where some probe episodes are left out, structure is the matched share of those that took part."""
+    if chosen.whole:
+        return found
+    taken = spark.createDataFrame(list(chosen.taken.items()) or [(None, None)], "probe_id bigint, q_taken int")
+    return found.join(F.broadcast(taken), "probe_id").withColumn("structure", F.col("n") / F.col("q_taken")).drop("q_taken")
+
+
 def converging(spark: SparkSession, index: Index, probes: DataFrame | list[Row], gap_variance: str = "as_ties", structure_min: float = DEFAULT.structure_min, side: str = "none", keep: float = 1.0, skip: float = 0.0, within: tuple[int, int] | None = None, min_points: int = DEFAULT.min_points) -> DataFrame:
     """Trend statistics of all candidates by feature distance; test them at the approximate level.
 
@@ -258,7 +263,5 @@ def converging(spark: SparkSession, index: Index, probes: DataFrame | list[Row],
     chosen = selection(index, probes, DEFAULT.overlap_min, side, keep, skip)
     whole = chosen.whole and within is None
     found = sg.trails(candidates(spark, index, chosen, structure_min=structure_min if whole else 0.0).drop("leaf"), index.m)
-    if not whole:
-        taken = spark.createDataFrame(list(chosen.taken.items()) or [(None, None)], "probe_id bigint, q_taken int")
-        found = found.join(F.broadcast(taken), "probe_id").withColumn("structure", F.col("n") / F.col("q_taken")).drop("q_taken")
+    found = with_structure(spark, found, chosen if whole else replace(chosen, whole=False))
     return sg.tested(sg.filtered(found, structure_min, min_points), gap_variance)

@@ -61,7 +61,8 @@ def corpus(spark: SparkSession, sf: str, name: str, m: int | None = None, occupi
 def scan(spark: SparkSession, sf: str, name: str = "k2", gap_variance: str = "as_ties", m: int | None = None, occupied: int | None = None, min_points: int = DEFAULT.min_points, copies: int = 1) -> DataFrame:
     """Exact full scan of a corpus for the batch of its lowest ids."""
     flat = replicated(spark, sf, name, m, occupied, copies)
-    return sg.full_scan(flat, st.probes_of(flat, BATCH), m or CORPORA[name][6], gap_variance, min_points=min_points)
+    probes = st.local_probes(spark, batch_of(spark, sf, name, m, occupied, copies), st.uniform_length(flat))
+    return sg.full_scan(flat, probes, m or CORPORA[name][6], gap_variance, min_points=min_points)
 
 
 def sql_corpus(name: str, m: int | None = None, occupied: int | None = None, cumulative: bool = True, batch: int = BATCH, copies: int = 1) -> str:
@@ -389,8 +390,20 @@ def replicated(spark: SparkSession, sf: str, name: str = "k2", m: int | None = N
 
 def by_index(spark: SparkSession, sf: str, batch: int = BATCH, name: str = "k2", gap_variance: str = "as_ties", m: int | None = None, occupied: int | None = None, copies: int = 1, **how) -> DataFrame:
     """Trend statistics of a batch by the stored index."""
-    probes = st.probes_of(replicated(spark, sf, name, m, occupied, copies), batch)
-    return ix.converging(spark, stored_index(spark, sf, name, m, occupied, copies), probes, gap_variance, **how)
+    rows = batch_of(spark, sf, name, m, occupied, copies)
+    few = set(sorted({r["probe_id"] for r in rows})[:batch])
+    return ix.converging(spark, stored_index(spark, sf, name, m, occupied, copies), [r for r in rows if r["probe_id"] in few], gap_variance, **how)
+
+
+_BATCHES: dict[tuple, list] = {}
+
+
+def batch_of(spark: SparkSession, sf: str, name: str = "k2", m: int | None = None, occupied: int | None = None, copies: int = 1) -> list:
+    """Episodes of the batch of probes of a stored corpus; what a user hands in, kept by the driver."""
+    key = (spark.sparkContext.applicationId, sf, name, m, occupied, copies)
+    if key not in _BATCHES:
+        _BATCHES[key] = routing.collected(st.probes_of(replicated(spark, sf, name, m, occupied, copies), BATCH))
+    return _BATCHES[key]
 
 
 def _index(spark, sf, batch=BATCH):
@@ -469,8 +482,8 @@ def indexed_single(spark, sf):
 @query("repeat_single", _INDEXED + sql_down(0.25))
 def repeat_single(spark, sf):
     """Every probe of the batch by a query of its own; what the shared batch is compared with."""
-    flat, index, path = corpus(spark, sf, "k2"), stored_index(spark, sf), fresh_path(spark, "singles")
-    rows = routing.collected(st.probes_of(flat, BATCH))
+    index, path = stored_index(spark, sf), fresh_path(spark, "singles")
+    rows = batch_of(spark, sf)
     for probe in sorted({r["probe_id"] for r in rows}):
         result(down(ix.converging(spark, index, [r for r in rows if r["probe_id"] == probe]), 0.25)).write.mode("append").parquet(path)
     return spark.read.parquet(path)
