@@ -356,7 +356,7 @@ def rel_ntile(spark, sf):
 @query("rel_lateral_topk", f"{_FULL} SELECT p.sid AS probe_id, x.sid AS sid, x.z AS z FROM probe p, LATERAL (SELECT sid, round(z, 6) AS z FROM test WHERE probe_id = p.sid ORDER BY round(z, 6), sid LIMIT 3) x")
 def rel_lateral_topk(spark, sf):
     """The three strongest series of each probe by a correlated subquery."""
-    rows = scan(spark, sf).select(F.col("probe_id").alias("q"), "sid", F.round("z", 6).alias("z"))
+    rows = written(scan(spark, sf).select(F.col("probe_id").alias("q"), "sid", F.round("z", 6).alias("z")), "lateral")
     probes = spark.createDataFrame(sorted({(r["probe_id"],) for r in batch_of(spark, sf)}), "probe_id bigint")
     best = rows.where(F.col("q") == F.col("probe_id").outer()).orderBy("z", "sid").limit(3)
     return probes.lateralJoin(best).select("probe_id", "sid", "z")
