@@ -26,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import discard, ship_code, written
@@ -42,8 +42,9 @@ BLOCK = 1024
 BAG_WIDTHS = ((512, 256), (2048, 1024), (1 << 62, 4096))
 
 SEPARATOR = np.array([not (48 <= c <= 57 or 65 <= c <= 90 or 97 <= c <= 122 or c >= 128) for c in range(256)])
-_PLACE_BITS = U64(24)
-_PLACE = U64((1 << 24) - 1)
+#: A shingle's hash and its place share one number; texts of up to 2**32 shingles keep both apart.
+_PLACE_BITS = U64(32)
+_PLACE = U64((1 << 32) - 1)
 _TOP = U64((1 << 64) - 1)
 
 
@@ -406,11 +407,16 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY) -> DataFram
 
 
 def keep_one(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """The rows of ``docs`` whose doc_id names their class; of rows equal in id and text one stays; rows without id stay."""
-    names = near_duplicates(docs, similarity).where("doc_id = class_id").select("doc_id").distinct()
-    names = written(names, "kept-ids")
-    kept = docs.join(names, "doc_id", "left_semi").withColumn("_copy", F.row_number().over(Window.partitionBy("doc_id", F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))).orderBy(F.lit(0))))
-    return kept.where("_copy = 1").drop("_copy").unionByName(docs.where("doc_id is null"))
+    """The rows of ``docs`` whose doc_id names their class; of rows equal in id and text the first by its columns stays; rows without id stay.
+
+    Only rows of a repeated id are compared; copies of one row meet in the map-side part of the aggregate.
+    """
+    names = written(near_duplicates(docs, similarity).where("doc_id = class_id").groupBy("doc_id").agg(F.count(F.lit(1)).alias("_rows")), "kept-ids")
+    kept = docs.join(names.where("_rows = 1").select("doc_id"), "doc_id", "left_semi")
+    digest = F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
+    again = docs.join(names.where("_rows > 1").select("doc_id"), "doc_id", "left_semi").groupBy("doc_id", digest.alias("_digest")).agg(F.min_by(row, F.to_json(row)).alias("_row"))
+    return kept.unionByName(again.select("_row.*")).unionByName(docs.where("doc_id is null")).select(*(f"`{c}`" for c in docs.columns))
 
 
 def op3_near_duplicates(spark, sf_dir: str) -> DataFrame:
