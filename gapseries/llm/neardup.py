@@ -270,7 +270,7 @@ def within_band(a: np.ndarray, b: np.ndarray, most: int) -> bool:
         a, b = a[: len(a) - k], b[: len(b) - k]
     if max(len(a), len(b)) <= most:
         return True
-    if _least_edits(a, b) > most:
+    if _least_edits(a, b) > most or any(_few_grams(a, b, most, q) for q in (2, 3)):
         return False
     if _greedy_edits(a, b, most) <= most:
         return True
@@ -284,6 +284,30 @@ def _least_edits(a: np.ndarray, b: np.ndarray) -> int:
     return max(len(a), len(b)) - int(np.minimum(ca, cb).sum())
 
 
+def _few_grams(a: np.ndarray, b: np.ndarray, most: int, q: int) -> bool:
+    """Whether too few runs of ``q`` words are on both sides for ``most`` edits: an edit breaks ``q`` runs at most.
+
+    Runs are compared by a hash, which can only make more of them equal.
+    """
+    need = max(len(a), len(b)) - q + 1 - q * most
+    if need <= 0:
+        return False
+    if min(len(a), len(b)) < q:
+        return True
+
+    def grams(x: np.ndarray) -> np.ndarray:
+        out = x[: len(x) - q + 1].astype(U64)
+        for k in range(1, q):
+            out = out * U64(0x9E3779B97F4A7C15) + x[k : len(x) - q + 1 + k]
+        return out
+
+    with np.errstate(over="ignore"):
+        ga, gb = grams(a), grams(b)
+    both, code = np.unique(np.concatenate((ga, gb)), return_inverse=True)
+    ca, cb = np.bincount(code[: len(ga)], minlength=len(both)), np.bincount(code[len(ga) :], minlength=len(both))
+    return int(np.minimum(ca, cb).sum()) < need
+
+
 def _greedy_edits(a: np.ndarray, b: np.ndarray, most: int, reach: int = 24) -> int:
     """Upper bound: walk both sides, and at a difference go on at the nearest three equal words."""
     x, y = a.tolist(), b.tolist()
@@ -314,26 +338,40 @@ def _greedy_edits(a: np.ndarray, b: np.ndarray, most: int, reach: int = 24) -> i
 
 
 def _band_edits(a: np.ndarray, b: np.ndarray, most: int) -> int:
-    """Edit distance by rows of a band of ``2 * most + 1`` diagonals; above ``most`` if it is larger."""
-    width = 2 * most + 1
-    big = most + 1
-    offset = np.arange(width)
-    place = offset - most  # column minus row
-    row = np.where(place >= 0, place, big)
-    pad = np.full(most + len(a) + 1, -1, np.int64)
-    padded = np.concatenate((pad[:most], b.astype(np.int64), pad))
-    a = a.astype(np.int64)
-    for i in range(1, len(a) + 1):
-        j = i + place
-        equal = padded[i - 1 : i - 1 + width] == a[i - 1]
-        step = np.minimum(row + ~equal, np.append(row[1:], big) + 1)
-        step = np.where((j >= 1) & (j <= len(b)), step, np.where(j == 0, i, big))
-        row = np.minimum(np.minimum.accumulate(step - offset) + offset, big)
-        row = np.where((j >= 0) & (j <= len(b)), row, big)
-        if row.min() > most:
-            return big
-    end = len(b) - len(a) + most
-    return int(row[end]) if 0 <= end < width else big
+    """A number of edits up to ``most`` that suffices, found in the band of ``2 * most + 1`` diagonals; above ``most`` if there is none.
+
+    One column of the band is one number of as many bits: the signs of its vertical differences. The
+    window moves down one row with every column; the score follows the lowest diagonal, then the last row.
+    """
+    if len(a) < len(b):
+        a, b = b, a
+    rows, columns, width = len(a), len(b), 2 * most + 1
+    if rows - columns > most:
+        return most + 1
+    if rows <= most:
+        return rows
+    places: dict[int, int] = {}
+    for i, x in enumerate(a.tolist()):
+        places[x] = places.get(x, 0) | (1 << (i + most))
+    whole = (1 << width) - 1
+    up, down = ((1 << (most + 1)) - 1) << most, 0
+    lowest, last, score = 1 << (width - 1), 1 << (width - 2) if width > 1 else 0, most
+    turn = rows - most
+    limit = most + columns - turn
+    for j, x in enumerate(b.tolist()):
+        same = (places.get(x, 0) >> j) & whole
+        flat = ((((same & up) + up) ^ up) | same | down) & whole
+        right, left = down | (whole & ~(flat | up)), flat & up
+        if j < turn:
+            score += not flat & lowest
+            if score > limit:
+                return most + 1
+        else:
+            score += bool(right & last) - bool(left & last)
+            last >>= 1
+        half = flat >> 1
+        up, down = left | (whole & ~(half | right)), half & right
+    return score if score <= most else most + 1
 
 
 def linked(a: bytes, b: bytes, similarity: float = SIMILARITY) -> bool:
@@ -365,7 +403,9 @@ def verified(docs: DataFrame, sketch: DataFrame, candidates: DataFrame, similari
                 yield part.filter(pa.array(good, pa.bool_())).select(["p", "fp"])
 
     one = written(candidates.join(coded.withColumnRenamed("words", "w1"), "fp"), "aligned-one")
-    pairs = one.join(coded.select(F.col("fp").alias("p"), F.col("words").alias("w2")), "p")
+    # a pivot of many texts would be one task: pairs are dealt out evenly
+    tasks = max(docs.sparkSession.sparkContext.defaultParallelism, min(candidates.count() // 500, 20_000))
+    pairs = one.join(coded.select(F.col("fp").alias("p"), F.col("words").alias("w2")), "p").repartition(tasks, "p", "fp")
     out = written(pairs.mapInArrow(worker_task("neardup", align), "p binary, fp binary"), "links")
     discard(wanted, coded, one)
     return out
