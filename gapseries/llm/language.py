@@ -6,9 +6,11 @@ weighted by the bits that name a place in the sample, the closer the language. T
 restarts every ``BLOCK`` characters, for all languages alike, so that many stretches are parsed
 in step with array operations; every character of every text takes part.
 
-The sample (the only bounded input, documented here): documents of at most ``SAMPLE_DOC_CHARS``
-characters, chosen by a hash of doc_id at a rate that makes about ``SAMPLE_DOCS`` per language,
-cut at ``SAMPLE_CHARS`` characters per language.
+The sample (the only bounded input, documented here): documents chosen by a hash of doc_id at a
+rate that makes about ``SAMPLE_DOCS`` per language, of each a stretch of ``SAMPLE_DOC_CHARS``
+characters at most that starts at a hashed place, cut at ``SAMPLE_CHARS`` characters per language.
+The ``LETTERS`` commonest letters have a symbol each; any other letter is spelled by the ``DIGITS``
+hexadecimal digits of its code point, so no two letters are taken for one.
 
 Defined results: null text, text without a letter, or no labelled sample gives ``und`` with
 score 0; with one learned language the score is 1; ties go to the language first by name. The
@@ -32,8 +34,10 @@ SAMPLE_DOCS = 400
 SAMPLE_DOC_CHARS = 8_000
 SAMPLE_CHARS = 32_000
 BLOCK = 256
-#: Letters with an own symbol; the rest share one.
-LETTERS = 62
+#: Letters with a symbol of their own, and the digits that spell the others.
+LETTERS = 46
+DIGITS = 6
+_SPELLED = 255
 FOLDS = 3
 HELD_OUT = 1
 UNKNOWN = "und"
@@ -54,7 +58,9 @@ def training_sample(docs: DataFrame) -> dict[str, str]:
     limit = F.lit(0).cast("bigint")
     for lang, n in counts.items():
         limit = F.when(F.col("lang") == lang, F.lit(min(1 << 30, SAMPLE_DOCS * (1 << 30) // n))).otherwise(limit)
-    picked = rows.where((draw < limit) & (F.length("text") <= SAMPLE_DOC_CHARS)).select("lang", draw.alias("draw"), "doc_id", "text").collect()
+    room = F.greatest(F.length("text") - SAMPLE_DOC_CHARS, F.lit(0)) + 1
+    stretch = F.substring("text", F.pmod(draw, room) + 1, F.lit(SAMPLE_DOC_CHARS))
+    picked = rows.where(draw < limit).select("lang", draw.alias("draw"), "doc_id", stretch.alias("text")).collect()
     out: dict[str, list[str]] = {}
     for r in sorted(picked, key=lambda r: (r["draw"], r["text"])):
         have = out.setdefault(r["lang"], [])
@@ -64,7 +70,7 @@ def training_sample(docs: DataFrame) -> dict[str, str]:
 
 
 def letter_table(sample: dict[str, str]) -> np.ndarray:
-    """Symbol of each code point: 0 for non-letters, 1.. for the commonest letters, the last for others."""
+    """Symbol of each code point: 0 for non-letters, 1.. for the commonest letters, ``_SPELLED`` for the others."""
     counts: dict[str, int] = {}
     for text in sample.values():
         for c in text:
@@ -76,14 +82,29 @@ def letter_table(sample: dict[str, str]) -> np.ndarray:
     for cp in range(0x110000):
         c = chr(cp)
         if c.isalpha():
-            table[cp] = common.get(c.lower()[0], LETTERS + 1)
+            table[cp] = common.get(c.lower()[0], _SPELLED)
     return table
 
 
+def spelled(symbols: np.ndarray, cps: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Symbols with each spelled letter replaced by its digits, and the number of symbols of each code point."""
+    rare = symbols == _SPELLED
+    n = np.where(rare, DIGITS, 1)
+    if not rare.any():
+        return symbols.astype(np.int32), n
+    out = np.repeat(symbols, n).astype(np.int32)
+    at = (np.cumsum(n) - n)[rare]
+    for k in range(DIGITS):
+        out[at + k] = LETTERS + 1 + ((cps[rare] >> np.uint32(4 * (DIGITS - 1 - k))) & np.uint32(15)).astype(np.int32)
+    return out, n
+
+
 def symbols_of(text: str, table: np.ndarray) -> np.ndarray:
     """Symbols of a text, runs of non-letters as one 0."""
-    s = table[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)]
-    return s[(s != 0) | np.concatenate(([True], s[:-1] != 0))]
+    cps = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
+    s = table[cps]
+    keep = (s != 0) | np.concatenate(([True], s[:-1] != 0))
+    return spelled(s[keep], cps[keep])[0]
 
 
 def suffix_automaton(symbols: list[int], width: int) -> np.ndarray:
@@ -127,7 +148,10 @@ class Parser:
     def __init__(self, sample: dict[str, str]):
         self.langs = sorted(sample)
         self.table = letter_table(sample)
-        self.width = LETTERS + 2
+        self.lower = np.arange(0x110000, dtype=np.uint32)
+        for cp in np.flatnonzero(self.table == _SPELLED).tolist():
+            self.lower[cp] = ord(chr(cp).lower()[0])
+        self.width = LETTERS + 17
         moves, roots, bits, base = [], [], [], 0
         for lang in self.langs:
             s = symbols_of(sample[lang], self.table)
@@ -181,10 +205,11 @@ class Parser:
         edge[bounds] = True
         keep[1:] |= s[:-1] != 0
         keep |= edge[:-1]
-        first = np.concatenate(([0], np.cumsum(keep)))[bounds]
         if not self.langs:
             return [UNKNOWN] * len(letters), [0.0] * len(letters)
-        cost = self.phrases(s[keep].astype(np.int32), first) * self.bits[:, None]
+        symbols, sizes = spelled(s[keep], self.lower[cps[keep]])
+        first = np.concatenate(([0], np.cumsum(sizes)))[np.concatenate(([0], np.cumsum(keep)))[bounds]]
+        cost = self.phrases(symbols, first) * self.bits[:, None]
         order = np.argsort(cost, axis=0, kind="stable")
         best = np.take_along_axis(cost, order[:1], 0)[0]
         if len(self.langs) > 1:
