@@ -9,7 +9,8 @@ other dimensions, not even one that holds a third of all rows, makes a large cel
 
 Laws: ``rows`` (run lengths differ by one at most) and ``bytes`` (runs of near equal size).
 Defined results: null text has size 8; nulls in a dimension take its lowest cell; equal rows
-are ordered among themselves arbitrarily but get different slots; an empty table gives no rows.
+are ordered among themselves arbitrarily but get different slots; an empty table gives no rows;
+columns named ``shard`` or ``slot`` are replaced by the result.
 """
 
 from __future__ import annotations
@@ -60,24 +61,34 @@ def hilbert_index(dims: list[Column], bits: int) -> Column:
     return F.aggregate(digits, zero, step, lambda a: a["h"])
 
 
-def as_number(c: Column, dtype: str) -> Column:
-    """Order-preserving number of a value; strings by their first seven bytes."""
+def shared_prefix(a: str | None, b: str | None) -> int:
+    """Bytes that the least and the largest string, and so all, begin with."""
+    x, y = (a or "").encode(), (b or "").encode()
+    return next((i for i, (u, v) in enumerate(zip(x, y)) if u != v), min(len(x), len(y)))
+
+
+def as_number(c: Column, dtype: str, skip: int = 0) -> Column:
+    """Order-preserving number of a value; strings by the seven bytes behind the ``skip`` that all share."""
     if dtype == "string":
-        return F.conv(F.hex(F.substring(F.rpad(F.coalesce(c, F.lit("")).cast("binary"), 7, F.lit(b"\0")), 1, 7)), 16, 10).cast("bigint")
+        return F.conv(F.hex(F.substring(F.rpad(F.coalesce(c, F.lit("")).cast("binary"), skip + 7, F.lit(b"\0")), skip + 1, 7)), 16, 10).cast("bigint")
     return c.cast("double") if dtype in ("float", "double") or dtype.startswith("decimal") else c.cast("bigint")
 
 
 def quantised(df: DataFrame, dims: list[str], bits: int) -> list[Column]:
     """Quantile cell (0 to 2**bits - 1) of each dimension; the cut points are the only thing collected."""
     types = dict(df.dtypes)
-    numbers = [as_number(F.col(f"`{d}`"), types[d]) for d in dims]
+    strings = [d for d in dims if types[d] == "string"]
+    ends = df.agg(*(f(f"`{d}`") for d in strings for f in (F.min, F.max))).first() if strings else []
+    skips = {d: shared_prefix(ends[2 * i], ends[2 * i + 1]) for i, d in enumerate(strings)}
+    numbers = [as_number(F.col(f"`{d}`"), types[d], skips.get(d, 0)) for d in dims]
     shares = [i / (1 << bits) for i in range(1, 1 << bits)]
     cuts = df.agg(*(F.percentile_approx(x, shares, 1000).alias(f"c{i}") for i, x in enumerate(numbers))).first()
-    out = []
-    for i, x in enumerate(numbers):
-        points = sorted(set(cuts[i] or []))
-        out.append(F.coalesce(F.size(F.filter(F.array(*map(F.lit, points)), lambda p, x=x: p <= x)), F.lit(0)) if points else F.lit(0))
-    return out
+
+    def cell(x: Column, points: list) -> Column:
+        # a lambda of one argument: a second one would be the place in the array
+        return F.when(x.isNull(), F.lit(0)).otherwise(F.size(F.filter(F.array(*map(F.lit, points)), lambda p: p <= x))) if points else F.lit(0)
+
+    return [cell(x, sorted(set(cuts[i] or []))) for i, x in enumerate(numbers)]
 
 
 def shard_rows(df: DataFrame, dims: list[str], tie: list[Column], weight: Column | None = None, shards: int = SHARDS, bits: int = BITS) -> DataFrame:
@@ -85,7 +96,7 @@ def shard_rows(df: DataFrame, dims: list[str], tie: list[Column], weight: Column
 
     ``df`` should be a written table: it is read three times.
     """
-    placed = df.withColumns({"_h": hilbert_index(quantised(df, dims, bits), bits), "_w": (weight if weight is not None else F.lit(1)).cast("bigint")})
+    placed = df.drop("shard", "slot").withColumns({"_h": hilbert_index(quantised(df, dims, bits), bits), "_w": (weight if weight is not None else F.lit(1)).cast("bigint")})
     placed = written(placed, "hilbert")
     cells = placed.groupBy("_h").agg(F.sum("_w").alias("w"), F.count(F.lit(1)).alias("n"))
     cells = written(cells.withColumn("_g", F.shiftright("_h", max(0, bits * len(dims) - COARSE_BITS))), "hilbert-cells")
@@ -93,19 +104,19 @@ def shard_rows(df: DataFrame, dims: list[str], tie: list[Column], weight: Column
     along = Window.orderBy("_g")  # at most 2**COARSE_BITS rows
     coarse = cells.groupBy("_g").agg(F.sum("w").alias("w"), F.sum("n").alias("n")).select("_g", before("w", along).alias("gw"), before("n", along).alias("gn"))
     within = Window.partitionBy("_g").orderBy("_h")
-    offsets = cells.select("_g", "_h", before("w", within).alias("cw"), before("n", within).alias("cn")).join(coarse, "_g").select("_h", (F.col("gw") + F.col("cw")).alias("ow"), (F.col("gn") + F.col("cn")).alias("on"))
+    offsets = cells.select("_g", "_h", before("w", within).alias("cw"), before("n", within).alias("cn")).join(coarse, "_g").select("_h", (F.col("gw") + F.col("cw")).alias("_ow"), (F.col("gn") + F.col("cn")).alias("_on"))
     total = cells.agg(F.sum("w").alias("w"), F.sum("n").alias("n")).first()
     if not total["n"]:
         return df.withColumns({"shard": F.lit(0), "slot": F.lit(0).cast("bigint")})
     inside = Window.partitionBy("_h").orderBy(*tie)
-    ranked = placed.join(offsets, "_h").withColumns({"_rank": F.col("on") + F.row_number().over(inside) - 1})
+    ranked = placed.join(offsets, "_h").withColumns({"_rank": F.col("_on") + F.row_number().over(inside) - 1})
     if weight is None:
         ranked = ranked.withColumn("shard", F.expr(f"(_rank * {shards}) div {total['n']}").cast("int"))
-        return ranked.withColumn("slot", F.col("_rank") - F.expr(f"(shard * {total['n']}L + {shards - 1}) div {shards}")).drop("_h", "_w", "_rank", "ow", "on")
-    ranked = ranked.withColumn("shard", F.least(F.lit(shards - 1), F.expr(f"((ow + {0}) * {shards}) div {max(1, total['w'])}").cast("int")))
+        return ranked.withColumn("slot", F.col("_rank") - F.expr(f"(shard * {total['n']}L + {shards - 1}) div {shards}")).drop("_h", "_w", "_rank", "_ow", "_on")
+    ranked = ranked.withColumn("shard", F.least(F.lit(shards - 1), F.expr(f"((_ow + {0}) * {shards}) div {max(1, total['w'])}").cast("int")))
     sums = F.sum("_w").over(inside.rowsBetween(Window.unboundedPreceding, -1))
-    ranked = ranked.withColumn("_before", F.col("ow") + F.coalesce(sums, F.lit(0))).withColumn("shard", F.least(F.lit(shards - 1), F.expr(f"(_before * {shards}) div {max(1, total['w'])}").cast("int")))
-    ranked = written(ranked.drop("_h", "_w", "ow", "on", "_before"), "hilbert-ranked")
+    ranked = ranked.withColumn("_before", F.col("_ow") + F.coalesce(sums, F.lit(0))).withColumn("shard", F.least(F.lit(shards - 1), F.expr(f"(_before * {shards}) div {max(1, total['w'])}").cast("int")))
+    ranked = written(ranked.drop("_h", "_w", "_ow", "_on", "_before"), "hilbert-ranked")
     first = ranked.groupBy("shard").agg(F.min("_rank").alias("_first"))  # one row per shard
     return ranked.join(F.broadcast(first), "shard").withColumn("slot", F.col("_rank") - F.col("_first")).drop("_rank", "_first")
 
