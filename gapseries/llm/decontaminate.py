@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import ship_code
-from .textbatch import KEPT, worker_task
+from .textbatch import KEPT, code_points, worker_task
 
 WINDOW = 10
 #: Pattern bytes in one automaton; more patterns make more blocks.
@@ -89,8 +89,9 @@ def original_spans(text: str, hit: np.ndarray) -> list[tuple[int, int]]:
     raw = text.encode("utf-8", "surrogatepass")
     words = [m.span() for m in WORD.finditer(raw)]
     edges = np.flatnonzero(np.diff(np.concatenate(([0], hit.astype(np.int8), [0]))))
-    cut = lambda b: len(raw[:b].decode("utf-8", "surrogatepass"))
-    return [(cut(words[a][0]), cut(words[b - 1][1])) for a, b in zip(edges[::2], edges[1::2])]
+    spans = [(words[a][0], words[b - 1][1]) for a, b in zip(edges[::2], edges[1::2])]
+    at = code_points(raw, [p for s in spans for p in s])
+    return [(at[a], at[b]) for a, b in spans]
 
 
 def blocks(benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> Iterator[tuple]:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..runtime import ship_code
-from .textbatch import KEPT, worker_task
+from .textbatch import KEPT, code_points, worker_task
 
 KINDS = ("assign", "access", "hex", "random")
 RANK_FILE = "byte_bpe_50k.tiktoken"
@@ -85,9 +85,8 @@ def random_spans(raw: bytes, count, most: float = MOST_CHARS_PER_TOKEN) -> list[
 
 def in_code_points(raw: bytes, spans: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
     """Byte spans as code point spans, sorted by start and kind."""
-    cut = lambda b: b if ascii_ else len(raw[:b].decode("utf-8", "surrogatepass"))
-    ascii_ = raw.isascii()
-    return sorted((cut(a), k, cut(b)) for a, k, b in spans)
+    at = code_points(raw, [p for a, _, b in spans for p in (a, b)]) if spans else {}
+    return sorted((at[a], k, at[b]) for a, k, b in spans)
 
 
 def joined(spans: list[tuple[int, int, int]]) -> str:

@@ -109,6 +109,14 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return d, o - o[0]
 
 
+def code_points(raw: bytes, places: list[int]) -> dict[int, int]:
+    """Code points in front of each byte place of a UTF-8 text, in one pass."""
+    if raw.isascii():
+        return {p: p for p in places}
+    lead = np.concatenate(([0], np.cumsum((np.frombuffer(raw, np.uint8) & 0xC0) != 0x80)))
+    return {p: int(lead[p]) for p in places}
+
+
 def word_bounds(data: np.ndarray, offsets: np.ndarray, separator: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts and ends of words in the bytes, and the index of the first word of each row (one more at the end)."""
     if not len(data):

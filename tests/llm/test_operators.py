@@ -358,3 +358,81 @@ def test_pipeline(spark, sf):
     for d, r in kept.items():
         text = secrets.redacted(docs[d]["text"], found[d]) if found[d] else docs[d]["text"]
         assert r["ids"] == enc.ids(text)
+
+
+def matched_by_brute_force(a, b):
+    if a.label != b.label:
+        return 0
+    m = [[0] * (len(b.children) + 1) for _ in range(len(a.children) + 1)]
+    for i, x in enumerate(a.children):
+        for j, y in enumerate(b.children):
+            m[i + 1][j + 1] = max(m[i][j + 1], m[i + 1][j], m[i][j] + matched_by_brute_force(x, y))
+    return 1 + m[-1][-1]
+
+
+def test_tree_matching_equals_brute_force_and_bears_deep_and_wide_pages():
+    r = random.Random(4)
+
+    def tree(depth=0):
+        out = []
+        for _ in range(r.randrange(5)):
+            if depth > 2 or r.random() < 0.4:
+                out.append(f"{depth} # {r.randrange(3)}")
+            else:
+                out += [f"{depth} {r.choice(['p', 'div'])} ", *tree(depth + 1)]
+        return out
+
+    for _ in range(500):
+        a, b = htmltext.nodes(tree()), htmltext.nodes(tree())
+        assert htmltext.match(a, b) == matched_by_brute_force(a, b)
+    skeleton = lambda page: htmltext.nodes(htmltext.skeleton(htmltext.parse(page)))
+    deep = "<div>" * 5000 + "<p>x %d</p>" + "</div>" * 5000
+    assert htmltext.aligned(skeleton(deep % 1), skeleton(deep % 2)) == [(0, 0, False)]
+    wide = lambda k: "<body><p>Menu</p>" + "".join(f"<p>{k} {i}</p>" for i in range(20_000)) + "<p>End</p></body>"
+    pairs = htmltext.aligned(skeleton(wide(1)), skeleton(wide(2)))
+    assert len(pairs) == 20_002 and sum(same for *_, same in pairs) == 2
+
+
+def test_letters_of_every_script_count(spark):
+    han = [chr(0x4E00 + i) for i in range(400)]
+    kana = [chr(0x3041 + i) for i in range(80)]
+    r = random.Random(2)
+    text = lambda letters, n: "".join(r.choice(letters) for _ in range(n))
+    phrases = {"zh": [text(han, 6) for _ in range(40)], "ja": [text(han, 2) + text(kana, 6) for _ in range(40)], "el": ["καλημέρα κόσμε", "τι κάνεις σήμερα", "ωραία μέρα"], "en": ["good morning world", "how are you today", "a fine day"]}
+    rows = [(k * 100 + i, " ".join(r.choice(p) for _ in range(30 if i else 4000)), lang) for k, (lang, p) in enumerate(phrases.items()) for i in range(30)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    out = language.identify(df, language.training_sample(df), ("doc_id", "lang")).collect()
+    assert all(x["lang"] == x["lang_pred"] for x in out)
+
+
+def test_spans_of_many_hits_are_code_points():
+    text = "é key1 " * 3
+    raw = text.encode()
+    spans = [(m.start(), 0, m.end()) for m in re.finditer(rb"key1", raw)]
+    assert [text[a:b] for a, _, b in secrets.in_code_points(raw, spans)] == ["key1"] * 3
+
+
+def test_strings_with_a_common_beginning_are_told_apart(spark):
+    df = spark.createDataFrame([(i, f"https://www.example.org/{i:04d}", 9) for i in range(200)], "doc_id bigint, url string, slot int")
+    cells = df.select(hilbert.quantised(df, ["url"], 3)[0].alias("c")).distinct().count()
+    out = hilbert.shard_rows(df, ["url", "doc_id"], [F.col("doc_id")], shards=4, bits=3)
+    assert cells == 8 and sorted(r["slot"] for r in out.collect()) == sorted(list(range(50)) * 4)
+
+
+def test_band_decides_like_the_full_table_on_longer_texts():
+    import numpy as np
+
+    r = random.Random(6)
+    for _ in range(40):
+        a = [r.randrange(30) for _ in range(r.randrange(60, 160))]
+        b = [x for x in a if r.random() > 0.08]
+        for k in r.sample(range(len(b)), len(b) // 10):
+            b[k] = 99
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row[0] = row[0], i
+            for j, y in enumerate(b, 1):
+                last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+        for most in (row[-1] - 1, row[-1], row[-1] + 3):
+            x, y = np.array(a, np.uint32), np.array(b, np.uint32)
+            assert (neardup._band_edits(x, y, most) <= most) == (row[-1] <= most) == neardup.within_band(x, y, most)
