@@ -224,13 +224,13 @@ def compared(members: DataFrame, nodes: DataFrame, similarity: float) -> DataFra
     return dealt.mapInArrow(worker_task("neardup", run), "p binary, fp binary").distinct()
 
 
-def linked_pairs(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
-    """Links (p, fp) that connect every class: of pairs with a common key, all but those in one component already."""
+def classes(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
+    """(node, root) of the classes that links of pairs with a common key make; pairs in one component already are not aligned."""
     nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("bag").alias("bag")), "nodes")
     rows = nodes.select("fp", F.explode("keys").alias("key"))
     shared = rows.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("b")).where("a < b").select("key")
     members = written(rows.join(shared, "key").select("key", "fp", F.col("fp").alias("root"), F.lit(False).alias("done")), "members")
-    made, tried, links = [nodes], None, None
+    made, tried, roots = [nodes], None, None
     for level in range(PIVOTS):
         pivots = written(members.where("not done").groupBy("key").agg(F.min(F.struct("fp", "root")).alias("p")).select("key", F.col("p.fp").alias("p"), F.col("p.root").alias("p_root")), f"pivots-{level}")
         edges = members.join(pivots, "key").where("root <> p_root").select(F.least("p", "fp").alias("p"), F.greatest("p", "fp").alias("fp")).distinct()
@@ -238,8 +238,7 @@ def linked_pairs(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataF
         near = written(agreeing(edges, nodes, similarity).where("near").select("p", "fp"), f"near-{level}")
         tried = near if tried is None else tried.union(near)
         good = verified(docs, sketch, near, similarity)
-        links = good if links is None else links.union(good)
-        roots = written(components(links), f"roots-{level}")
+        roots = joined_roots(roots, good)
         named = roots.withColumnRenamed("node", "fp").withColumnRenamed("root", "now")
         heads = pivots.join(named.withColumnRenamed("fp", "p"), "p", "left").select("key", F.coalesce("now", "p").alias("head"))
         state = members.join(named, "fp", "left").withColumn("root", F.coalesce("now", "fp")).join(heads, "key", "left")
@@ -247,10 +246,10 @@ def linked_pairs(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataF
         # of groups with the same nodes one is enough
         groups = state.groupBy("key").agg(F.min("root").alias("a"), F.max("root").alias("b"), F.sum(F.xxhash64("fp").cast("decimal(38,0)")).alias("one"), F.sum(F.xxhash64(F.lit(1), "fp").cast("decimal(38,0)")).alias("two"), F.count(F.lit(1)).alias("n"))
         groups = groups.where("a < b").groupBy("one", "two", "n").agg(F.min("key").alias("key")).select("key")
-        made += [members, pivots, edges, near, roots, state]
+        made += [members, pivots, edges, near, state]
         members = written(state.join(groups, "key", "left_semi"), f"open-{level}")
     rest = written(compared(members.select("key", "fp", "root"), nodes, similarity).join(tried, ["p", "fp"], "left_anti"), "compared")
-    out = written(links.union(verified(docs, sketch, rest, similarity)).distinct(), "all-links")
+    out = joined_roots(roots, verified(docs, sketch, rest, similarity))
     discard(*made, members, rest)
     return out
 
@@ -416,7 +415,7 @@ def components(links: DataFrame, a: str = "p", b: str = "fp") -> DataFrame:
 
     def star(edges: DataFrame, large: bool) -> DataFrame:
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))) if large else edges
-        least = written(both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m")), "star-least")
+        least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
         joined = both.join(least, "u")
         if large:
             out = joined.where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
@@ -434,11 +433,23 @@ def components(links: DataFrame, a: str = "p", b: str = "fp") -> DataFrame:
         state = now
 
 
+def joined_roots(roots: DataFrame | None, links: DataFrame) -> DataFrame:
+    """``roots`` (node, root) after more links (p, fp): only the links between components are contracted."""
+    if roots is None:
+        return written(components(links), "roots")
+    a, b = (roots.select(F.col("node").alias(c), F.col("root").alias(f"{c}_root")) for c in ("p", "fp"))
+    named = links.join(a, "p", "left").join(b, "fp", "left").select(F.coalesce("p_root", "p").alias("p"), F.coalesce("fp_root", "fp").alias("fp")).where("p <> fp").distinct()
+    more = written(components(named), "more-roots")
+    moved = roots.join(more.select(F.col("node").alias("root"), F.col("root").alias("now")), "root", "left").select("node", F.coalesce("now", "root").alias("root"))
+    fresh = more.join(roots.select("node").union(roots.select(F.col("root"))).distinct(), "node", "left_anti").select("node", "root")
+    tops = roots.select(F.col("root").alias("node")).distinct().join(more, "node").select("node", "root")
+    return written(moved.union(fresh).union(tops).distinct(), "roots")
+
+
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, class_id, n_words for every row of ``docs``; class_id is the least doc_id of the class."""
     sketch = written(sketch_table(docs), "sketch")
-    links = linked_pairs(docs, sketch, similarity)
-    roots = components(links)
+    roots = classes(docs, sketch, similarity)
     groups = sketch.where("fp is not null").groupBy("fp").agg(F.min("doc_id").alias("least"))
     named = written(groups.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp")), "named")
     least = written(named.groupBy("root").agg(F.min("least").alias("class_id")), "class-names")
