@@ -98,3 +98,48 @@ def test_sql_functions(spark):
     points = spark.createDataFrame([(1, s, i, (10 - i) if s == 5 else i) for s in (5, 6) for i in range(8)], "probe_id BIGINT, sid BIGINT, q_idx INT, dkey BIGINT")
     out = spark.sql("SELECT * FROM converging(TABLE({p}) PARTITION BY (probe_id, sid) ORDER BY (q_idx), 0.05)", p=points).collect()
     assert [(x["sid"], x["n"], x["s"]) for x in out] == [(5, 8, -28)]
+
+
+def test_exact_scan_of_a_stored_corpus_has_no_exchange_of_pairs(spark, sf):
+    from gapseries import workloads as w
+    from gapseries.plans import strategies as sg
+
+    flat = w.corpus(spark, sf, "k2")
+    probes = st.local_probes(spark, w.batch_of(spark, sf), st.uniform_length(flat))
+    plan = sg.full_scan(flat, probes, 8)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange hashpartitioning" not in plan and "BroadcastExchange" in plan
+    loose = flat.select("*").repartition(3)  # not bucketed: one exchange, of numbers only
+    pairs = [line for line in sg.full_scan(loose, probes, 8)._jdf.queryExecution().executedPlan().toString().split("\n") if "Exchange hashpartitioning" in line]
+    assert len(pairs) == 1 and "probe_id" in pairs[0]
+
+
+def test_only_the_wanted_leaves_are_read(spark, sf):
+    from gapseries import workloads as w
+
+    index = w.stored_index(spark, sf)
+    rows = w.batch_of(spark, sf)
+    chosen = ix.selection(index, rows, side="tail", keep=0.2)
+    assert 0 < len(chosen.leaves) < len(index.ids)
+    some = ix.rows(spark, index, [index.ids[i] for i in chosen.leaves])
+    folders = {r[0].split("leaf=")[1].split("/")[0] for r in some.select("_metadata.file_path").distinct().collect()}
+    assert folders <= {str(index.ids[i]) for i in chosen.leaves}
+    plan = some._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [" in plan and "leaf" in plan.split("PartitionFilters: [")[1].split("]")[0]
+
+
+def test_trails_depend_on_the_direction(spark, flat):
+    from gapseries.plans import strategies as sg
+
+    probes = st.probes_of(flat, 2)
+    found = {(r["probe_id"], r["sid"]): r["t"] for r in sg.trails(sg.trail_points(probes, flat, 16), 16).collect()}
+    assert found[(0, 1)] != found[(1, 0)]
+
+
+def test_binary_search_finds_the_leaf(spark):
+    from bisect import bisect_right
+
+    from gapseries.plans import strategies as sg
+
+    for lows in ([], [5], [1, 4, 4, 9], list(range(0, 200, 3))):
+        got = spark.range(-5, 210).select("id", sg.leaf_of(F.col("id"), lows).alias("leaf")).collect()
+        assert all(r["leaf"] == bisect_right(lows, r["id"]) for r in got)
