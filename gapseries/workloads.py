@@ -384,7 +384,7 @@ def replicated(spark: SparkSession, sf: str, name: str = "k2", m: int | None = N
     """A stored corpus with every series repeated under new ids."""
     if copies == 1:
         return corpus(spark, sf, name, m, occupied)
-    make = lambda: corpus(spark, sf, name, m, occupied).withColumn("sid", F.explode(F.transform(F.sequence(F.lit(0), F.lit(copies - 1)), lambda r: F.col("sid") + r * COPY)))
+    make = lambda: corpus(spark, sf, name, m, occupied).withColumn("sid", F.explode(F.transform(F.sequence(F.lit(0), F.lit(copies - 1)), lambda r: F.col("sid") + r.cast("bigint") * COPY)))
     return store.corpus(spark, (sf, name, m, occupied, copies), make, f"{name}_{copies}")
 
 
