@@ -182,9 +182,10 @@ def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFram
 def compared(members: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
     """Distinct pairs (p, fp) of one key and different roots that lengths and bags of words allow."""
     sizes = members.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
-    placed = members.join(sizes, "key").withColumn("b", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
-    placed = placed.select("key", "fp", "root", "b", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o"))
-    placed = placed.select("key", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "b", "fp", "root").join(nodes.select("fp", "n_words", "bag"), "fp")
+    described = members.join(nodes.select("fp", "n_words", "bag"), "fp")
+    placed = described.join(sizes, "key").withColumn("b", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
+    placed = placed.select("key", "fp", "root", "n_words", "bag", "b", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o"))
+    placed = placed.select("key", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "b", "fp", "root", "n_words", "bag")
 
     def pairs(part: pa.Table) -> Iterator[pa.RecordBatch]:
         roots = part.column("root").combine_chunks().dictionary_encode().indices.to_numpy()
@@ -224,25 +225,38 @@ def compared(members: DataFrame, nodes: DataFrame, similarity: float) -> DataFra
     return dealt.mapInArrow(worker_task("neardup", run), "p binary, fp binary").distinct()
 
 
+def apart(pairs: DataFrame, roots: DataFrame) -> DataFrame:
+    """The pairs (p, fp) whose nodes are in different components."""
+    for c in ("p", "fp"):
+        pairs = pairs.join(roots.select(F.col("node").alias(c), F.col("root").alias(f"{c}_root")), c, "left")
+    return pairs.where(F.coalesce("p_root", "p") != F.coalesce("fp_root", "fp")).select("p", "fp")
+
+
 def classes(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
     """(node, root) of the classes that links of pairs with a common key make; pairs in one component already are not aligned."""
     nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("bag").alias("bag")), "nodes")
-    rows = nodes.select("fp", F.explode("keys").alias("key"))
+    rows = nodes.select("fp", "n_words", F.explode("keys").alias("key"))
     shared = rows.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("b")).where("a < b").select("key")
-    members = written(rows.join(shared, "key").select("key", "fp", F.col("fp").alias("root"), F.lit(False).alias("done")), "members")
+    members = written(rows.join(shared, "key").select("key", "fp", "n_words", F.col("fp").alias("root"), F.lit(False).alias("done")), "members")
     made, tried, roots = [nodes], None, None
     for level in range(PIVOTS):
-        pivots = written(members.where("not done").groupBy("key").agg(F.min(F.struct("fp", "root")).alias("p")).select("key", F.col("p.fp").alias("p"), F.col("p.root").alias("p_root")), f"pivots-{level}")
-        edges = members.join(pivots, "key").where("root <> p_root").select(F.least("p", "fp").alias("p"), F.greatest("p", "fp").alias("fp")).distinct()
+        pivots = written(members.where("not done").groupBy("key").agg(F.min(F.struct("fp", "root", "n_words")).alias("p")).select("key", F.col("p.fp").alias("p"), F.col("p.root").alias("p_root"), F.col("p.n_words").alias("p_words")), f"pivots-{level}")
+        longer = F.greatest("n_words", "p_words")
+        edges = members.join(pivots, "key").where("root <> p_root").where(longer - F.least("n_words", "p_words") <= (1 - similarity) * longer + 1e-9).select(F.least("p", "fp").alias("p"), F.greatest("p", "fp").alias("fp")).distinct()
         edges = written(edges if tried is None else edges.join(tried, ["p", "fp"], "left_anti"), f"edges-{level}")
         near = written(agreeing(edges, nodes, similarity).where("near").select("p", "fp"), f"near-{level}")
         tried = near if tried is None else tried.union(near)
-        good = verified(docs, sketch, near, similarity)
-        roots = joined_roots(roots, good)
+        if level == 0:
+            # most first pairs are links of large families: one a node joins these, and the others are aligned only between components
+            first = written(near.groupBy("fp").agg(F.min("p").alias("p")).select("p", "fp"), "first")
+            roots = joined_roots(roots, verified(docs, sketch, first, similarity))
+            left = written(apart(near.join(first, ["p", "fp"], "left_anti"), roots), "left")
+            made += [first, left]
+        roots = joined_roots(roots, verified(docs, sketch, left if level == 0 else near, similarity))
         named = roots.withColumnRenamed("node", "fp").withColumnRenamed("root", "now")
         heads = pivots.join(named.withColumnRenamed("fp", "p"), "p", "left").select("key", F.coalesce("now", "p").alias("head"))
         state = members.join(named, "fp", "left").withColumn("root", F.coalesce("now", "fp")).join(heads, "key", "left")
-        state = written(state.select("key", "fp", "root", (F.col("done") | F.coalesce(F.col("root") == F.col("head"), F.lit(False))).alias("done")), f"state-{level}")
+        state = written(state.select("key", "fp", "n_words", "root", (F.col("done") | F.coalesce(F.col("root") == F.col("head"), F.lit(False))).alias("done")), f"state-{level}")
         # of groups with the same nodes one is enough
         groups = state.groupBy("key").agg(F.min("root").alias("a"), F.max("root").alias("b"), F.sum(F.xxhash64("fp").cast("decimal(38,0)")).alias("one"), F.sum(F.xxhash64(F.lit(1), "fp").cast("decimal(38,0)")).alias("two"), F.count(F.lit(1)).alias("n"))
         groups = groups.where("a < b").groupBy("one", "two", "n").agg(F.min("key").alias("key")).select("key")
