@@ -3,6 +3,8 @@
 Everything works on UTF-8 bytes; separators of every word definition used here are ASCII, so a
 byte-wise split never cuts a multi-byte character. Batches are cut into slices of about
 ``SLICE_BYTES`` of text, which bounds the memory of a Python worker by one slice or by the
+#: Bytes whose code points are counted at once.
+POINT_BLOCK = 1 << 18
 longest single text, whichever is larger.
 """
 
@@ -110,11 +112,18 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def code_points(raw: bytes, places: list[int]) -> dict[int, int]:
-    """Code points in front of each byte place of a UTF-8 text, in one pass."""
+    """Code points in front of each byte place of a UTF-8 text, in one pass over blocks of bounded size."""
     if raw.isascii():
         return {p: p for p in places}
-    lead = np.concatenate(([0], np.cumsum((np.frombuffer(raw, np.uint8) & 0xC0) != 0x80)))
-    return {p: int(lead[p]) for p in places}
+    data, marks = np.frombuffer(raw, np.uint8), np.array(sorted(set(places)), np.int64)
+    out: dict[int, int] = {}
+    before = 0
+    for at in range(0, len(raw) + 1, POINT_BLOCK):
+        lead = np.concatenate(([0], np.cumsum((data[at : at + POINT_BLOCK] & 0xC0) != 0x80)))
+        here = marks[np.searchsorted(marks, at) : np.searchsorted(marks, at + POINT_BLOCK)]
+        out.update(zip(here.tolist(), (before + lead[here - at]).tolist()))
+        before += int(lead[-1])
+    return out
 
 
 def word_bounds(data: np.ndarray, offsets: np.ndarray, separator: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
