@@ -182,16 +182,19 @@ def agreeing(edges: DataFrame, sketch: DataFrame, similarity: float) -> DataFram
 def compared(members: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
     """Distinct pairs (p, fp) of one key and different roots that lengths and bags of words allow."""
     sizes = members.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
-    described = members.join(nodes.select("fp", "n_words", "bag"), "fp")
+    # a pair is given in the group of the least key that both have, so each node carries its open keys (at most one a band)
+    open_keys = members.groupBy("fp").agg(F.collect_set("key").alias("keys"))
+    described = members.join(nodes.select("fp", "n_words", "bag").join(open_keys, "fp"), "fp")
     placed = described.join(sizes, "key").withColumn("b", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
-    placed = placed.select("key", "fp", "root", "n_words", "bag", "b", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o"))
-    placed = placed.select("key", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "b", "fp", "root", "n_words", "bag")
+    placed = placed.select("key", "fp", "root", "n_words", "bag", "keys", "b", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o"))
+    placed = placed.select("key", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "b", "fp", "root", "n_words", "bag", "keys")
 
     def pairs(part: pa.Table) -> Iterator[pa.RecordBatch]:
         roots = part.column("root").combine_chunks().dictionary_encode().indices.to_numpy()
         n = part.column("n_words").to_numpy().astype(np.int64)
         b, i, j = (part.column(c).to_numpy() for c in ("b", "i", "j"))
         fps, bags = part.column("fp").to_pylist(), part.column("bag").to_pylist()
+        keys, key = [frozenset(k) for k in part.column("keys").to_pylist()], part.column("key")[0].as_py()
         rows = np.arange(len(n))
         one, two = (rows, rows) if i[0] == j[0] else (np.flatnonzero(b == i), np.flatnonzero(b == j))
         for at in range(0, len(one), 64):
@@ -201,8 +204,9 @@ def compared(members: DataFrame, nodes: DataFrame, similarity: float) -> DataFra
                 some &= x < y
             x, y = x[some], y[some]
             near = may_link(n[x], [bags[k] for k in x.tolist()], n[y], [bags[k] for k in y.tolist()], similarity)
-            x, y = x[near].tolist(), y[near].tolist()
-            if x:
+            ends = [(u, v) for u, v in zip(x[near].tolist(), y[near].tolist()) if min(keys[u] & keys[v]) == key]
+            if ends:
+                x, y = zip(*ends)
                 yield pa.RecordBatch.from_arrays([pa.array([min(fps[u], fps[v]) for u, v in zip(x, y)], pa.binary()), pa.array([max(fps[u], fps[v]) for u, v in zip(x, y)], pa.binary())], ["p", "fp"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
