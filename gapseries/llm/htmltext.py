@@ -10,7 +10,9 @@ or main element, or else under the block with the most running text, is the main
 
 Scale. References and templates are small rows per host (tags and leaf hashes, no text), joined
 to the pages by host: Spark broadcasts them while they are below its threshold and otherwise
-sorts, merges and splits hot hosts. The counts are map-side combined, so no host is gathered.
+sorts, merges and splits hot hosts. Every page is parsed and aligned once; its content candidates
+are written with the reference leaf that each equals, and the template is taken out of these.
+The counts are map-side combined, so no host is gathered.
 
 Defined results: null or empty html, or no content, gives the empty string; a null url is the
 host of all pages without one; unclosed elements end with the page; repeated rows give repeated
@@ -21,10 +23,11 @@ from __future__ import annotations
 
 import html as htmllib
 import re
-from bisect import bisect_left
 from collections.abc import Iterator
 from functools import lru_cache
+from math import isqrt
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -56,7 +59,8 @@ NAME = re.compile(
 )
 ROLES = {"navigation", "banner", "contentinfo", "complementary", "search", "form", "alert", "dialog", "menu", "menubar"}
 HEADING = {"h1", "h2", "h3", "h4", "h5", "h6"}
-WHITE = re.compile(r"[ \t\n\r\f\v ]+")
+#: White space that is not one plain space already.
+WHITE = re.compile(r"[ \t\n\r\f\v ]{2,}|[\t\n\r\f\v ]")
 
 
 class Block:
@@ -187,19 +191,20 @@ def skeleton(root: Block) -> list[str]:
 
 
 class Node:
-    """Node of an alignment: label, children, leaf number and leaf hash, digest and leaves of its subtree."""
+    """Node of an alignment: label, children, leaf number and leaf hash; of its subtree the digest, the shape (digest without leaf hashes), the nodes and the leaves."""
 
-    __slots__ = ("label", "children", "leaf", "hash", "digest", "first", "last")
+    __slots__ = ("label", "children", "leaf", "hash", "digest", "shape", "size", "first", "last")
 
     def __init__(self, label: str, leaf: int = -1, value: int = 0):
         self.label, self.leaf, self.hash = label, leaf, value
         self.children: list[Node] = []
-        self.digest = 0
+        self.digest = self.shape = 0
+        self.size = 1
         self.first = self.last = 0
 
 
 def nodes(lines: list[str]) -> Node:
-    """Alignment tree of a skeleton, with a digest of every subtree."""
+    """Alignment tree of a skeleton, with digest, shape and size of every subtree."""
     root = Node("#root")
     path, order = [root], [root]
     count = 0
@@ -216,129 +221,128 @@ def nodes(lines: list[str]) -> Node:
         path.append(node)
         order.append(node)
     for node in reversed(order):
-        node.digest = hash((node.label, node.hash, tuple(c.digest for c in node.children)))
+        node.digest = hash((node.label, node.hash, *[c.digest for c in node.children]))
+        node.shape = hash((node.label, *[c.shape for c in node.children]))
+        node.size = 1 + sum([c.size for c in node.children])
         node.last = node.leaf + 1 if node.leaf >= 0 else max([node.first, *(c.last for c in node.children)])
     return root
 
 
-#: Children that differ on both sides, as a product, up to which the largest matching is searched for; beyond it
-#: equal subtrees and labels are matched in order, in linear space.
-FULL_MATCH = 10_000
+#: (shape, shape) -> nodes in the largest matching; pages of a site share their shapes. Emptied at ``MOST_SHAPES`` pairs.
+SHAPES: dict[tuple[int, int], int] = {}
+MOST_SHAPES = 500_000
 
 
-def common_ends(xs: list[Node], ys: list[Node]) -> tuple[int, int]:
-    """Children with equal subtrees at both beginnings and at both ends."""
+def differing(xs: list[int], ys: list[int]) -> tuple[int, int]:
+    """Equal entries at both beginnings and, behind these, at both ends. A largest matching pairs equal subtrees there."""
     most, a = min(len(xs), len(ys)), 0
-    while a < most and xs[a].digest == ys[a].digest:
+    while a < most and xs[a] == ys[a]:
         a += 1
     z = 0
-    while z < most - a and xs[-1 - z].digest == ys[-1 - z].digest:
+    while z < most - a and xs[-1 - z] == ys[-1 - z]:
         z += 1
     return a, z
 
 
-def in_order(xs: list[Node], ys: list[Node]) -> list[tuple[Node, Node]]:
-    """Pairs of children of one label in common order: equal subtrees that are unique on both sides first, then what lies between them by label."""
-    places: dict[int, int] = {}
-    for j, y in enumerate(ys):
-        places[y.digest] = -1 if y.digest in places else j
-    seen: dict[int, int] = {}
-    for x in xs:
-        seen[x.digest] = seen.get(x.digest, 0) + 1
-    anchors = [(i, places[x.digest]) for i, x in enumerate(xs) if seen[x.digest] == 1 and places.get(x.digest, -1) >= 0]
-    # longest rising run of anchors, by patience sorting
-    tails: list[int] = []
-    before: list[int] = []
-    ends: list[int] = []
-    for k, (_, j) in enumerate(anchors):
-        at = bisect_left(tails, j)
-        before.append(ends[at - 1] if at else -1)
-        if at == len(tails):
-            tails.append(j)
-            ends.append(k)
-        else:
-            tails[at], ends[at] = j, k
-    chain, k = [], ends[-1] if ends else -1
-    while k >= 0:
-        chain.append(anchors[k])
-        k = before[k]
-    out: list[tuple[Node, Node]] = []
-    i0 = j0 = 0
-    for i, j in [*reversed(chain), (len(xs), len(ys))]:
-        waiting: dict[str, list[int]] = {}
-        for q in range(j - 1, j0 - 1, -1):
-            waiting.setdefault(ys[q].label, []).append(q)
-        at = j0
-        for x in xs[i0:i]:
-            spots = waiting.get(x.label)
-            while spots and spots[-1] < at:
-                spots.pop()
-            if spots:
-                at = spots.pop()
-                out.append((x, ys[at]))
-                at += 1
-        if i < len(xs):
-            out.append((xs[i], ys[j]))
-        i0, j0 = i + 1, j + 1
-    return out
-
-
-def scores(a: Node, b: Node) -> tuple[dict, int]:
-    """Tables of the largest simple tree matching of every pair of nodes that it needs, and its size; without recursion."""
-    memo: dict = {}
-    stack = [(a, b, False)]
+def weights(xs: list[Node], ys: list[Node], memo: dict) -> tuple[list[int], np.ndarray, list[tuple[Node, Node]]]:
+    """Row of each x, a table (row, y) of the nodes that the two subtrees match in, and the pairs of shapes that are missing in ``memo``."""
+    rows: dict[int, int] = {}
+    at = [rows.setdefault(x.shape, len(rows)) for x in xs]
+    columns: dict[int, int] = {}
+    to = [columns.setdefault(y.shape, len(columns)) for y in ys]
+    ones, twos = {x.shape: x for x in xs}, {y.shape: y for y in ys}
+    missing = []
+    table = []
+    for k, x in ones.items():
+        line = []
+        for q, y in twos.items():
+            w = 0
+            if k == q:
+                w = x.size
+            elif x.label == y.label:
+                w = 1 if not x.children or not y.children else memo.get((k, q))
+                if w is None:
+                    missing.append((x, y))
+            line.append(w)
+        table.append(line)
+    return at, None if missing else np.array(table, np.int64).reshape(len(rows), len(columns))[:, to], missing
+
+
+def below(row: np.ndarray, weight: np.ndarray) -> np.ndarray:
+    """Next row of the table of largest matchings of two lists of subtrees."""
+    out = np.zeros_like(row)
+    np.maximum(row[1:], row[:-1] + weight, out=out[1:])
+    return np.maximum.accumulate(out, out=out)
+
+
+def scores(a: Node, b: Node, memo: dict) -> int:
+    """Nodes in the largest simple tree matching of a and b, and of every pair of shapes that it needs in ``memo``; without recursion, in linear space."""
+    if a.label != b.label:
+        return 0
+    if a.shape == b.shape or not a.children or not b.children:
+        return a.size if a.shape == b.shape else 1
+    stack = [(a, b)]
     while stack:
-        x, y, ready = stack.pop()
-        key = (id(x), id(y))
-        if key in memo or x.label != y.label:
-            continue
-        if x.digest == y.digest or not x.children or not y.children:
-            memo[key] = (_size(x) if x.digest == y.digest else 1, None, None)
-            continue
-        head, tail = common_ends(x.children, y.children)
-        xs, ys = x.children[head : len(x.children) - tail], y.children[head : len(y.children) - tail]
-        pairs = None if len(xs) * len(ys) <= FULL_MATCH else in_order(xs, ys)
-        if not ready:
-            stack.append((x, y, True))
-            stack.extend((u, v, False) for u, v in (((u, v) for u in xs for v in ys if u.label == v.label) if pairs is None else pairs))
+        x, y = stack[-1]
+        if (x.shape, y.shape) in memo:
+            stack.pop()
             continue
-        ends = sum(map(_size, x.children[:head])) + sum(map(_size, x.children[len(x.children) - tail :]))
-        value = lambda u, v: memo[(id(u), id(v))][0]
-        if pairs is not None:
-            memo[key] = (1 + ends + sum(value(u, v) for u, v in pairs), None, pairs)
+        one, two = x.children, y.children
+        head, tail = differing([c.shape for c in one], [c.shape for c in two])
+        xs, ys = one[head : len(one) - tail], two[head : len(two) - tail]
+        at, table, missing = weights(xs, ys, memo)
+        if missing:
+            stack.extend(missing)
             continue
-        last = [0] * (len(ys) + 1)
-        rows = [last]
-        for u in xs:
-            row = [0]
-            for j, v in enumerate(ys):
-                best = last[j + 1] if last[j + 1] >= row[j] else row[j]
-                if u.label == v.label and (w := last[j] + value(u, v)) > best:
-                    best = w
-                row.append(best)
-            rows.append(row)
-            last = row
-        memo[key] = (1 + ends + last[-1], rows, None)
-    return memo, memo.get((id(a), id(b)), (0,))[0]
-
-
-def _size(x: Node) -> int:
-    """Nodes of a subtree."""
-    n, stack = 0, [x]
-    while stack:
-        n += 1
-        stack.extend(stack.pop().children)
-    return n
+        row = np.zeros(len(ys) + 1, np.int64)
+        for k in at if ys else ():
+            row = below(row, table[k])
+        memo[(x.shape, y.shape)] = 1 + sum([c.size for c in one[:head]]) + sum([c.size for c in one[len(one) - tail :]]) + int(row[-1])
+        stack.pop()
+    return memo[(a.shape, b.shape)]
 
 
 def match(a: Node, b: Node, memo: dict | None = None) -> int:
     """Nodes in the largest simple tree matching of a and b."""
-    return scores(a, b)[1]
+    return scores(a, b, {} if memo is None else memo)
+
+
+def paired(xs: list[Node], ys: list[Node], memo: dict) -> list[tuple[Node, Node]]:
+    """Pairs of children in a largest matching; of its table only every ``step``-th row is kept."""
+    at, table, missing = weights(xs, ys, memo)
+    if missing:
+        for u, v in missing:
+            scores(u, v, memo)
+        at, table, _ = weights(xs, ys, memo)
+    step = max(64, isqrt(len(xs)))
+    kept = [np.zeros(len(ys) + 1, np.int64)]
+    for i in range((len(xs) - 1) // step * step):
+        row = below(kept[-1] if i % step == 0 else row, table[at[i]])
+        if (i + 1) % step == 0:
+            kept.append(row)
+    out: list[tuple[Node, Node]] = []
+    i, j = len(xs), len(ys)
+    while i and j:
+        begin = (i - 1) // step * step
+        rows = [kept[begin // step]]
+        for k in range(begin, i):
+            rows.append(below(rows[-1], table[at[k]]))
+        while i > begin and j:
+            here, above = rows[i - begin], rows[i - begin - 1]
+            if here[j] == above[j]:
+                i -= 1
+            elif here[j] == here[j - 1]:
+                j -= 1
+            else:
+                i, j = i - 1, j - 1
+                out.append((xs[i], ys[j]))
+    return out
 
 
 def aligned(a: Node, b: Node) -> list[tuple[int, int, bool]]:
     """(leaf of a, leaf of b, equal text) of every pair of leaves in a largest matching."""
-    memo = scores(a, b)[0]
+    if len(SHAPES) > MOST_SHAPES:
+        SHAPES.clear()
     out, stack = [], [(a, b)]
     while stack:
         x, y = stack.pop()
@@ -350,25 +354,15 @@ def aligned(a: Node, b: Node) -> list[tuple[int, int, bool]]:
         if x.leaf >= 0 and y.leaf >= 0:
             out.append((x.leaf, y.leaf, x.hash == y.hash))
             continue
-        if (id(x), id(y)) not in memo or not x.children or not y.children:
-            continue
-        _, rows, pairs = memo[(id(x), id(y))]
-        head, tail = common_ends(x.children, y.children)
-        stack.extend(zip(x.children[:head], y.children[:head]))
-        stack.extend(zip(x.children[len(x.children) - tail :], y.children[len(y.children) - tail :]))
-        if pairs is not None:
-            stack.extend(pairs)
-            continue
-        xs, ys = x.children[head : len(x.children) - tail], y.children[head : len(y.children) - tail]
-        i, j = len(xs), len(ys)
-        while i and j:
-            if rows[i][j] == rows[i - 1][j]:
-                i -= 1
-            elif rows[i][j] == rows[i][j - 1]:
-                j -= 1
-            else:
-                i, j = i - 1, j - 1
-                stack.append((xs[i], ys[j]))
+        one, two = x.children, y.children
+        head, tail = differing([c.digest for c in one], [c.digest for c in two])
+        stack.extend(zip(one[:head], two[:head]))
+        stack.extend(zip(one[len(one) - tail :], two[len(two) - tail :]))
+        xs, ys = one[head : len(one) - tail], two[head : len(two) - tail]
+        if len(xs) == len(ys) == 1:
+            stack.append((xs[0], ys[0]))
+        elif xs and ys:
+            stack.extend(paired(xs, ys, SHAPES))
     return out
 
 
@@ -377,7 +371,12 @@ def _reference(lines: tuple[str, ...]) -> Node:
     return nodes(list(lines))
 
 
-KEPT["htmltext"] = _reference.cache_clear
+def _forget() -> None:
+    _reference.cache_clear()
+    SHAPES.clear()
+
+
+KEPT["htmltext"] = _forget
 
 
 def equal_leaves(root: Block, reference: tuple[str, ...]) -> tuple[list[int], dict[int, int]]:
@@ -389,6 +388,11 @@ def equal_leaves(root: Block, reference: tuple[str, ...]) -> tuple[list[int], di
 
 def content(root: Block, template: set[int]) -> str:
     """Main text: content leaves outside the template, joined by line breaks."""
+    return "\n".join(text for at, text in candidates(root) if at not in template)
+
+
+def candidates(root: Block) -> list[tuple[int, str]]:
+    """Number and text of the content leaves, template or not."""
     order = {id(b): i for i, b in enumerate(leaves(root))}
 
     def good(b: Block) -> list[Block]:
@@ -421,7 +425,7 @@ def content(root: Block, template: set[int]) -> str:
         picked = [x for a in inner for x in good(a)]
     else:
         picked = densest(root, good, size)
-    return "\n".join(x.text for x in picked if order[id(x)] not in template)
+    return [(order[id(x)], x.text) for x in picked]
 
 
 def holds(b: Block) -> bool:
@@ -489,49 +493,46 @@ def references(pages: DataFrame) -> DataFrame:
     return written(picked.mapInArrow(worker_task("htmltext", run), "host string, reference array<string>").groupBy("host").agg(F.min("reference").alias("reference")), "references")
 
 
-def templates(pages: DataFrame, known: DataFrame) -> DataFrame:
-    """host, reference, and the reference leaves that are constant over the host's pages."""
+def read_once(pages: DataFrame, known: DataFrame, keep: list[str]) -> DataFrame:
+    """Kept columns, ``_host``, content leaves ``_parts`` with the reference leaf that each equals (-1: none) as ``_slots``, and the reference leaves that meet an equal one, ``_same``: every page is parsed and aligned once."""
+
+    def one(page: str | None, reference: list[str] | None) -> tuple[list[str], list[int], list[int]]:
+        root = parse(page)
+        same, met = equal_leaves(root, tuple(reference)) if page is not None and reference is not None else ([], {})
+        slot = {y: x for x, y in met.items()}
+        found = candidates(root)
+        return [text for _, text in found], [slot.get(at, -1) for at, _ in found], same
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                found = [equal_leaves(parse(h), tuple(r))[0] for h, r in zip(part.column("html").to_pylist(), part.column("reference").to_pylist())]
-                yield pa.RecordBatch.from_arrays([part.column("host"), pa.array(found, pa.list_(pa.int32()))], ["host", "same"])
+                parts, slots, same = zip(*(one(*row) for row in zip(part.column("html").to_pylist(), part.column("_reference").to_pylist())))
+                made = [pa.array(parts, pa.list_(pa.string())), *(pa.array(x, pa.list_(pa.int32())) for x in (slots, same))]
+                yield pa.RecordBatch.from_arrays([part.column(c) for c in (*keep, "_host")] + made, [*keep, "_host", "_parts", "_slots", "_same"])
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pages.select(*keep).schema)
+    source = pages.select(*keep, "html", host_of().alias("_host")).join(known.select(F.col("host").alias("_host"), F.col("reference").alias("_reference")), "_host", "left")
+    return written(source.mapInArrow(worker_task("htmltext", run), f"{schema}, _host string, _parts array<string>, _slots array<int>, _same array<int>"), "read-pages")
+
 
-    aligned_ = pages.where("html is not null").select(host_of().alias("host"), "html").join(known, "host").mapInArrow(worker_task("htmltext", run), "host string, same array<int>")
+def templates(read: DataFrame) -> DataFrame:
+    """_host, and the reference leaves that are constant over the host's pages."""
     # leaf -1 counts the host's pages that differ from the reference somewhere
-    counts = aligned_.where(F.size("same") > 0).select("host", F.explode(F.concat(F.array(F.lit(-1)), "same")).alias("leaf")).groupBy("host", "leaf").agg(F.count(F.lit(1)).alias("n"))
+    counts = read.where(F.size("_same") > 0).select("_host", F.explode(F.concat(F.array(F.lit(-1)), "_same")).alias("leaf")).groupBy("_host", "leaf").agg(F.count(F.lit(1)).alias("n"))
     counts = written(counts, "leaf-counts")
-    pages_ = counts.where("leaf = -1").select("host", F.col("n").alias("pages"))
-    constant = counts.where("leaf >= 0").join(pages_, "host").where((F.col("pages") >= LEAST_PAGES) & (F.col("n") >= F.greatest(F.lit(LEAST_PAGES), TEMPLATE_SHARE * F.col("pages"))))
-    return written(known.join(constant.groupBy("host").agg(F.array_sort(F.collect_list("leaf")).alias("template")), "host"), "templates")
+    pages_ = counts.where("leaf = -1").select("_host", F.col("n").alias("pages"))
+    constant = counts.where("leaf >= 0").join(pages_, "_host").where((F.col("pages") >= LEAST_PAGES) & (F.col("n") >= F.greatest(F.lit(LEAST_PAGES), TEMPLATE_SHARE * F.col("pages"))))
+    return written(constant.groupBy("_host").agg(F.array_sort(F.collect_list("leaf")).alias("_template")), "templates")
 
 
 def extract(pages: DataFrame, keep: tuple[str, ...] = ("page_id", "url")) -> DataFrame:
     """Kept columns, main text and its length of every page."""
     ship_code(pages.sparkSession)
-    known = templates(pages, references(pages))
-    source = pages.select(*keep, "html", host_of().alias("_host")).join(known.withColumnRenamed("host", "_host"), "_host", "left")
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pages.select(*keep).schema)
-    kept = list(keep)
-
-    def one(page: str | None, reference: list[str] | None, template: list[int] | None) -> str:
-        root = parse(page)
-        drop: set[int] = set()
-        if template:
-            same = equal_leaves(root, tuple(reference))[1]
-            drop = {same[k] for k in template if k in same}
-        return content(root, drop)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                texts = [one(*row) for row in zip(*(part.column(c).to_pylist() for c in ("html", "reference", "template")))]
-                yield pa.RecordBatch.from_arrays([part.column(c) for c in kept] + [pa.array(texts, pa.string()), pa.array(list(map(len, texts)), pa.int64())], [*kept, "text", "n_chars"])
-
-    return source.mapInArrow(worker_task("htmltext", run), f"{schema}, text string, n_chars bigint")
+    read = read_once(pages, references(pages), list(keep))
+    rows = read.drop("_same").join(templates(read), "_host", "left")
+    text = F.expr("array_join(CASE WHEN _template IS NULL THEN _parts ELSE filter(_parts, (x, i) -> NOT array_contains(_template, _slots[i])) END, '\\n')")
+    return rows.select(*keep, text.alias("text")).withColumn("n_chars", F.length("text").cast("bigint"))
 
 
 def op6_html_extraction(spark, sf_dir: str) -> DataFrame:

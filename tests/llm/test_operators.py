@@ -436,3 +436,22 @@ def test_band_decides_like_the_full_table_on_longer_texts():
         for most in (row[-1] - 1, row[-1], row[-1] + 3):
             x, y = np.array(a, np.uint32), np.array(b, np.uint32)
             assert (neardup._band_edits(x, y, most) <= most) == (row[-1] <= most) == neardup.within_band(x, y, most)
+
+
+def test_tree_matching_of_long_lists_is_maximal():
+    r = random.Random(5)
+    rows = lambda: [line for _ in range(130) for line in (f"1 {r.choice('pq')} ", f"2 {r.choice('xy')} ", f"3 # {r.randrange(9)}")]
+    one, two = ["0 body ", *rows()], ["0 body ", *rows()]
+    kinds = lambda lines: [(lines[k], lines[k + 1].replace("2 ", "", 1)) for k in range(1, len(lines), 3)]
+    x, y = kinds(one), kinds(two)
+    best = [[0] * (len(y) + 1) for _ in range(len(x) + 1)]
+    for i in range(len(x)):
+        for j in range(len(y)):
+            w = 0 if x[i][0] != y[j][0] else 1 if x[i][1] != y[j][1] else 3
+            best[i + 1][j + 1] = max(best[i][j + 1], best[i + 1][j], best[i][j] + w)
+    a, b = htmltext.nodes(one), htmltext.nodes(two)
+    assert len(x) * len(y) > 10_000
+    assert htmltext.match(a, b) == 2 + best[-1][-1]
+    pairs = htmltext.aligned(a, b)
+    # the pairs of leaves are those of a matching of that size: in order, and three nodes each with its labels
+    assert sorted(pairs) == sorted(pairs, key=lambda p: p[1]) and all(x[i] == y[j] for i, j, _ in pairs)
