@@ -39,6 +39,15 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert plain(df.select(*columns).collect()) == plain(cur.fetchall())
 
 
+MOVED = ["allen_relations"]
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_query_reads_a_table_and_equals_sql(spark, sf, duck, name):
+    assert w.queries()[name](spark, sf).inputFiles()
+    test_query_equals_sql(spark, sf, duck, name)
+
+
 def one(spark, expression, **columns):
     return spark.range(1).select(expression.alias("x")).first()["x"]
 
