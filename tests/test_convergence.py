@@ -39,7 +39,7 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert plain(df.select(*columns).collect()) == plain(cur.fetchall())
 
 
-MOVED = ["allen_relations", "broken_series", "explain_plan", "gridded_trail"]
+MOVED = ["allen_relations", "broken_series", "explain_plan", "gridded_trail", "worked_examples"]
 
 
 @pytest.mark.parametrize("name", MOVED)
