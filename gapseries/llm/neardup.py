@@ -26,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..runtime import discard, ship_code, written
@@ -38,6 +38,8 @@ BANDS = 40
 #: Pivots that a group tries before the rest is compared pair by pair, and the nodes of one block of that.
 PIVOTS = 2
 BLOCK = 1024
+#: Ids that are sent to every executor at most; more are joined by an exchange.
+SENT_IDS = 1_000_000
 #: Buckets of a text's bag of words, by its number of words: the least width whose limit is not exceeded.
 BAG_WIDTHS = ((512, 256), (2048, 1024), (1 << 62, 4096))
 
@@ -240,23 +242,26 @@ def classes(docs: DataFrame, sketch: DataFrame, similarity: float) -> DataFrame:
     """(node, root) of the classes that links of pairs with a common key make; pairs in one component already are not aligned."""
     nodes = written(sketch.where("fp is not null").groupBy("fp").agg(F.first("n_words").alias("n_words"), F.first("keys").alias("keys"), F.first("bag").alias("bag")), "nodes")
     rows = nodes.select("fp", "n_words", F.explode("keys").alias("key"))
-    shared = rows.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("b")).where("a < b").select("key")
-    members = written(rows.join(shared, "key").select("key", "fp", "n_words", F.col("fp").alias("root"), F.lit(False).alias("done")), "members")
+    # nodes are distinct texts, so a key of two rows is shared; one exchange by key counts and keeps
+    shared = rows.withColumn("_n", F.count(F.lit(1)).over(Window.partitionBy("key"))).where("_n > 1")
+    members = written(shared.select("key", "fp", "n_words", F.col("fp").alias("root"), F.lit(False).alias("done")), "members")
     made, tried, roots = [nodes], None, None
     for level in range(PIVOTS):
         pivots = written(members.where("not done").groupBy("key").agg(F.min(F.struct("fp", "root", "n_words")).alias("p")).select("key", F.col("p.fp").alias("p"), F.col("p.root").alias("p_root"), F.col("p.n_words").alias("p_words")), f"pivots-{level}")
         longer = F.greatest("n_words", "p_words")
         edges = members.join(pivots, "key").where("root <> p_root").where(longer - F.least("n_words", "p_words") <= (1 - similarity) * longer + 1e-9).select(F.least("p", "fp").alias("p"), F.greatest("p", "fp").alias("fp")).distinct()
         edges = written(edges if tried is None else edges.join(tried, ["p", "fp"], "left_anti"), f"edges-{level}")
-        near = written(agreeing(edges, nodes, similarity).where("near").select("p", "fp"), f"near-{level}")
-        tried = near if tried is None else tried.union(near)
         if level == 0:
-            # most first pairs are links of large families: one a node joins these, and the others are aligned only between components
-            first = written(near.groupBy("fp").agg(F.min("p").alias("p")).select("p", "fp"), "first")
+            # most first pairs are links of large families: one a node joins these, and the other pairs are looked at only between components
+            once = written(edges.groupBy("fp").agg(F.min("p").alias("p")).select("p", "fp"), "once")
+            first = written(agreeing(once, nodes, similarity).where("near").select("p", "fp"), "first")
             roots = joined_roots(roots, verified(docs, sketch, first, similarity))
-            left = written(apart(near.join(first, ["p", "fp"], "left_anti"), roots), "left")
+            left = written(apart(edges.join(once, ["p", "fp"], "left_anti"), roots), "left")
+            tried = once
             made += [first, left]
-        roots = joined_roots(roots, verified(docs, sketch, left if level == 0 else near, similarity))
+        near = written(agreeing(left if level == 0 else edges, nodes, similarity).where("near").select("p", "fp"), f"near-{level}")
+        tried = tried.union(near)
+        roots = joined_roots(roots, verified(docs, sketch, near, similarity))
         named = roots.withColumnRenamed("node", "fp").withColumnRenamed("root", "now")
         heads = pivots.join(named.withColumnRenamed("fp", "p"), "p", "left").select("key", F.coalesce("now", "p").alias("head"))
         state = members.join(named, "fp", "left").withColumn("root", F.coalesce("now", "fp")).join(heads, "key", "left")
@@ -480,11 +485,13 @@ def keep_one(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
 
     Only rows of a repeated id are compared; copies of one row meet in the map-side part of the aggregate.
     """
-    names = written(near_duplicates(docs, similarity).where("doc_id = class_id").groupBy("doc_id").agg(F.count(F.lit(1)).alias("_rows")), "kept-ids")
-    kept = docs.join(names.where("_rows = 1").select("doc_id"), "doc_id", "left_semi")
+    ids = written(near_duplicates(docs, similarity).where("doc_id is not null").groupBy("doc_id").agg(F.count(F.when(F.col("doc_id") == F.col("class_id"), 1)).alias("_rows")), "ids")
+    # ids that leave are fewer than those that stay; while they fit a broadcast no text moves
+    others = written(ids.where("_rows <> 1").select("doc_id"), "other-ids")
+    kept = docs.where("doc_id is not null").join(F.broadcast(others) if others.count() <= SENT_IDS else others, "doc_id", "left_anti")
     digest = F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))
     row = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
-    again = docs.join(names.where("_rows > 1").select("doc_id"), "doc_id", "left_semi").groupBy("doc_id", digest.alias("_digest")).agg(F.min_by(row, F.to_json(row)).alias("_row"))
+    again = docs.join(ids.where("_rows > 1").select("doc_id"), "doc_id", "left_semi").groupBy("doc_id", digest.alias("_digest")).agg(F.min_by(row, F.to_json(row)).alias("_row"))
     return kept.unionByName(again.select("_row.*")).unionByName(docs.where("doc_id is null")).select(*(f"`{c}`" for c in docs.columns))
 
 

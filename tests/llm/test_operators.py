@@ -455,3 +455,26 @@ def test_tree_matching_of_long_lists_is_maximal():
     pairs = htmltext.aligned(a, b)
     # the pairs of leaves are those of a matching of that size: in order, and three nodes each with its labels
     assert sorted(pairs) == sorted(pairs, key=lambda p: p[1]) and all(x[i] == y[j] for i, j, _ in pairs)
+
+
+def test_pairs_of_a_family_are_looked_at_once_a_node(spark, monkeypatch):
+    base = prose(61, 300).split()
+    rows = [(i, " ".join(w if k != 7 * i else f"new{i}" for k, w in enumerate(base))) for i in range(40)]
+    seen, plain = [], neardup.agreeing
+    monkeypatch.setattr(neardup, "agreeing", lambda edges, nodes, s: (seen.append(edges.count()), plain(edges, nodes, s))[1])
+    out = neardup.near_duplicates(table(spark, rows)).collect()
+    assert {r["class_id"] for r in out} == {0}
+    assert sum(seen) <= len(rows)
+
+
+def test_dropped_ids_are_sent_instead_of_texts(spark):
+    docs = spark.createDataFrame([(1, LONG), (2, LONG), (3, prose(2, 80)), (None, "alone")], "doc_id bigint, text string")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        kept = neardup.keep_one(docs)
+        plan = kept._jdf.queryExecution().executedPlan().toString()
+        assert sorted((r["doc_id"] for r in kept.collect()), key=str) == [1, 3, None]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert any("BroadcastHashJoin" in line and "LeftAnti" in line for line in plan.splitlines())
