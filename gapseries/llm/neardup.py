@@ -487,11 +487,14 @@ def keep_one(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """
     ids = written(near_duplicates(docs, similarity).where("doc_id is not null").groupBy("doc_id").agg(F.count(F.when(F.col("doc_id") == F.col("class_id"), 1)).alias("_rows")), "ids")
     # ids that leave are fewer than those that stay; while they fit a broadcast no text moves
+    sent = lambda some: F.broadcast(some) if some.count() <= SENT_IDS else some
     others = written(ids.where("_rows <> 1").select("doc_id"), "other-ids")
-    kept = docs.where("doc_id is not null").join(F.broadcast(others) if others.count() <= SENT_IDS else others, "doc_id", "left_anti")
+    kept = docs.where("doc_id is not null").join(sent(others), "doc_id", "left_anti")
+    # ids of several kept rows are few or none; joined by an exchange they would move every text
+    repeated = written(ids.where("_rows > 1").select("doc_id"), "repeated-ids")
     digest = F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))
     row = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
-    again = docs.join(ids.where("_rows > 1").select("doc_id"), "doc_id", "left_semi").groupBy("doc_id", digest.alias("_digest")).agg(F.min_by(row, F.to_json(row)).alias("_row"))
+    again = docs.join(sent(repeated), "doc_id", "left_semi").groupBy("doc_id", digest.alias("_digest")).agg(F.min_by(row, F.to_json(row)).alias("_row"))
     return kept.unionByName(again.select("_row.*")).unionByName(docs.where("doc_id is null")).select(*(f"`{c}`" for c in docs.columns))
 
 

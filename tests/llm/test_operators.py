@@ -478,3 +478,17 @@ def test_dropped_ids_are_sent_instead_of_texts(spark):
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
     assert any("BroadcastHashJoin" in line and "LeftAnti" in line for line in plan.splitlines())
+
+
+def test_ids_of_repeated_rows_are_sent_instead_of_texts(spark):
+    docs = spark.createDataFrame([(1, LONG), (2, LONG), (3, prose(2, 80)), (7, "short text"), (7, "short text"), (7, prose(4, 90)), (None, "alone")], "doc_id bigint, text string")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        kept = neardup.keep_one(docs)
+        plan = kept._jdf.queryExecution().executedPlan().toString()
+        found = sorted(((r["doc_id"], r["text"]) for r in kept.collect()), key=str)
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert found == sorted([(1, LONG), (3, prose(2, 80)), (7, "short text"), (7, prose(4, 90)), (None, "alone")], key=str)
+    assert "SortMergeJoin" not in plan and any("BroadcastHashJoin" in line and "LeftSemi" in line for line in plan.splitlines())
