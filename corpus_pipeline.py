@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gapseries.llm import bpe, decontaminate, language, neardup, secrets
-from gapseries.runtime import written
+from gapseries.runtime import small_batches, written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 #: Winner's least lead for a language to be accepted, in texts long enough to show one.
@@ -21,6 +21,7 @@ ORACLE_SQL = None
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents without a letter, and long ones in which no language leads; ``lang`` becomes the identified one."""
+    small_batches(spark)
     found = language.identify(docs, language.training_sample(docs), ("doc_id", "text", "source", "n_chars"))
     kept = found.where((F.col("lang_pred") != language.UNKNOWN) & ((F.col("score") >= LEAST_SCORE) | (F.length("text") < LONG_ENOUGH)))
     return kept.withColumn("lang", F.col("lang_pred")).select(*COLUMNS)
@@ -28,23 +29,27 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep one document of each near-duplicate class."""
+    small_batches(spark)
     return neardup.keep_one(docs).select(*COLUMNS)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep documents without a benchmark passage."""
+    small_batches(spark)
     bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
     return decontaminate.decontaminate(docs, bench, (*COLUMNS,)).where("n_hit = 0").select(*COLUMNS)
 
 
 def secret_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replace secrets in the text; every document stays."""
+    small_batches(spark)
     clean = secrets.redact(docs, ("doc_id", "lang", "source"))
     return clean.withColumn("n_chars", F.length("text").cast("bigint")).select(*COLUMNS)
 
 
 def encoding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every kept document, with the digests of the ids and of the decoded text."""
+    small_batches(spark)
     return bpe.encode_decode(docs, keep=("doc_id", "lang", "source"), with_ids=True)
 
 

@@ -492,3 +492,18 @@ def test_ids_of_repeated_rows_are_sent_instead_of_texts(spark):
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
     assert found == sorted([(1, LONG), (3, prose(2, 80)), (7, "short text"), (7, prose(4, 90)), (None, "alone")], key=str)
     assert "SortMergeJoin" not in plan and any("BroadcastHashJoin" in line and "LeftSemi" in line for line in plan.splitlines())
+
+
+def test_batches_of_a_stage_hold_few_texts(spark):
+    import corpus_pipeline
+
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    docs = table(spark, [(i, f"text {i}") for i in range(3000)]).coalesce(1)
+    try:
+        spark.conf.set(name, "10000")
+        corpus_pipeline.secret_stage(spark, docs, None)
+        sizes = docs.select("doc_id").mapInArrow(lambda batches: (b.slice(0, 1).set_column(0, "doc_id", [b.num_rows]) for b in batches), "doc_id bigint")
+        assert max(r["doc_id"] for r in sizes.collect()) <= 1000
+    finally:
+        spark.conf.set(name, before)
