@@ -7,6 +7,7 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import store
 from .operators import structure as st
 from .plans import index as ix
 from .plans import routing
@@ -158,18 +159,30 @@ def times_report(spark, sf):
     """Seconds of the strategies (per batch, per probe), relative to the unpruned index and as a multiple of the exact scan; build time and size of the index."""
     flat = corpus(spark, sf, "k2")
     rows = routing.collected(st.probes_of(flat, BATCH))
-    n = len({r["probe_id"] for r in rows})
+    ids = sorted({r["probe_id"] for r in rows})
+    n = len(ids)
     began = time.time()
     index = ix.build(flat, fresh_path(spark, "index-timed"), 8, 2, 2)
     build = time.time() - began
-    plans = {"full_scan": lambda: down(scan(spark, sf), 0.05), "shared_batch": lambda: down(ix.converging(spark, index, rows), 0.25), "ranked_batch": lambda: down(ix.converging(spark, index, rows, skip=DEFAULT.skip_share), 0.25)}
+    # compiled code and caches are not what is compared: one plan of each kind first runs on all series, the others,
+    # which share its code, on the probes' own series, stored and indexed alike; what is timed is a run on all
+    table, _ = store.save(flat.where(F.col("sid").isin(ids)), "warm")
+    few = store.table(spark, table, st.uniform_length(flat))
+    few_index = ix.build(few, fresh_path(spark, "index-warm"), 8, 2, 2, share=1.0)
+    batch = st.local_probes(spark, rows, st.uniform_length(flat))
+    plans = {
+        "full_scan": lambda x, _: down(sg.full_scan(x, batch, 8), 0.05),
+        "shared_batch": lambda _, x: down(ix.converging(spark, x, rows), 0.25),
+        "ranked_batch": lambda _, x: down(ix.converging(spark, x, rows, skip=DEFAULT.skip_share), 0.25),
+    }
     for side in ("tail", "head"):
         for keep in KEEPS:
-            plans[f"{side}_{keep}"] = lambda side=side, keep=keep: down(ix.converging(spark, index, rows, side=side, keep=keep / 100), 0.25)
+            plans[f"{side}_{keep}"] = lambda _, x, side=side, keep=keep: down(ix.converging(spark, x, rows, side=side, keep=keep / 100), 0.25)
     taken = {}
     for name, plan in plans.items():
-        seconds(plan())  # compiled code and caches are not what is compared
-        taken[name] = seconds(plan())
+        seconds(plan(flat, index) if name in ("full_scan", "shared_batch") else plan(few, few_index))
+        taken[name] = seconds(plan(flat, index))
+    spark.sql(f"DROP TABLE {table}")
     size = lambda df: df.select(F.col("_metadata.file_path").alias("f"), F.col("_metadata.file_size").alias("s")).distinct().agg(F.sum("s")).first()[0]
     share = size(ix.rows(spark, index)) / size(flat)
     base, full = taken["shared_batch"], taken["full_scan"]
